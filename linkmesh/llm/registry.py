@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from linkmesh.llm import mixing, pii
+from linkmesh.llm import lines, mixing, pii, secrets
 
 QUERIES = {
     "op2_mixing": mixing.op2_mixing,
     "op7_pii": pii.op7_pii,
+    "op9_secrets": secrets.op9_secrets,
+    "op10_lines": lines.op10_lines,
 }
 ORACLES = {
     "op2_mixing": mixing.OP2_SQL,
+    "op10_lines": lines.OP10_SQL,
 }
