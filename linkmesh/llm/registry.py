@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from linkmesh.llm import lines, mixing, pii, secrets
+from linkmesh.llm import lines, minhash, mixing, pii, secrets
 
 QUERIES = {
+    "op1_minhash": minhash.op1_minhash,
     "op2_mixing": mixing.op2_mixing,
     "op7_pii": pii.op7_pii,
     "op9_secrets": secrets.op9_secrets,
