@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from linkmesh.llm import lines, minhash, mixing, pii, secrets
+from linkmesh.llm import lines, minhash, mixing, pii, secrets, toxicity
 
 QUERIES = {
     "op1_minhash": minhash.op1_minhash,
     "op2_mixing": mixing.op2_mixing,
     "op7_pii": pii.op7_pii,
+    "op8_toxicity": toxicity.op8_toxicity,
     "op9_secrets": secrets.op9_secrets,
     "op10_lines": lines.op10_lines,
 }
