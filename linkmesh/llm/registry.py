@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from linkmesh.llm import lines, minhash, mixing, pii, secrets, toxicity
+from linkmesh.llm import lines, minhash, mixing, ngram, pii, secrets, toxicity
 
 QUERIES = {
     "op1_minhash": minhash.op1_minhash,
     "op2_mixing": mixing.op2_mixing,
+    "op4_ngram": ngram.op4_ngram,
     "op7_pii": pii.op7_pii,
     "op8_toxicity": toxicity.op8_toxicity,
     "op9_secrets": secrets.op9_secrets,
