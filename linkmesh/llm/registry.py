@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from linkmesh.llm import embeddings, lines, minhash, mixing, ngram, pii, secrets, toxicity
+from linkmesh.llm import embeddings, lines, minhash, mixing, ngram, passages, pii, secrets, toxicity
 
 QUERIES = {
     "op1_minhash": minhash.op1_minhash,
     "op2_mixing": mixing.op2_mixing,
     "op4_ngram": ngram.op4_ngram,
     "op5_embeddings": embeddings.op5_embeddings,
+    "op6_passages": passages.op6_passages,
     "op7_pii": pii.op7_pii,
     "op8_toxicity": toxicity.op8_toxicity,
     "op9_secrets": secrets.op9_secrets,
