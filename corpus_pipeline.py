@@ -1,4 +1,70 @@
-"""The corpus pipeline; its stages follow with their operators."""
+"""The corpus pipeline: toxicity, line dedup, near-dedup, decontamination, mixing.
 
-STAGES: list = []
+Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept; the
+results in between are written as Parquet and read again. All stages but the last return
+the columns of ``documents``; the last returns the mix.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from linkmesh.llm import decontaminate, lines, minhash, mixing, toxicity
+from linkmesh.llm.common import table
+from linkmesh.staging import Stage
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the toxicity model rejects go (score at or over its threshold)."""
+    scored = toxicity.score(docs.withColumn("_scored", F.col("text")), toxicity.trained(spark, sf_dir), text_col="_scored")
+    return scored.where(F.col("tox_score") < toxicity.THRESHOLD).select(*docs.columns)
+
+
+def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Later repeats of runs of lines are cut from the texts; every document stays."""
+    out = lines.dedup_lines(docs, Stage(spark, "pipeline-lines"))
+    return out.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
+
+
+def dedup_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each near-duplicate group stays, that with the smallest id.
+
+    Rows without an id cannot be told apart by it and stay; rows that repeat an id stay or
+    go together.
+    """
+    gone = minhash.near_duplicates(docs).where("not kept and doc_id is not null").select("doc_id").distinct()
+    gone = Stage(spark, "pipeline-copies").put(gone, "gone")
+    few = gone.count() <= minhash.BROADCAST_IDS
+    return docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti").select(*docs.columns)
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a benchmark item go."""
+    return decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark"))
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """How often each document is taken so that sources meet their targets."""
+    return mixing.mix_sources(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("line_dedup", dedup_lines),
+    ("near_dedup", dedup_documents),
+    ("decontamination", drop_contaminated),
+    ("mixing", mix),
+]
+
+#: A learned model decides in the first stage, which SQL cannot express.
 ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``; each but the last is written and read again."""
+    docs = table(spark, sf_dir, "documents")
+    stage = Stage(spark, "pipeline")
+    for name, step in STAGES[:-1]:
+        docs = stage.put(step(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)
