@@ -14,11 +14,8 @@ from pyspark.sql import functions as F
 
 
 class Fixture(NamedTuple):
-    """occ, links: tables; sql: DuckDB CTEs named occ(dataset_id, uri) and links(dataset_id, u, v)."""
-
     occ: DataFrame
     links: DataFrame | None
-    sql: str
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -73,11 +70,7 @@ def _supply(spark: SparkSession, sf_dir: str, least: int, key: str) -> Fixture:
     part = read(spark, sf_dir, "part").select("p_partkey", "p_brand")
     occ = items.join(part, items.l_partkey == part.p_partkey).select(F.col(key).cast("int").alias("dataset_id"), F.concat_ws("/", "p_brand", F.col("p_partkey").cast("string")).alias("uri")).distinct()
     occ, links = _asserted(occ, part_links(spark, sf_dir, "A"))
-    base = f"""{_PARTS},
-    base as (select distinct {key}::int as dataset_id, uri from lineitem join part_uris on p_partkey = l_partkey
-        join supplier on s_suppkey = l_suppkey join nation on n_nationkey = s_nationkey
-        where l_returnflag = 'R' and l_quantity >= {least})"""
-    return Fixture(occ, links, _ASSERTED_SQL.format(base=base))
+    return Fixture(occ, links)
 
 
 def supply(spark: SparkSession, sf_dir: str) -> Fixture:
@@ -112,16 +105,7 @@ def lines(spark: SparkSession, sf_dir: str, linked: bool = True) -> Fixture:
         pairs = same.select(F.col("uri").alias("u"), after.alias("v")).where("v is not null")
         links = occ.join(pairs, occ.uri == pairs.u).select("dataset_id", "u", "v")
         occ = occ.unionAll(links.select("dataset_id", F.col("v").alias("uri"))).distinct()
-    sql = """
-    raw as (select regexp_extract(source, '([0-9]+)', 1)::int as dataset_id, lang, trim(unnest(string_split(text, chr(10))), ' ') as line from documents),
-    named as (select dataset_id, lang || '/' || lower(split_part(line, ' ', 1)) || '/' || md5(line) as uri, regexp_replace(lower(line), '[^a-z0-9]', '', 'g') as folded from raw where line <> ''),
-    base as (select distinct dataset_id, uri from named),
-    links as (select distinct b.dataset_id, l.u, l.v from base b join (
-        select * from (select uri as u, lead(uri) over (partition by folded order by uri) as v from (select distinct folded, uri from named where length(folded) >= 8)) where v is not null) l on l.u = b.uri),
-    occ as (select dataset_id, uri from base union select dataset_id, v from links)"""
-    if not linked:
-        sql = sql[: sql.rindex("    links as")] + "    occ as (select * from base)"
-    return Fixture(occ, links, sql)
+    return Fixture(occ, links)
 
 
 def orders(spark: SparkSession, sf_dir: str) -> Fixture:
@@ -131,9 +115,7 @@ def orders(spark: SparkSession, sf_dir: str) -> Fixture:
     key = F.col("l_orderkey")
     uri = F.concat_ws("/", F.floor(key / 100).cast("string"), key.cast("string"))
     occ = items.join(supplier, items.l_suppkey == supplier.s_suppkey).select(F.col("s_nationkey").cast("int").alias("dataset_id"), uri.alias("uri")).distinct()
-    sql = """
-    occ as (select distinct s_nationkey::int as dataset_id, (l_orderkey // 100) || '/' || l_orderkey as uri from lineitem join supplier on s_suppkey = l_suppkey)"""
-    return Fixture(occ, None, sql)
+    return Fixture(occ, None)
 
 
 def events(spark: SparkSession, sf_dir: str) -> Fixture:
@@ -142,18 +124,14 @@ def events(spark: SparkSession, sf_dir: str) -> Fixture:
     names = rows.select("event_type").distinct().withColumn("dataset_id", (F.row_number().over(Window.orderBy("event_type")) - 1).cast("int"))
     uri = F.concat_ws("/", F.date_format("ts", "yyyy-MM-dd"), F.col("user_id").cast("string"))
     occ = rows.join(F.broadcast(names), "event_type").select("dataset_id", uri.alias("uri")).distinct()
-    sql = """
-    occ as (select distinct (dense_rank() over (order by event_type) - 1)::int as dataset_id, strftime(ts, '%Y-%m-%d') || '/' || user_id as uri from events)"""
-    return Fixture(occ, None, sql)
+    return Fixture(occ, None)
 
 
 def words(spark: SparkSession, sf_dir: str) -> Fixture:
     """Sources as datasets, words as objects: every subset of 20 shares some."""
     docs = read(spark, sf_dir, "documents").where("source is not null and text is not null")
     rows = docs.select(F.regexp_extract("source", r"([0-9]+)", 1).cast("int").alias("dataset_id"), F.explode(F.split(F.lower("text"), "[^a-zà-ÿß]+")).alias("uri"))
-    sql = """
-    occ as (select distinct dataset_id, uri from (select regexp_extract(source, '([0-9]+)', 1)::int as dataset_id, unnest(regexp_split_to_array(lower(text), '[^a-zà-ÿß]+')) as uri from documents) where uri <> '')"""
-    return Fixture(rows.where("uri != ''").distinct(), None, sql)
+    return Fixture(rows.where("uri != ''").distinct(), None)
 
 
 def pages(spark: SparkSession, sf_dir: str) -> Fixture:
@@ -168,14 +146,7 @@ def pages(spark: SparkSession, sf_dir: str) -> Fixture:
     pairs = same.select(F.col("uri").alias("u"), after.alias("v")).where("v is not null")
     links = occ.join(pairs, occ.uri == pairs.u).select("dataset_id", "u", "v")
     occ = occ.unionAll(links.select("dataset_id", F.col("v").alias("uri"))).distinct()
-    sql = """
-    hrefs as (select regexp_extract(url, '^[a-z]+://([^/:?#]*)', 1) as host, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) as uri from pages),
-    base as (select distinct (dense_rank() over (order by host) - 1)::int as dataset_id, uri from hrefs),
-    links as (select distinct b.dataset_id, l.u, l.v from base b join (
-        select * from (select uri as u, lead(uri) over (partition by folded order by uri) as v from (
-            select uri, regexp_replace(lower(uri), '[^a-z0-9à-ÿß]', '', 'g') as folded from (select distinct uri from base)) where folded <> '') where v is not null) l on l.u = b.uri),
-    occ as (select dataset_id, uri from base union select dataset_id, v from links)"""
-    return Fixture(occ, links, sql)
+    return Fixture(occ, links)
 
 
 #: Predicates of the triples fixture; the equivalence predicate is the engine's own name.
@@ -225,3 +196,41 @@ TRIPLES_SQL = f"""{_PARTS},
         union select dataset_id, s, 'price', printf('%.2f', p_retailprice), false from sold
         union select s_nationkey::int, 'supplier:' || s_suppkey, 'inNation', 'nation:' || s_nationkey, true from supplier
         union select dataset_id, 'part:' || u, '{SAME_AS}', 'part:' || v, true from links)"""
+
+
+def _supply_sql(least: int, key: str) -> str:
+    base = f"""{_PARTS},
+    base as (select distinct {key}::int as dataset_id, uri from lineitem join part_uris on p_partkey = l_partkey
+        join supplier on s_suppkey = l_suppkey join nation on n_nationkey = s_nationkey
+        where l_returnflag = 'R' and l_quantity >= {least})"""
+    return _ASSERTED_SQL.format(base=base)
+
+
+_LINES_SQL = """
+    raw as (select regexp_extract(source, '([0-9]+)', 1)::int as dataset_id, lang, trim(unnest(string_split(text, chr(10))), ' ') as line from documents),
+    named as (select dataset_id, lang || '/' || lower(split_part(line, ' ', 1)) || '/' || md5(line) as uri, regexp_replace(lower(line), '[^a-z0-9]', '', 'g') as folded from raw where line <> ''),
+    base as (select distinct dataset_id, uri from named),
+    links as (select distinct b.dataset_id, l.u, l.v from base b join (
+        select * from (select uri as u, lead(uri) over (partition by folded order by uri) as v from (select distinct folded, uri from named where length(folded) >= 8)) where v is not null) l on l.u = b.uri),
+    occ as (select dataset_id, uri from base union select dataset_id, v from links)"""
+#: DuckDB CTEs of each fixture, which end in occ(dataset_id, uri) and, where it has any, links(dataset_id, u, v).
+SQL = {
+    "supply": _supply_sql(49, "l_suppkey"),
+    "nations": _supply_sql(45, "s_nationkey"),
+    "regions": _supply_sql(40, "n_regionkey"),
+    "lines": _LINES_SQL,
+    "lines_unlinked": _LINES_SQL[: _LINES_SQL.rindex("    links as")] + "    occ as (select * from base)",
+    "orders": """
+    occ as (select distinct s_nationkey::int as dataset_id, (l_orderkey // 100) || '/' || l_orderkey as uri from lineitem join supplier on s_suppkey = l_suppkey)""",
+    "events": """
+    occ as (select distinct (dense_rank() over (order by event_type) - 1)::int as dataset_id, strftime(ts, '%Y-%m-%d') || '/' || user_id as uri from events)""",
+    "words": """
+    occ as (select distinct dataset_id, uri from (select regexp_extract(source, '([0-9]+)', 1)::int as dataset_id, unnest(regexp_split_to_array(lower(text), '[^a-zà-ÿß]+')) as uri from documents) where uri <> '')""",
+    "pages": """
+    hrefs as (select regexp_extract(url, '^[a-z]+://([^/:?#]*)', 1) as host, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) as uri from pages),
+    base as (select distinct (dense_rank() over (order by host) - 1)::int as dataset_id, uri from hrefs),
+    links as (select distinct b.dataset_id, l.u, l.v from base b join (
+        select * from (select uri as u, lead(uri) over (partition by folded order by uri) as v from (
+            select uri, regexp_replace(lower(uri), '[^a-z0-9à-ÿß]', '', 'g') as folded from (select distinct uri from base)) where folded <> '') where v is not null) l on l.u = b.uri),
+    occ as (select dataset_id, uri from base union select dataset_id, v from links)""",
+}
