@@ -11,10 +11,12 @@
 3. First, all classes of a list are compared with the list's smallest one. The sketches of
    a pair estimate the similarity of their union sketch; pairs far below the threshold go,
    the others are verified on their full sets. Verified links give components.
-4. Lists whose members still lie in different components are compared in blocks: only
-   pairs across components are formed, estimated and verified. So all links that can still
-   change a component are looked for, but a group of n near copies costs about n
-   comparisons and never all pairs.
+4. Classes that lists connect form clusters of candidates. Clusters that still hold several
+   components are compared in blocks of members: only pairs across components count, sets
+   of up to 1024 shingles are decided on the spot, and a block gives back only links that
+   join two components. A cluster of over 4096 classes is compared list by list. So all
+   links that can still change a component are looked for, but no step emits all pairs of
+   a group.
 
 Bounds for k = 64 and a similarity of 0.75: sets of up to 42 shingles are compared without
 loss; beyond, a pair at the very threshold is missed if fewer than 32 of the 64 smallest
@@ -28,7 +30,6 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -44,6 +45,10 @@ WIDTH = 5
 THRESHOLD = 75
 ESTIMATE = 0.55
 BLOCK = 512
+#: Hashes of a set that go to the comparison in blocks; sets up to this size are decided there.
+WHOLE = 1024
+#: Larger clusters of candidates are compared by their lists instead of as a whole.
+MOST_IN_CLUSTER = 4096
 #: Ids up to this number are sent to all executors as a filter; beyond, a shuffled join.
 BROADCAST_IDS = 1_000_000
 
@@ -138,37 +143,70 @@ def _verified(pairs: DataFrame, percent: int) -> DataFrame:
     return pairs.select("a", "b", "fa", "fb").mapInArrow(scan, "a binary, b binary")
 
 
-def _across(group: pd.DataFrame, k: int, percent: int, estimate: float) -> pd.DataFrame:
-    """Pairs of one block pair that lie in different components and may link.
+def _across(group: pa.Table, k: int, percent: int) -> pa.Table:
+    """Links of one pair of blocks between different components.
 
-    Shared retained values are counted by a product of incidence matrices over the values
-    that two members have; only pairs with enough of them are estimated.
+    Members whose sets are whole here are decided here, and only links that still join two
+    components are given (exact). Of larger sets the pair is given for verification if the
+    similarity of their ``WHOLE`` smallest hashes is near the threshold.
     """
-    left, right = int(group["i"].iat[0]), int(group["j"].iat[0])
-    group = group.drop_duplicates("key").reset_index(drop=True)
-    sets = [np.frombuffer(x, np.uint64) for x in group["sketch"]]
-    n = group["n"].to_numpy()
-    comp = pd.factorize(group["comp"])[0]
-    block = group["block"].to_numpy()
-    owner = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
-    _, code, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
-    used = count[code] > 1
-    owner, code = owner[used], np.unique(code[used], return_inverse=True)[1]
-    width = int(code.max()) + 1 if len(code) else 0
-    shared = np.zeros((len(sets), len(sets)), np.float32)
-    for low in range(0, width, 2048):
-        here = (code >= low) & (code < low + 2048)
-        grid = np.zeros((len(sets), min(2048, width - low)), np.float32)
-        grid[owner[here], code[here] - low] = 1
-        shared += grid @ grid.T
+    left, right = group.column("i")[0].as_py(), group.column("j")[0].as_py()
+    keys, n = group.column("key").to_pylist(), group.column("n").to_numpy()
+    sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in group.column("part")]
+    block = group.column("block").to_numpy()
+    _, label = np.unique(np.array([c.hex() for c in group.column("comp").to_pylist()]), return_inverse=True)
+
+    def shared_counts(of: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, int]:
+        """Owner and column of each value that two members have."""
+        owner = np.repeat(np.arange(len(of)), [len(x) for x in of])
+        _, code, count = np.unique(np.concatenate(of), return_inverse=True, return_counts=True)
+        used = count[code] > 1
+        owner, code = owner[used], np.unique(code[used], return_inverse=True)[1]
+        return owner, code, int(code.max()) + 1 if len(code) else 0
+
+    def grid_product(owner: np.ndarray, code: np.ndarray, width: int) -> np.ndarray:
+        out = np.zeros((len(sets), len(sets)), np.float32)
+        for low in range(0, width, 2048):
+            here = (code >= low) & (code < low + 2048)
+            grid = np.zeros((len(sets), min(2048, width - low)), np.float32)
+            grid[owner[here], code[here] - low] = 1
+            out += grid @ grid.T
+        return out
+
     need = np.where(n > 42, k // 2, -(-percent * n // 100))
-    ok = shared >= np.maximum(need[:, None], need[None, :])
-    ok &= comp[:, None] != comp[None, :]
+    ok = grid_product(*shared_counts([x[:k] for x in sets])) >= np.maximum(need[:, None], need[None, :])
+    ok &= label[:, None] != label[None, :]
     ok &= 100 * np.minimum(n[:, None], n[None, :]) >= percent * np.maximum(n[:, None], n[None, :])
     ok &= (block[:, None] == left) & (block[None, :] == right) if left != right else np.triu(np.ones_like(ok), 1)
-    keys = group["key"].to_numpy()
-    found = [(keys[x], keys[y]) for x, y in zip(*np.nonzero(ok)) if _may_link(sets[x], sets[y], int(n[x]), int(n[y]), k, percent, estimate)]
-    return pd.DataFrame({"a": [min(f) for f in found], "b": [max(f) for f in found]}, dtype=object)
+    xs, ys = np.nonzero(ok)
+    whole = np.maximum(n[xs], n[ys]) <= WHOLE
+    if len(xs) > 20_000:
+        owner, code, width = shared_counts(sets)
+        if width <= 1 << 15:
+            both = grid_product(owner, code, width)[xs, ys]
+            linked = 100 * both >= percent * (n[xs] + n[ys] - both)
+            xs, ys, whole = (v[~whole | linked] for v in (xs, ys, whole))
+    root = list(range(int(label.max()) + 1))
+
+    def find(c: int) -> int:
+        while root[c] != c:
+            root[c] = root[root[c]]
+            c = root[c]
+        return c
+
+    out: list[tuple[bytes, bytes, bool]] = []
+    for x, y, w in sorted(zip(xs.tolist(), ys.tolist(), whole.tolist()), key=lambda t: not t[2]):
+        p, q = find(label[x]), find(label[y])
+        if p == q:
+            continue
+        if w:
+            both = _shared(sets[x], sets[y])
+            if 100 * both >= percent * (len(sets[x]) + len(sets[y]) - both):
+                root[p] = q
+                out.append((keys[x], keys[y], True))
+        elif 100 * union_estimate(sets[x], sets[y], int(n[x]), int(n[y]), WHOLE) >= percent - 5:
+            out.append((keys[x], keys[y], False))
+    return pa.table({"a": pa.array([min(o[:2]) for o in out], pa.binary()), "b": pa.array([max(o[:2]) for o in out], pa.binary()), "exact": pa.array([o[2] for o in out], pa.bool_())})
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = THRESHOLD, k: int = K, estimate: float = ESTIMATE) -> DataFrame:
@@ -231,21 +269,29 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     left = light.select(F.col("key").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
     right = light.select(F.col("key").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
-    first = stage.put(_estimated(stage.put(pairs, "pairs").join(left, "a").join(right, "b"), k, percent, estimate), "first")
+    pairs = stage.put(pairs, "pairs")
+    first = stage.put(_estimated(pairs.join(left, "a").join(right, "b"), k, percent, estimate), "first")
     edges = stage.put(links(first), "edges")
     comps = connected_components(edges, "a", "b", stage)
 
-    # Lists that still hold several components, in blocks.
-    placed = lists.join(heads.select("v", "size"), "v").join(comps, lists.key == comps.node, "left")
-    placed = stage.put(placed.select("v", "size", "key", F.coalesce("label", "key").alias("comp")), "placed")
-    open_lists = stage.put(placed.groupBy("v").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("v"), "open")
+    # Clusters of candidates that still hold several components, in blocks.
+    clusters = connected_components(pairs, "a", "b", stage).select(F.col("node").alias("key"), F.col("label").alias("cluster"))
+    placed = stage.put(clusters.join(comps, clusters.key == comps.node, "left").select("key", "cluster", F.coalesce("label", "key").alias("comp")), "placed")
+    unsettled = stage.put(placed.groupBy("cluster").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("cluster", "size"), "unsettled")
+    members = stage.put(placed.join(unsettled, "cluster").select("key", "comp", "cluster", "size"), "members")
+    by_cluster = members.where(F.col("size") <= MOST_IN_CLUSTER).select(F.col("cluster").alias("g"), "key", "comp", "size")
+    listed = stage.put(lists.join(members.where(F.col("size") > MOST_IN_CLUSTER).select("key", "comp"), "key"), "listed")
+    open_lists = stage.put(listed.groupBy("v").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("v", "size"), "open")
+    by_list = listed.join(open_lists, "v").select(F.unhex(F.hex("v")).alias("g"), "key", "comp", "size")
     blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    rest = placed.join(open_lists, "v").withColumn("block", F.pmod(F.xxhash64("key"), blocks).cast("int"))
-    rest = rest.join(light, "key").withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    rest = rest.select("v", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key", "comp", "n", "sketch")
-    more = rest.groupBy("v", "i", "j").applyInPandas(lambda g: _across(g, k, percent, estimate), "a binary, b binary").distinct()
-    more = stage.put(more, "more").join(first, ["a", "b"], "left_anti")
-    extra = stage.put(links(more), "extra")
+    rest = stage.put(by_cluster.unionAll(by_list), "rest").withColumn("block", F.pmod(F.xxhash64("key"), blocks).cast("int"))
+    rest = rest.join(sets.select("key", (F.length("full") / 8).cast("long").alias("n"), F.substring("full", 1, 8 * WHOLE).alias("part")), "key")
+    rest = rest.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    rest = rest.select("g", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key", "comp", "n", "part")
+    more = rest.groupBy("g", "i", "j").applyInArrow(lambda t: _across(t, k, percent), "a binary, b binary, exact boolean")
+    more = stage.put(more, "more")
+    doubtful = more.where("not exact").select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
+    extra = stage.put(links(doubtful).unionAll(more.where("exact").select("a", "b")), "extra")
     if extra.count():
         comps = connected_components(edges.unionAll(extra), "a", "b", stage)
 
