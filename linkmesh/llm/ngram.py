@@ -39,7 +39,7 @@ from linkmesh.llm.common import table
 from linkmesh.shipping import ship
 from linkmesh.staging import Stage
 
-CHUNK_TOKENS = 1 << 21
+CHUNK_TOKENS = 1 << 20
 PART_TOKENS = 1 << 20
 SHARD_BYTES = 1 << 26
 BASE = 1.5
