@@ -235,11 +235,16 @@ def _blocks(items: DataFrame, id_col: str, text_col: str, q: int, rate: float) -
         yield index_items([(r["id"], r["text"]) for r in here], q, rate)
 
 
-def find_regions(docs: DataFrame, items: DataFrame, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", q: int = Q, rate: float = RATE) -> DataFrame:
-    """All columns of ``docs`` plus ``regions``: where items occur within their budgets."""
+def find_regions(docs: DataFrame, items: DataFrame, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", q: int = Q, rate: float = RATE, out_col: str = "regions") -> DataFrame:
+    """All columns of ``docs`` plus ``out_col``: where items occur within their budgets.
+
+    A column of that name must not exist.
+    """
     spark = docs.sparkSession
     ship(spark)
-    out = docs.withColumn("regions", F.array().cast(REGIONS))
+    if out_col in docs.columns:
+        raise ValueError(f"the documents have a column {out_col}")
+    out = docs.withColumn(out_col, F.array().cast(REGIONS))
     names = docs.columns
     place = names.index(text_col)
     for index in _blocks(items, item_id, item_text, q, rate):
@@ -253,7 +258,7 @@ def find_regions(docs: DataFrame, items: DataFrame, text_col: str = "text", item
                     found += regions_in(part, sent.value, q)
                 old = batch.column(len(names)).to_pylist()
                 rows = [o + [dict(zip(("item_id", "start", "end", "distance"), r)) for r in f] for o, f in zip(old, found)]
-                yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(rows, shape)], names=[*names, "regions"])
+                yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(rows, shape)], names=[*names, out_col])
 
         out = out.mapInArrow(scan, out.schema)
     return out
@@ -261,7 +266,8 @@ def find_regions(docs: DataFrame, items: DataFrame, text_col: str = "text", item
 
 def decontaminate(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
     """The documents, all columns kept, in which no item occurs."""
-    return find_regions(docs, items, **options).where(F.size("regions") == 0).drop("regions")
+    found = find_regions(docs, items, out_col="_linkmesh_regions", **options)
+    return found.where(F.size("_linkmesh_regions") == 0).drop("_linkmesh_regions")
 
 
 def op3_decontamination(spark, sf_dir: str) -> DataFrame:

@@ -151,10 +151,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     return fit([(r["label"], np.frombuffer(r["s"], np.int32), np.frombuffer(r["f"], np.int32)) for r in rows], share)
 
 
-def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """All columns of ``docs`` but the text, with tox_score and tox_sentences.
+def score(docs: DataFrame, model: Model, text_col: str = "text", threshold: float = THRESHOLD, score_col: str = "tox_score", spans_col: str = "tox_sentences") -> DataFrame:
+    """All columns of ``docs`` but the text, with ``score_col`` and ``spans_col``, which must be new.
 
-    tox_sentences are the sentences at or over ``threshold``, as (start, end, score) with
+    The spans are the sentences at or over ``threshold``, as (start, end, score) with
     offsets in code points, the end exclusive.
     """
     spark = docs.sparkSession
@@ -187,10 +187,10 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
                     own[o].append({"start": int(chars[bounds[first[k], 0]] - zero), "end": int(chars[bounds[last[k], 1]] - zero), "score": float(p[k])})
                 spans += own
             flat = np.concatenate(scores) if scores else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(flat, pa.float64()), pa.array(spans, span)], names=[*names, "tox_score", "tox_sentences"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(flat, pa.float64()), pa.array(spans, span)], names=[*names, score_col, spans_col])
 
     kept = "".join(f"`{c}` {docs.schema[c].dataType.simpleString()}, " for c in names)
-    return docs.select(F.col(text_col).cast("string"), *names).mapInArrow(scan, f"{kept}tox_score double, tox_sentences array<struct<start:int,end:int,score:double>>")
+    return docs.select(F.col(text_col).cast("string"), *names).mapInArrow(scan, f"{kept}`{score_col}` double, `{spans_col}` array<struct<start:int,end:int,score:double>>")
 
 
 def trained(spark, sf_dir: str) -> Model:
