@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkmesh.llm.common import table, word_count
+from linkmesh.staging import Stage
 
 WEIGHTS = (5, 2, 1)
 
@@ -66,10 +67,12 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     sizes are all 0 have target 0. An empty table gives an empty result.
     """
     sized = docs.select(docs[id_col].alias("id"), docs[source_col].cast("string").alias("source"), docs[text_col].cast("string").alias("text"))
-    sized = sized.select("id", "source", word_count("text").alias("size")).withColumn("u", spread(seed, "id"))
+    stage = Stage(docs.sparkSession, "mixing")
+    sized = stage.put(sized.select("id", "source", word_count("text").alias("size"), spread(seed, "id").alias("u")), "sized")
     targets = source_targets(sized, "source", "size", weights, share, max_epochs)
     rest = F.col("target") - F.floor(F.col("target") / F.col("source_size")) * F.col("source_size")
     targets = targets.withColumns({"whole": F.coalesce(F.floor(F.col("target") / F.col("source_size")), F.lit(0)).cast("long"), "rest": F.coalesce(rest, F.lit(0.0)), "n_buckets": F.ceil(F.col("n_docs") / 1000.0).cast("long")})
+    targets = stage.put(targets, "targets")
     same = F.col("t_source").eqNullSafe(F.col("source"))
     per_source = F.broadcast(targets.withColumnRenamed("source", "t_source")) if targets.count() <= 1_000_000 else targets.withColumnRenamed("source", "t_source")
     placed = sized.join(per_source, same).drop("t_source")
