@@ -840,3 +840,173 @@ def _(spark, sf_dir):
 @query("op_mask_text", ctes("events", NO_CLOSURE, INDEX) + " select mask, reverse(right('00000' || bin(mask), 5)) as digits, cnt from dc")
 def _(spark, sf_dir):
     return Bed(spark, sf_dir, "events").dc.select("mask", masks.as_text(F.col("mask"), 5).alias("digits"), "cnt")
+
+
+# --- Further variants and measures.
+
+
+@query("lattice_with_singles", _FULL["events"] + " select mask, level, common from lat union all select 1::bigint << bit, 1, count(distinct element) from el join bits using (dataset_id) group by bit")
+def _(spark, sf_dir):
+    """Level 1 comes from the occurrences: the index has shared objects only."""
+    bed = Bed(spark, sf_dir, "events")
+    singles = definitions.count_objects(bed.occ, None, "global").join(bed.bits, "dataset_id").select(masks.bit(F.col("bit")).alias("mask"), F.lit(1).alias("level"), F.col("rwo").alias("common"))
+    return lattice.bottom_up(bed.dc).unionByName(singles)
+
+
+@query("mask_compression", ctes("lines", CLOSURE, INDEX) + " select (select count(*) from dc) as masks, (select count(*) from ei) as elements, round(100 * (select count(*) from dc) / (select count(*) from ei), 6) as pct")
+def _(spark, sf_dir):
+    bed = Bed(spark, sf_dir, "lines")
+    out = bed.dc.agg(F.count("*").alias("masks")).crossJoin(bed.index.agg(F.count("*").alias("elements")))
+    return out.withColumn("pct", F.round(100 * F.col("masks") / F.col("elements"), 6))
+
+
+@query("choose_traversal", ctes("events", NO_CLOSURE, INDEX) + " select case when (select sum(pow(2, card)) from dc) < 3 * 16 then 'bottom_up' else 'top_down' end as traversal")
+def _(spark, sf_dir):
+    return spark.createDataFrame([(costs.choose_traversal(Bed(spark, sf_dir, "events").dc, 5),)], "traversal string")
+
+
+@query("lattice_shape", "select k::int as level, (select round(exp(lgamma(21) - lgamma(k + 1) - lgamma(21 - k)))::bigint) as nodes from generate_series(0, 20) g(k)")
+def _(spark, sf_dir):
+    return spark.createDataFrame(list(enumerate(costs.lattice_shape(20))), "level int, nodes long")
+
+
+@query("prefix_savings_pages", ctes("pages", "freq as (select uri[:3] as prefix, dataset_id, count(*) as freq from occ group by 1, 2)") + _SAVINGS.replace(_PREFIX, "uri[:3]"))
+def _(spark, sf_dir):
+    return prefixes.prefix_savings(fx.pages(spark, sf_dir).occ, prefix_of(F.col("uri"), "first"))
+
+
+@query("index_stats_supply", ctes("supply", CLOSURE) + """, el as (select distinct o.dataset_id, coalesce(c.class_id, o.uri) as element from occ o left join cat c on c.uri = o.uri), n as (select element, count(*) as n, string_agg(dataset_id::varchar, ',' order by dataset_id) as mask from el group by 1)
+    select count(*) as objects, count(*) filter (n >= 2) as indexed, count(*) filter (n >= 3) as in_three, count(distinct case when n >= 2 then mask end) as masks from n""")
+def _(spark, sf_dir):
+    bed = Bed(spark, sf_dir, "supply")
+    index = masks.MaskCodec(1 << 20, "ids").build(elements.with_elements(bed.occ, bed.catalog), "element", "dataset_id")
+    per = index.groupBy("mask").agg(F.first("card").alias("card"), F.count("*").alias("cnt"))
+    return per.agg(F.sum("cnt").alias("objects"), F.sum(F.when(F.col("card") >= 2, F.col("cnt")).otherwise(0)).alias("indexed"), F.sum(F.when(F.col("card") >= 3, F.col("cnt")).otherwise(0)).alias("in_three"), F.count_if(F.col("card") >= 2).alias("masks"))
+
+
+@query("top_subsets_nations", ctes("nations", CLOSURE, INDEX, nodes_sql(4), COUNTED) + " select mask, level, common from lat where level >= 3 order by common desc, mask limit 10")
+def _(spark, sf_dir):
+    return discovery.top_subsets(lattice.bottom_up(Bed(spark, sf_dir, "nations").dc, min_level=3, max_level=4, n=25))
+
+
+@query("triads_of_many_datasets", ctes("supply", CLOSURE) + """, el as (select distinct o.dataset_id, coalesce(c.class_id, o.uri) as element from occ o left join cat c on c.uri = o.uri)
+    select a.dataset_id || ',' || b.dataset_id || ',' || c.dataset_id as ids, count(*) as common from el a join el b using (element) join el c using (element) where a.dataset_id < b.dataset_id and b.dataset_id < c.dataset_id group by 1""")
+def _(spark, sf_dir):
+    bed = Bed(spark, sf_dir, "supply")
+    return discovery.connected_sets(bed.occ, bed.catalog, 3)
+
+
+@query("orders_direct_counts", ctes("orders", NO_CLOSURE, INDEX) + " select mask, card, cnt from dc")
+def _(spark, sf_dir):
+    return Bed(spark, sf_dir, "orders").dc
+
+
+@query("posting_orders", ctes("lines_unlinked", _FREQ) + " select count(*) as prefixes, max(n)::bigint as longest, sum(n)::bigint as postings from (select prefix, count(*) as n from freq group by 1)")
+def _(spark, sf_dir):
+    """A seeded random order holds the same postings."""
+    index = prefixes.build_prefix_index(fx.lines(spark, sf_dir, False).occ, "random", seed=3)
+    return index.agg(F.count("*").alias("prefixes"), F.max(F.size("postings")).cast("long").alias("longest"), F.sum(F.size("postings")).alias("postings"))
+
+
+@query("stream_windowed_masks", ctes("events") + ", e as (select strftime(ts, '%Y-%m-%d') as day, user_id, (dense_rank() over (order by event_type) - 1)::int as bit from events) select day, user_id::varchar as element, bit_or(1::bigint << bit)::bigint as mask from e where day < (select max(day) from e) group by 1, 2")
+def _(spark, sf_dir):
+    """Daily masks of a stream with a watermark; all but the last day have been closed at its end."""
+    stage = Stage(spark, "windows")
+    rows = fx.read(spark, sf_dir, "events").where("event_type is not null")
+    names = rows.select("event_type").distinct().withColumn("bit", (F.row_number().over(Window.orderBy("event_type")) - 1).cast("int"))
+    rows = rows.join(F.broadcast(names), "event_type").select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").cast("string").alias("element"), "bit")
+    source = f"{stage.root}/source"
+    rows.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.mode("overwrite").parquet(source)
+    stream = spark.readStream.schema(rows.schema).parquet(source)
+    run = maintenance.windowed_masks(stream).writeStream.format("parquet").option("path", f"{stage.root}/out").option("checkpointLocation", f"{stage.root}/log").outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    out = spark.read.schema("start timestamp, element string, mask long").parquet(f"{stage.root}/out")
+    last = rows.agg(F.date_format(F.max("ts"), "yyyy-MM-dd")).first()[0]
+    return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "element", "mask").where(F.col("day") < last)
+
+
+@query("op_sessions", "with g as (select user_id, ts, case when ts <= lag(ts) over w + interval 30 minutes then 0 else 1 end as fresh from events window w as (partition by user_id order by ts)), s as (select user_id, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as k from g) select user_id, count(distinct k) as sessions, count(*) as events from s group by 1")
+def _(spark, sf_dir):
+    rows = fx.read(spark, sf_dir, "events").select("user_id", "ts")
+    order = Window.partitionBy("user_id").orderBy("ts")
+    gap = F.unix_micros(F.col("ts").cast("timestamp")) - F.unix_micros(F.lag("ts").over(order).cast("timestamp"))
+    return rows.withColumn("fresh", F.when(gap <= 1_800_000_000, 0).otherwise(1)).groupBy("user_id").agg(F.sum("fresh").alias("sessions"), F.count("*").alias("events"))
+
+
+@query("op_top_k_per_group", "select n_nationkey, s_suppkey, place::int as place from (select n_nationkey, s_suppkey, row_number() over (partition by n_nationkey order by s_acctbal desc, s_suppkey) as place from supplier join nation on s_nationkey = n_nationkey) where place <= 3")
+def _(spark, sf_dir):
+    order = Window.partitionBy("s_nationkey").orderBy(F.desc("s_acctbal"), "s_suppkey")
+    rows = fx.read(spark, sf_dir, "supplier").withColumn("place", F.row_number().over(order)).where("place <= 3")
+    return rows.select(F.col("s_nationkey").alias("n_nationkey"), "s_suppkey", "place")
+
+
+@query("op_semi_anti", "select (select count(*) from customer where exists (select 1 from orders where o_custkey = c_custkey)) as with_orders, (select count(*) from customer where not exists (select 1 from orders where o_custkey = c_custkey)) as without_orders")
+def _(spark, sf_dir):
+    customers, bought = fx.read(spark, sf_dir, "customer"), fx.read(spark, sf_dir, "orders").select("o_custkey").distinct()
+    test = customers.c_custkey == bought.o_custkey
+    return customers.join(bought, test, "left_semi").agg(F.count("*").alias("with_orders")).crossJoin(customers.join(bought, test, "left_anti").agg(F.count("*").alias("without_orders")))
+
+
+@query("op_full_outer", ctes("regions") + ", a as (select uri from occ where dataset_id = 0), b as (select uri from occ where dataset_id = 1) select count(*) filter (a.uri is null) as only_right, count(*) filter (b.uri is null) as only_left, count(*) filter (a.uri is not null and b.uri is not null) as both_sides from a full join b on a.uri = b.uri")
+def _(spark, sf_dir):
+    occ = fx.regions(spark, sf_dir).occ
+    a, b = occ.where("dataset_id = 0").select(F.col("uri").alias("x")), occ.where("dataset_id = 1").select(F.col("uri").alias("y"))
+    return a.join(b, F.col("x") == F.col("y"), "full_outer").agg(F.count_if(F.col("x").isNull()).alias("only_right"), F.count_if(F.col("y").isNull()).alias("only_left"), F.count_if(F.col("x").isNotNull() & F.col("y").isNotNull()).alias("both_sides"))
+
+
+@query("op_null_safe_join", "select count(*) as pairs from labels a join labels b on a.doc_id = b.doc_id and a.toxic is not distinct from b.toxic")
+def _(spark, sf_dir):
+    a = fx.read(spark, sf_dir, "labels")
+    b = a.select(F.col("doc_id").alias("d2"), F.col("toxic").alias("t2"))
+    return a.join(b, (F.col("doc_id") == F.col("d2")) & F.col("toxic").eqNullSafe(F.col("t2"))).agg(F.count("*").alias("pairs"))
+
+
+@query("op_grouping_sets", "select coalesce(o_orderstatus, 'all') as status, coalesce(o_orderpriority, 'all') as priority, count(*) as n from orders group by grouping sets ((o_orderstatus), (o_orderpriority), ())")
+def _(spark, sf_dir):
+    fx.read(spark, sf_dir, "orders").createOrReplaceTempView("linkmesh_orders")
+    return spark.sql("SELECT coalesce(o_orderstatus, 'all') AS status, coalesce(o_orderpriority, 'all') AS priority, count(*) AS n FROM linkmesh_orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
+
+
+@query("op_class_sizes", f"with recursive {fx.PART_LINKS_SQL['A']}, {CLOSURE}, k as (select count(*) as k from cat group by class_id) select k::bigint as size, count(*) as classes, round(sum(count(*)) over (order by k) / sum(count(*)) over (), 6) as share from k group by k")
+def _(spark, sf_dir):
+    sizes = equivalence.build_catalog(fx.part_links(spark, sf_dir, "A")).groupBy("class_id").agg(F.count("*").alias("size")).groupBy("size").agg(F.count("*").alias("classes"))
+    running = F.sum("classes").over(Window.orderBy("size"))
+    return sizes.withColumn("share", F.round(running / F.sum("classes").over(Window.partitionBy()), 6))
+
+
+@query("op_lag_levels", ctes("lines", CLOSURE, INDEX) + ", s as (select card, sum(cnt)::bigint as objects from dc group by 1) select card, objects, objects - lag(objects, 1, 0) over (order by card) as change from s")
+def _(spark, sf_dir):
+    sizes = Bed(spark, sf_dir, "lines").dc.groupBy("card").agg(F.sum("cnt").alias("objects"))
+    return sizes.withColumn("change", F.col("objects") - F.lag("objects", 1, 0).over(Window.orderBy("card")))
+
+
+@query("op_range_join", "with s as (select 100 * n as lo, 100 * n + 100 as hi from generate_series(0, 9) g(n)) select lo::bigint as lo, count(*) as n from events join s on value >= lo and value < hi group by 1")
+def _(spark, sf_dir):
+    """A band is a floor, so the range join is an equi join."""
+    rows = fx.read(spark, sf_dir, "events").select((F.floor(F.col("value") / 100) * 100).alias("lo")).where("lo between 0 and 900")
+    return rows.groupBy("lo").agg(F.count("*").alias("n"))
+
+
+@query("op_near_names", "select a.n_name as a, b.n_name as b, levenshtein(a.n_name, b.n_name)::int as distance from nation a join nation b on a.n_nationkey < b.n_nationkey where levenshtein(a.n_name, b.n_name) <= 3")
+def _(spark, sf_dir):
+    a = fx.read(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("i"), F.col("n_name").alias("a"))
+    b = a.select(F.col("i").alias("j"), F.col("a").alias("b"))
+    return a.join(F.broadcast(b), F.col("i") < F.col("j")).select("a", "b", F.levenshtein("a", "b").alias("distance")).where("distance <= 3")
+
+
+@query("op_mask_by_python", ctes("events", NO_CLOSURE, INDEX) + " select element, mask from ei")
+def _(spark, sf_dir):
+    """The mask as a grouped Arrow aggregate, for collections with no fixed number of datasets."""
+    import pandas as pd
+
+    def mask_or(bits):
+        out = 0
+        for b in bits:
+            out |= 1 << int(b)
+        return out
+
+    mask_or.__annotations__ = {"bits": pd.Series, "return": int}  # types, where the module's annotations are text
+    mask_or = F.pandas_udf(mask_or, "long")
+    bed = Bed(spark, sf_dir, "events")
+    rows = elements.with_elements(bed.occ, None).join(F.broadcast(bed.bits), "dataset_id")
+    return rows.groupBy("element").agg(mask_or("bit").alias("mask")).where(F.bit_count("mask") >= 2)
