@@ -3,12 +3,15 @@
 A long or iterative job writes what it needs again as Parquet in the folder that the
 session names in ``spark.checkpoint.dir``. Such tables survive the loss of executors and
 let Spark know the size of what it reads. Where the setting is missing, a local session
-(tests) gets a temporary folder and a cluster the warehouse folder.
+(tests) gets a temporary folder and a cluster the warehouse folder. Results read staged
+tables lazily, so these stay until the folder is cleaned; loops drop those they replace.
 """
 
 from __future__ import annotations
 
+import atexit
 import functools
+import shutil
 import tempfile
 import uuid
 
@@ -17,7 +20,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 @functools.lru_cache(maxsize=None)
 def _local_folder() -> str:
-    return tempfile.mkdtemp(prefix="linkmesh-")
+    folder = tempfile.mkdtemp(prefix="linkmesh-")
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    return folder
 
 
 def stage_dir(spark: SparkSession) -> str:
