@@ -17,7 +17,7 @@ from linkmesh.staging import Stage
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the toxicity model rejects go (score at or over its threshold)."""
-    scored = toxicity.score(docs.withColumn("_linkmesh_text", F.col("text")), toxicity.trained(spark, sf_dir), "_linkmesh_text", score_col="_linkmesh_score", spans_col="_linkmesh_spans")
+    scored = toxicity.score(docs, toxicity.trained(spark, sf_dir), score_col="_linkmesh_score", spans_col="_linkmesh_spans", keep_text=True)
     return scored.where(F.col("_linkmesh_score") < toxicity.THRESHOLD).select(*docs.columns)
 
 

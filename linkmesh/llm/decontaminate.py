@@ -260,7 +260,7 @@ def find_regions(docs: DataFrame, items: DataFrame, text_col: str = "text", item
                 rows = [o + [dict(zip(("item_id", "start", "end", "distance"), r)) for r in f] for o, f in zip(old, found)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(rows, shape)], names=[*names, out_col])
 
-        out = out.mapInArrow(scan, out.schema)
+        out = out.mapInArrow(tokens.lean(scan), out.schema)
     return out
 
 

@@ -76,7 +76,7 @@ def sketches(docs: DataFrame, width: int = WIDTH, k: int = K) -> DataFrame:
                 kept.append(values[:k].tobytes())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(kept, pa.binary())], names=["id", "n", "key", "sketch"])
 
-    return docs.mapInArrow(scan, f"id {kind}, n long, key binary, sketch binary")
+    return docs.mapInArrow(tokens.lean(scan), f"id {kind}, n long, key binary, sketch binary")
 
 
 def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -89,7 +89,7 @@ def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
                 part = batch.slice(at, 512)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([v.tobytes() for _, v in _sets(part, width)], pa.binary())], names=["key", "full"])
 
-    return docs.mapInArrow(scan, "key binary, full binary")
+    return docs.mapInArrow(tokens.lean(scan), "key binary, full binary")
 
 
 def _shared(a: np.ndarray, b: np.ndarray) -> int:
@@ -125,7 +125,7 @@ def _estimated(pairs: DataFrame, k: int, percent: int, estimate: float) -> DataF
             keep = [_may_link(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), p, q, k, percent, estimate) for x, y, p, q in zip(sa, sb, na, nb)]
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in (batch.column(0), batch.column(1))], names=["a", "b"])
 
-    return pairs.select("a", "b", "sa", "sb", "na", "nb").mapInArrow(scan, "a binary, b binary")
+    return pairs.select("a", "b", "sa", "sb", "na", "nb").mapInArrow(tokens.lean(scan), "a binary, b binary")
 
 
 def _verified(pairs: DataFrame, percent: int) -> DataFrame:
@@ -140,7 +140,7 @@ def _verified(pairs: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * both >= percent * (len(x) + len(y) - both))
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in (batch.column(0), batch.column(1))], names=["a", "b"])
 
-    return pairs.select("a", "b", "fa", "fb").mapInArrow(scan, "a binary, b binary")
+    return pairs.select("a", "b", "fa", "fb").mapInArrow(tokens.lean(scan), "a binary, b binary")
 
 
 def _across(group: pa.Table, k: int, percent: int) -> pa.Table:
@@ -235,7 +235,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 index = pa.array(np.repeat(np.arange(part.num_rows), sizes.to_numpy()))
                 yield pa.RecordBatch.from_arrays([part.column(0).take(index), part.column(2).take(index), pa.array(values)], names=["key", "n", "v"])
 
-    held = classes.select("key", "sketch", "n").mapInArrow(spell, "key binary, n long, v long")
+    held = classes.select("key", "sketch", "n").mapInArrow(tokens.lean(spell), "key binary, n long, v long")
     common = stage.put(held.groupBy("v").agg(F.count("*").alias("df")).where("df > 1"), "common")
     found = held.join(common, "v").groupBy("key", "n").agg(F.array_sort(F.collect_list(F.struct("df", "v"))).alias("vs"))
     need = F.when(F.col("n") > 42, F.lit(k // 2)).otherwise(F.ceil(F.col("n") * percent / 100))
@@ -259,7 +259,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             keep = [hashlib.blake2b(x.as_buffer(), digest_size=16).digest() == key.as_py() for key, x in zip(batch.column(0), batch.column(1))]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    sets = full_sets(chosen, width).mapInArrow(of_set, "key binary, full binary")
+    sets = full_sets(chosen, width).mapInArrow(tokens.lean(of_set), "key binary, full binary")
     sets = stage.put(sets.groupBy("key").agg(F.first("full").alias("full")), "sets")
 
     def links(candidates: DataFrame) -> DataFrame:

@@ -164,7 +164,7 @@ def token_stream(docs: DataFrame, modulus: int, test_rest: int) -> DataFrame:
         if n:
             yield flush()
 
-    return docs.mapInArrow(scan, f"chunk long, ids array<{kind}>, sizes array<int>, held array<boolean>, vocab binary, codes binary")
+    return docs.mapInArrow(tokens.lean(scan), f"chunk long, ids array<{kind}>, sizes array<int>, held array<boolean>, vocab binary, codes binary")
 
 
 def _decode(sizes: np.ndarray, vocab: bytes, codes: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -204,7 +204,7 @@ def _counted(stream: DataFrame, part_bits: int) -> DataFrame:
                     cols.append(pa.array([x[at[p] : at[p + 1]].tobytes() if as_type is np.uint64 else _pack(x[at[p] : at[p + 1]]) for p in some], pa.binary()))
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return stream.select("chunk", "sizes", "held", "vocab", "codes").mapInArrow(scan, "part int, chunk long, words binary, counts binary, pairs binary, pair_counts binary")
+    return stream.select("chunk", "sizes", "held", "vocab", "codes").mapInArrow(tokens.lean(scan), "part int, chunk long, words binary, counts binary, pairs binary, pair_counts binary")
 
 
 def _summed(counted: DataFrame) -> DataFrame:
@@ -223,6 +223,7 @@ def _summed(counted: DataFrame) -> DataFrame:
         grams, seen, _, _ = add("pairs", "pair_counts")
         answers = np.split(total[code], np.cumsum(sizes)[:-1])
         block = build_block(grams, seen).tobytes()
+        tokens.trim()
         return pa.table({
             "kind": pa.array([0] + [1] * len(chunks), pa.int32()), "part": pa.array([part] * (1 + len(chunks)), pa.int32()), "chunk": pa.array([None] + chunks, pa.int64()),
             "payload": pa.array([block] + [_pack(x) for x in answers], pa.binary()), "distinct": pa.array([int((total > 0).sum())] + [0] * len(chunks), pa.int64()), "total": pa.array([int(total.sum())] + [0] * len(chunks), pa.int64()),
@@ -270,7 +271,7 @@ def _with_levels(stream: DataFrame, sent, part_bits: int) -> DataFrame:
                 out.append(_pack(found if old is None else np.maximum(found, _unpack(old, np.uint8))))
             yield batch.set_column(place["levels"], batch.schema.field(place["levels"]), pa.array(out, pa.binary()))
 
-    return stream.mapInArrow(scan, stream.schema)
+    return stream.mapInArrow(tokens.lean(scan), stream.schema)
 
 
 def _scored(stream: DataFrame, replies: DataFrame, total: int, distinct: int, sent, part_bits: int) -> DataFrame:
@@ -313,6 +314,7 @@ def _scored(stream: DataFrame, replies: DataFrame, total: int, distinct: int, se
             per[:, :, j] = np.bincount(slot, weights=logs, minlength=len(sizes) * (len(CLASSES) + 1)).reshape(len(sizes), -1)
             lone = np.log10(a_here * ratio_out + (1 - a_here) * plain_out)
             out[:, j] = np.bincount(group[learn], weights=lone[learn], minlength=len(CLASSES) + 1)
+        tokens.trim()
         n = len(sizes)
         loo = [out.ravel().tolist()] + [None] * (n - 1)
         return pa.table({

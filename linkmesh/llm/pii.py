@@ -22,6 +22,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from linkmesh.llm import tokens
 from linkmesh.shipping import ship
 
 KINDS = ("email", "ip", "card", "phone", "iban", "national", "local_phone")
@@ -170,7 +171,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", th
             yield pa.RecordBatch.from_arrays(cols, names=["id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "found"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text")).mapInArrow(scan, f"id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, found {SPANS}")
+    out = docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text")).mapInArrow(tokens.lean(scan), f"id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, found {SPANS}")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -192,7 +193,7 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", thre
                 out.append(text)
             yield batch.set_column(place, batch.schema.field(place), pa.array(out, batch.column(place).type))
 
-    return docs.mapInArrow(scan, docs.schema)
+    return docs.mapInArrow(tokens.lean(scan), docs.schema)
 
 
 def op7_pii(spark, sf_dir: str) -> DataFrame:
