@@ -9,11 +9,19 @@ from pathlib import Path
 
 from pyspark.sql import SparkSession
 
+BATCH_BYTES = 8 << 20
+_BATCH = "spark.sql.execution.arrow.maxBytesPerBatch"
 _shipped: set[str] = set()
 
 
 def ship(spark: SparkSession) -> None:
-    """Send the package's sources to the executors, once for each application."""
+    """Send the package's sources to the executors, once for each application.
+
+    Also bounds the bytes of an Arrow batch (a setting of the running session): texts may
+    be long, and every task holds a few batches on either side.
+    """
+    if int(spark.conf.get(_BATCH).rstrip("bB")) > BATCH_BYTES:
+        spark.conf.set(_BATCH, str(BATCH_BYTES))
     app = spark.sparkContext.applicationId
     if app in _shipped:
         return
