@@ -17,6 +17,8 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from linkmesh.shipping import ship
+
 
 @functools.lru_cache(maxsize=None)
 def _local_folder() -> str:
@@ -39,6 +41,7 @@ class Stage:
     """A family of staged tables of one job; ``drop`` removes those no longer needed."""
 
     def __init__(self, spark: SparkSession, job: str):
+        ship(spark)
         self.spark = spark
         self.root = f"{stage_dir(spark)}/{job}-{uuid.uuid4().hex[:12]}"
         self._n = 0
