@@ -296,7 +296,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         comps = connected_components(edges.unionAll(extra), "a", "b", stage)
 
     joined = classes.select("key", "id").join(comps, classes.key == comps.node, "left").select("key", "id", F.coalesce("label", "key").alias("label"))
-    lowest = joined.groupBy("label").agg(F.min("id").alias("component_id"))
+    joined = stage.put(joined, "joined")
+    lowest = stage.put(joined.groupBy("label").agg(F.min("id").alias("component_id")), "lowest")
     named = stage.put(joined.join(lowest, "label").select("key", "component_id"), "named")
     out = base.select("id", "n", "key").join(named, "key", "left")
     component = F.when(F.col("key").isNull(), F.col("id")).otherwise(F.col("component_id"))
