@@ -9,6 +9,11 @@ whose difference points in no special direction that fails with a probability un
 in 64 dimensions (the difference is 0.447 long, and its part across the plane has to pass
 twice the reach). Recall is measured in the tests.
 
+Cells of more than ``SPLIT`` members are split into up to 128 parts by a second k-means,
+fitted in one task on a bounded sample of the cell; entering a cell then means entering its
+parts by the same rule. So there are at most 131,072 final cells, whose centres (64 MB in
+64 dimensions) are all that is sent around.
+
 In a cell, members and visitors are dealt to blocks by hash, and each pair of blocks is one
 task: a single-precision product finds candidates, and double precision decides. A task
 gives back sums of links and a spanning forest of its links, never the pairs. A pair that
@@ -22,6 +27,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pandas as pd
@@ -31,6 +37,7 @@ from pyspark.sql import functions as F
 
 from linkmesh.llm.common import table
 from linkmesh.operators.components import connected_components
+from linkmesh.llm import tokens
 from linkmesh.shipping import ship
 from linkmesh.staging import Stage
 
@@ -39,11 +46,16 @@ SAMPLE = 20_000
 MOST_CELLS = 1024
 REACH = 0.1
 BLOCK = 1024
+#: Cells with more members are split into parts, by centres fitted on about PART_SAMPLE of them.
+SPLIT = 16_384
+PART_SAMPLE = 8_192
+MOST_PARTS = 128
 
 
 def _classes(rows: DataFrame) -> DataFrame:
-    """(id, key, vec, dim): digest and bytes (float64) of each valid vector, else nulls."""
+    """(id, key, vec, dim): digest and bytes (as stored, float32 or float64) of each valid vector, else nulls."""
     kind = rows.schema["id"].dataType.simpleString()
+    stored = _stored(rows.schema["vec"].dataType)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -51,7 +63,7 @@ def _classes(rows: DataFrame) -> DataFrame:
             for x in batch.column(1):
                 v = None
                 if x.is_valid and len(x.values) and not x.values.null_count:
-                    v = x.values.to_numpy(zero_copy_only=False).astype(np.float64) + 0.0
+                    v = x.values.to_numpy(zero_copy_only=False).astype(stored) + stored(0)
                     if not (np.isfinite(v).all() and v.any()):
                         v = None
                 data = None if v is None else v.tobytes()
@@ -60,11 +72,17 @@ def _classes(rows: DataFrame) -> DataFrame:
                 dims.append(None if v is None else len(v))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.binary()), pa.array(vecs, pa.binary()), pa.array(dims, pa.int32())], names=["id", "key", "vec", "dim"])
 
-    return rows.mapInArrow(scan, f"id {kind}, key binary, vec binary, dim int")
+    return rows.mapInArrow(tokens.lean(scan), f"id {kind}, key binary, vec binary, dim int")
+
+
+def _stored(kind) -> type:
+    """NumPy type of an array column's components."""
+    return np.float32 if kind.elementType.simpleString() == "float" else np.float64
 
 
 def unit(v: np.ndarray) -> np.ndarray:
-    """Rows scaled to length 1; the largest component first, so that nothing overflows."""
+    """Rows in double precision scaled to length 1; the largest component first, so that nothing overflows."""
+    v = v.astype(np.float64)
     v = v / np.abs(v).max(axis=1, keepdims=True)
     return v / np.sqrt((v * v).sum(axis=1, keepdims=True))
 
@@ -82,14 +100,46 @@ def fit_centres(sample: np.ndarray, cells: int, rounds: int = 6) -> np.ndarray:
     return centres
 
 
-def _placed(classes: DataFrame, centres: dict[int, np.ndarray], reach: float) -> DataFrame:
+class Centres(NamedTuple):
+    """Centres of the cells of one vector length, and of the parts of large cells."""
+
+    top: np.ndarray
+    parts: dict[int, np.ndarray]
+
+
+def _within(x: np.ndarray, centres: np.ndarray, reach: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Home of each row, and (row, cell) for the home and all cells whose border is within reach."""
+    near = x @ centres.T
+    home = near.argmax(axis=1)
+    apart = np.sqrt(np.maximum(2 - 2 * centres[home] @ centres.T, 1e-12))
+    row, cell = np.nonzero(near[np.arange(len(x)), home][:, None] - near <= reach * apart)
+    return home, row, cell
+
+
+def _deal(x: np.ndarray, dim: int, centres: Centres, reach: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Home id of each unit vector, and (row, id) of all cells, or parts of cells, that it enters."""
+    top_home, row, cell = _within(x, centres.top, reach)
+    base = dim << 40
+    home = base | top_home.astype(np.int64) << 20
+    whole = ~np.isin(cell, list(centres.parts))
+    rows, ids = [row[whole]], [base | cell[whole].astype(np.int64) << 20]
+    for k in np.unique(cell[~whole]):
+        here = row[cell == k]
+        best, at, part = _within(x[here], centres.parts[int(k)], reach)
+        rows.append(here[at])
+        ids.append(base | int(k) << 20 | part.astype(np.int64))
+        own = top_home[here] == k
+        home[here[own]] |= best[own]
+    rows, ids = np.concatenate(rows), np.concatenate(ids)
+    order = np.lexsort((ids, rows))
+    return home, rows[order], ids[order]
+
+
+def _placed(classes: DataFrame, centres: dict[int, Centres], reach: float, stored: type) -> DataFrame:
     """(cell, home, visits, key, copies, vec), a row for the home and for each visited cell."""
     sent = classes.sparkSession.sparkContext.broadcast(centres)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        apart: dict[int, np.ndarray] = {}
-        for dim, c in sent.value.items():
-            apart[dim] = np.sqrt(np.maximum(2 - 2 * c @ c.T, 1e-12))
         for batch in batches:
             key, copies, vec, dims = (batch.column(i) for i in range(4))
             sizes = dims.to_numpy()
@@ -98,28 +148,52 @@ def _placed(classes: DataFrame, centres: dict[int, np.ndarray], reach: float) ->
                 for some in np.array_split(of_dim, max(1, len(of_dim) // 2000)):
                     if not len(some):
                         continue
-                    c = sent.value[int(dim)]
-                    x = unit(np.frombuffer(b"".join(vec[int(i)].as_py() for i in some)).reshape(len(some), -1))
-                    near = x @ c.T
-                    home = near.argmax(axis=1)
-                    gap = near[np.arange(len(x)), home][:, None] - near
-                    at, cell = np.nonzero(gap <= reach * apart[int(dim)][home])
-                    own = home[at] == cell
+                    x = unit(np.frombuffer(b"".join(vec[int(i)].as_py() for i in some), stored).reshape(len(some), -1))
+                    home, at, cell = _deal(x, int(dim), sent.value[int(dim)], reach)
                     visits = np.split(cell, np.cumsum(np.bincount(at, minlength=len(x)))[:-1])
-                    base = int(dim) << 20
+                    own = home[at] == cell
                     index = pa.array(some[at])
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(base + cell, pa.int64()), pa.array(base + home[at], pa.int64()), pa.array([visits[i].tolist() if o else None for i, o in zip(at, own)], pa.list_(pa.int32())), key.take(index), copies.take(index), vec.take(index)],
+                        [pa.array(cell, pa.int64()), pa.array(home[at], pa.int64()), pa.array([visits[i].tolist() if o else None for i, o in zip(at, own)], pa.list_(pa.int64())), key.take(index), copies.take(index), vec.take(index)],
                         names=["cell", "home", "visits", "key", "copies", "vec"],
                     )
 
-    return classes.select("key", "copies", "vec", "dim").mapInArrow(scan, "cell long, home long, visits array<int>, key binary, copies long, vec binary")
+    return classes.select("key", "copies", "vec", "dim").mapInArrow(tokens.lean(scan), "cell long, home long, visits array<long>, key binary, copies long, vec binary")
+
+
+def _parts_of_cells(classes: DataFrame, dim: int, top: np.ndarray, stage: Stage, stored: type) -> dict[int, np.ndarray]:
+    """Centres of the parts of cells with more than ``SPLIT`` members, each fitted by one task on a bounded sample."""
+    sent = classes.sparkSession.sparkContext.broadcast(top)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 2000):
+                some = batch.slice(at, 2000)
+                x = unit(np.frombuffer(b"".join(some.column(1).to_pylist()), stored).reshape(some.num_rows, -1))
+                yield pa.RecordBatch.from_arrays([some.column(0), pa.array((x @ sent.value.T).argmax(axis=1).astype(np.int32))], names=["key", "cell"])
+
+    rows = classes.where(F.col("dim") == dim)
+    homes = stage.put(rows.select("key", "vec").mapInArrow(tokens.lean(scan), "key binary, cell int"), "homes")
+    large = stage.put(homes.groupBy("cell").agg(F.count("*").alias("n")).where(F.col("n") > SPLIT), "large")
+    if not large.count():
+        return {}
+    # Keys are digests: their hash is a fair draw of about PART_SAMPLE members of each large cell.
+    drawn = homes.join(large, "cell").where(F.pmod(F.xxhash64("key"), F.greatest(F.floor(F.col("n") / PART_SAMPLE), F.lit(1))) == 0)
+
+    def one(group: pa.Table) -> pa.Table:
+        group = group.sort_by("key")
+        x = unit(np.frombuffer(b"".join(group.column("vec").to_pylist()), stored).reshape(group.num_rows, -1))
+        cells = min(MOST_PARTS, len(x), int(np.ceil(group.column("n")[0].as_py() / SPLIT)) * 2)
+        return pa.table({"cell": group.column("cell").slice(0, 1), "centres": pa.array([fit_centres(x, cells).tobytes()], pa.binary())})
+
+    fitted = drawn.join(rows.select("key", "vec"), "key").select("cell", "n", "key", "vec").groupBy("cell").applyInArrow(one, "cell int, centres binary")
+    return {r["cell"]: np.frombuffer(r["centres"]).reshape(-1, dim) for r in fitted.collect()}
 
 
-def _compare(group: pd.DataFrame, threshold: float) -> pd.DataFrame:
+def _compare(group: pd.DataFrame, threshold: float, stored: type) -> pd.DataFrame:
     """Link sums (key, null, links) and forest edges (key, other, 0) of one pair of blocks."""
     i, j, cell = int(group["i"].iat[0]), int(group["j"].iat[0]), int(group["cell"].iat[0])
-    x = unit(np.frombuffer(b"".join(group["vec"])).reshape(len(group), -1))
+    x = unit(np.frombuffer(b"".join(group["vec"]), stored).reshape(len(group), -1))
     block, home, copies = group["block"].to_numpy(), group["home"].to_numpy(), group["copies"].to_numpy()
     keys = group["key"].to_numpy()
     member = home == cell
@@ -128,7 +202,7 @@ def _compare(group: pd.DataFrame, threshold: float) -> pd.DataFrame:
     goes = np.zeros((len(x), len(where)), bool)
     for row in np.flatnonzero(member):
         for v in group["visits"].iat[row]:
-            h = (cell >> 20 << 20) + int(v)
+            h = int(v)
             if h < cell and h in where:
                 goes[row, where[h]] = True
     home_at = np.array([where[h] for h in home])
@@ -176,23 +250,25 @@ def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col:
     base = stage.put(_classes(vectors.select(vectors[id_col].alias("id"), vectors[vec_col].alias("vec"))), "base")
     classes = base.where("key is not null").groupBy("key").agg(F.count("*").alias("copies"), F.first("vec").alias("vec"), F.first("dim").alias("dim"), F.min("id").alias("id"))
     classes = stage.put(classes, "classes")
+    stored = _stored(vectors.schema[vec_col].dataType)
     centres = {}
     for r in classes.groupBy("dim").agg(F.count("*").alias("n")).collect():
         rows = classes.where(F.col("dim") == r["dim"]).orderBy("key").select("vec").limit(SAMPLE).collect()
-        sample = unit(np.frombuffer(b"".join(bytes(x["vec"]) for x in rows)).reshape(len(rows), -1))
-        centres[r["dim"]] = fit_centres(sample, min(MOST_CELLS, len(rows), max(1, int(np.ceil(r["n"] ** 0.5)))))
-    placed = stage.put(_placed(classes, centres, reach), "placed")
+        sample = unit(np.frombuffer(b"".join(bytes(x["vec"]) for x in rows), stored).reshape(len(rows), -1))
+        top = fit_centres(sample, min(MOST_CELLS, len(rows), max(1, int(np.ceil(r["n"] ** 0.5)))))
+        centres[r["dim"]] = Centres(top, _parts_of_cells(classes, r["dim"], top, stage, stored))
+    placed = stage.put(_placed(classes, centres, reach, stored), "placed")
     sizes = stage.put(placed.groupBy("cell").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "sizes")
     dealt = placed.join(sizes, "cell").withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("cell", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "home", "visits", "key", "copies", "vec")
-    found = stage.put(dealt.groupBy("cell", "i", "j").applyInPandas(lambda g: _compare(g, threshold), "a binary, b binary, links long"), "found")
+    found = stage.put(dealt.groupBy("cell", "i", "j").applyInPandas(lambda g: _compare(g, threshold, stored), "a binary, b binary, links long"), "found")
     links = found.where("b is null").groupBy(F.col("a").alias("key")).agg(F.sum("links").alias("links"))
     comps = connected_components(found.where("b is not null"), "a", "b", stage)
     named = classes.select("key", "copies", "id").join(links, "key", "left").join(comps, F.col("key") == F.col("node"), "left")
     named = stage.put(named.select("key", "id", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("label", "key").alias("label")), "named")
-    lowest = named.groupBy("label").agg(F.min("id").alias("component_id"))
-    named = stage.put(named.join(lowest, "label").select("key", "n_links", "component_id"), "lowest")
+    lowest = stage.put(named.groupBy("label").agg(F.min("id").alias("component_id")), "lowest")
+    named = stage.put(named.join(lowest, "label").select("key", "n_links", "component_id"), "settled")
     out = base.select("id", "key").join(named, "key", "left")
     component = F.when(F.col("key").isNull(), F.col("id")).otherwise(F.col("component_id"))
     return out.select(F.col("id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(False)).alias("kept"))

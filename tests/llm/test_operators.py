@@ -299,7 +299,10 @@ def test_vectors_match_brute_force(spark):
     assert {i: r["n_links"] for i, r in got.items()} == {a: sum(a != b and linked(a, b) for b, _ in rows) for a, _ in rows}
 
 
-def test_vector_recall_in_64_dimensions(spark, monkeypatch):
+@pytest.mark.parametrize("split", [16_384, 20])
+def test_vector_recall_in_64_dimensions(spark, monkeypatch, split):
+    monkeypatch.setattr(embeddings, "SPLIT", split)
+    monkeypatch.setattr(embeddings, "PART_SAMPLE", 30)
     rng = np.random.default_rng(9)
     base = rng.normal(size=(700, 64))
     base /= np.linalg.norm(base, axis=1)[:, None]
