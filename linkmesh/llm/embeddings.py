@@ -14,9 +14,10 @@ fitted in one task on a bounded sample of the cell; entering a cell then means e
 parts by the same rule. So there are at most 131,072 final cells, whose centres (64 MB in
 64 dimensions) are all that is sent around.
 
-In a cell, members and visitors are dealt to blocks by hash, and each pair of blocks is one
-task: a single-precision product finds candidates, and double precision decides. A task
-gives back sums of links and a spanning forest of its links, never the pairs. A pair that
+In a cell, members are dealt to blocks by hash, and members with visitors to others; a block
+of members and a block of rows are one task: a single-precision product finds candidates, and
+double precision decides. Visitors are not compared with each other. A task gives back sums
+of links and a spanning forest of its links, never the pairs. A pair that
 two cells could find counts in one of them.
 
 Vectors that are null, empty, zero or hold null or non-finite components link with nothing;
@@ -30,7 +31,6 @@ from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -45,7 +45,7 @@ THRESHOLD = 0.9
 SAMPLE = 20_000
 MOST_CELLS = 1024
 REACH = 0.1
-BLOCK = 1024
+BLOCK = 2048
 #: Cells with more members are split into parts, by centres fitted on about PART_SAMPLE of them.
 SPLIT = 16_384
 PART_SAMPLE = 8_192
@@ -190,51 +190,49 @@ def _parts_of_cells(classes: DataFrame, dim: int, top: np.ndarray, stage: Stage,
     return {r["cell"]: np.frombuffer(r["centres"]).reshape(-1, dim) for r in fitted.collect()}
 
 
-def _compare(group: pd.DataFrame, threshold: float, stored: type) -> pd.DataFrame:
-    """Link sums (key, null, links) and forest edges (key, other, 0) of one pair of blocks."""
-    i, j, cell = int(group["i"].iat[0]), int(group["j"].iat[0]), int(group["cell"].iat[0])
-    x = unit(np.frombuffer(b"".join(group["vec"]), stored).reshape(len(group), -1))
-    block, home, copies = group["block"].to_numpy(), group["home"].to_numpy(), group["copies"].to_numpy()
-    keys = group["key"].to_numpy()
-    member = home == cell
-    where = {k: n for n, k in enumerate(np.unique(home))}
-    # goes[y, h]: member y visits cell h as well, and h comes before this cell.
-    goes = np.zeros((len(x), len(where)), bool)
-    for row in np.flatnonzero(member):
-        for v in group["visits"].iat[row]:
-            h = int(v)
-            if h < cell and h in where:
-                goes[row, where[h]] = True
-    home_at = np.array([where[h] for h in home])
+def _compare(group: pa.Table, threshold: float, stored: type) -> pa.Table:
+    """Link sums (key, null, links) and forest edges (key, other, 0) of one block of members with one block of rows."""
+    cell = group.column("cell")[0].as_py()
+    side, home, copies = (group.column(c).to_numpy() for c in ("side", "home", "copies"))
+    x = unit(np.frombuffer(b"".join(group.column("vec").to_pylist()), stored).reshape(group.num_rows, -1))
+    names, key = np.unique(np.array([k.hex() for k in group.column("key").to_pylist()]), return_inverse=True)
+    left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+    found = [np.zeros((2, 0), np.int64)]
     single = x.astype(np.float32)
-    left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
-    a, b = np.nonzero(single[left] @ single[right].T >= threshold - 1e-4)
-    a, b = left[a], right[b]
-    keep = (member[a] | member[b]) & (a != b)
-    if i == j:
-        keep &= a < b
-    a, b = a[keep], b[keep]
-    guest, host = np.where(member[a], b, a), np.where(member[a], a, b)
-    keep = member[guest] | ~goes[host, home_at[guest]]
+    for at in range(0, len(left), 512):
+        some = left[at : at + 512]
+        a, b = np.nonzero(single[some] @ single[right].T >= threshold - 1e-4)
+        found.append(np.stack([some[a], right[b]]))
+    a, b = np.concatenate(found, axis=1)
+    # Two members meet twice, once on either side. A guest counts where it is found unless the
+    # member visits the guest's home as well and that cell comes first.
+    guest = home[b] != cell
+    keep = guest | (key[a] < key[b])
+    visits = group.column("visits").to_pylist()
+    goes = {m: {v for v in visits[m] if v < cell} for m in np.unique(a[guest]).tolist()}
+    twice = [int(home[q]) in goes[p] for p, q in zip(a[guest].tolist(), b[guest].tolist())]
+    keep[np.flatnonzero(guest)[np.array(twice, bool)]] = False
     a, b = a[keep], b[keep]
     near = np.zeros(len(a), bool)
     for at in range(0, len(a), 1 << 16):
         part = slice(at, at + (1 << 16))
         near[part] = (x[a[part]] * x[b[part]]).sum(axis=1) >= threshold
     a, b = a[near], b[near]
-    links = np.bincount(a, weights=copies[b], minlength=len(x)) + np.bincount(b, weights=copies[a], minlength=len(x))
-    label = np.arange(len(x))
-    while len(a):  # smallest label of each linked group, by repeated minima
-        low = np.minimum(label[a], label[b])
+    p, q = key[a], key[b]
+    links = np.bincount(p, weights=copies[b], minlength=len(names)) + np.bincount(q, weights=copies[a], minlength=len(names))
+    label = np.arange(len(names))
+    while len(p):  # smallest label of each linked group, by repeated minima
+        low = np.minimum(label[p], label[q])
         fresh = label.copy()
-        np.minimum.at(fresh, a, low)
-        np.minimum.at(fresh, b, low)
+        np.minimum.at(fresh, p, low)
+        np.minimum.at(fresh, q, low)
         fresh = fresh[fresh]
         if (fresh == label).all():
             break
         label = fresh
-    hit, tied = np.flatnonzero(links > 0), np.flatnonzero(label != np.arange(len(x)))
-    return pd.DataFrame({"a": [*keys[hit], *keys[tied]], "b": [None] * len(hit) + list(keys[label[tied]]), "links": np.concatenate([links[hit], np.zeros(len(tied))]).astype(np.int64)})
+    hit, tied = np.flatnonzero(links > 0), np.flatnonzero(label != np.arange(len(names)))
+    raw = lambda at: [bytes.fromhex(k) for k in names[at]]
+    return pa.table({"a": pa.array(raw(hit) + raw(tied), pa.binary()), "b": pa.array([None] * len(hit) + raw(label[tied]), pa.binary()), "links": pa.array(np.concatenate([links[hit], np.zeros(len(tied))]).astype(np.int64))})
 
 
 def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", threshold: float = THRESHOLD, reach: float = REACH) -> DataFrame:
@@ -258,11 +256,16 @@ def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col:
         top = fit_centres(sample, min(MOST_CELLS, len(rows), max(1, int(np.ceil(r["n"] ** 0.5)))))
         centres[r["dim"]] = Centres(top, _parts_of_cells(classes, r["dim"], top, stage, stored))
     placed = stage.put(_placed(classes, centres, reach, stored), "placed")
-    sizes = stage.put(placed.groupBy("cell").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "sizes")
-    dealt = placed.join(sizes, "cell").withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("cell", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "home", "visits", "key", "copies", "vec")
-    found = stage.put(dealt.groupBy("cell", "i", "j").applyInPandas(lambda g: _compare(g, threshold, stored), "a binary, b binary, links long"), "found")
+    member = F.col("home") == F.col("cell")
+    sizes = placed.groupBy("cell").agg(F.ceil(F.count_if(member) / BLOCK).cast("int").alias("n_left"), F.ceil(F.count("*") / BLOCK).cast("int").alias("n_right"))
+    dealt = placed.join(stage.put(sizes.where("n_left > 0"), "sizes"), "cell")
+    # A row stands on the right against every block of members; a member also on the left against every block of rows.
+    draw = F.xxhash64("key")
+    right = F.transform(F.sequence(F.lit(0), F.col("n_left") - 1), lambda i: F.struct(F.lit(1).alias("side"), i.alias("i"), F.pmod(draw, F.col("n_right")).cast("int").alias("j")))
+    left = F.transform(F.sequence(F.lit(0), F.col("n_right") - 1), lambda j: F.struct(F.lit(0).alias("side"), F.pmod(draw, F.col("n_left")).cast("int").alias("i"), j.alias("j")))
+    dealt = dealt.withColumn("deal", F.explode(F.when(member, F.concat(left, right)).otherwise(right)))
+    dealt = dealt.select("cell", F.col("deal.i").alias("i"), F.col("deal.j").alias("j"), F.col("deal.side").alias("side"), "home", F.when(F.col("deal.side") == 0, F.col("visits")).alias("visits"), "key", "copies", "vec")
+    found = stage.put(dealt.groupBy("cell", "i", "j").applyInArrow(lambda t: _compare(t, threshold, stored), "a binary, b binary, links long"), "found")
     links = found.where("b is null").groupBy(F.col("a").alias("key")).agg(F.sum("links").alias("links"))
     comps = connected_components(found.where("b is not null"), "a", "b", stage)
     named = classes.select("key", "copies", "id").join(links, "key", "left").join(comps, F.col("key") == F.col("node"), "left")
