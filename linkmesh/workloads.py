@@ -430,7 +430,6 @@ def _(spark, sf_dir):
 
 
 _ORDERS = {"ascending": ("asc", "freq, dataset_id"), "descending": ("desc", "freq desc, dataset_id"), "by_id": (list(range(64)), "dataset_id")}
-_RANKED = f"ranked as (select *, row_number() over (partition by prefix order by {{by}}) - 1 as place, count(*) over (partition by prefix) as length from freq)"
 
 
 @query("worst_case_probes", ctes("lines_unlinked", _FREQ) + " " + " union all ".join(f"select '{name}' as posting_order, sum(freq * (length - 1 - place))::bigint as probes from (select *, row_number() over (partition by prefix order by {by}) - 1 as place, count(*) over (partition by prefix) as length from freq)" for name, (_, by) in _ORDERS.items()))
