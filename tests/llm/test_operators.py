@@ -355,6 +355,29 @@ def test_passages_find_every_exact_repeat(spark, mixed):
     assert want and all(span <= covered.get(i, set()) for i, span in want.items())
 
 
+def uncovered_repeats(rows, got, least=50):
+    """(words that repeat an earlier run of ``least`` words exactly, those of them in no row)."""
+    covered, firsts, want = {}, {}, set()
+    for r in got:
+        covered.setdefault(r["doc_id"], set()).update(range(r["start"], r["end"]))
+    for i, t in rows:
+        w = words(t)
+        for p in range(len(w) - least + 1):
+            j, q = firsts.setdefault(tuple(w[p : p + least]), (i, p))
+            if j != i or p - q >= least:
+                want.update((i, x) for x in range(p, p + least))
+    return len(want), sum(x not in covered.get(i, ()) for i, x in want)
+
+
+def test_passages_from_a_small_pool_of_stock_lines(spark):
+    rng = random.Random(61)
+    pool = [" ".join(f"s{k}x{j}" for j in range(12)) for k in range(14)]
+    chosen = [rng.sample(pool, 5) for _ in range(40)]
+    rows = [(i, " ".join([f"a{i}b{j}" for j in range(30)] + rng.choice(chosen) + [f"c{i}d{j}" for j in range(30)])) for i in range(120)]
+    want, missed = uncovered_repeats(rows, passages.repeated_passages(docs_of(spark, rows)).collect())
+    assert want and not missed
+
+
 # --- 7: personal data.
 
 PII_TEXT = "Mail a.b@c.example.com, x@y.z. IP 10.0.0.1 and 999.1.1.1.1 card 4111 1111 1111 1111 or 4111111111111112, +1 (555) 123-4567. IBAN GB82 WEST 1234 5698 7654 32. é ssn 123-45-6789 vs 123-45-6789."
