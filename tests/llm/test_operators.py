@@ -378,6 +378,23 @@ def test_passages_from_a_small_pool_of_stock_lines(spark):
     assert want and not missed
 
 
+def test_passages_inside_one_document_stay_apart(spark):
+    def near(w):
+        return [f"{x}z" if k in (33, 66) else x for k, x in enumerate(w)]
+
+    rows = []
+    for i, gap in enumerate([30, 50, 200, 1000] * 5):
+        p, q = ([f"{k}{i}x{j}" for j in range(100)] for k in "pq")
+        fill = [[f"{k}{i}g{j}" for j in range(gap)] for k in range(3)]
+        rows.append((i, " ".join(p + fill[0] + near(p) + fill[1] + q + fill[2] + near(q))))
+    got = passages.repeated_passages(docs_of(spark, rows)).collect()
+    for i, t in rows:
+        gap = [30, 50, 200, 1000][i % 4]
+        held = set().union(*[range(r["start"], r["end"]) for r in got if r["doc_id"] == i])
+        for start in (100 + gap, 300 + 3 * gap):
+            assert len(held & set(range(start, start + 100))) >= 90, (i, gap, start)
+
+
 # --- 7: personal data.
 
 PII_TEXT = "Mail a.b@c.example.com, x@y.z. IP 10.0.0.1 and 999.1.1.1.1 card 4111 1111 1111 1111 or 4111111111111112, +1 (555) 123-4567. IBAN GB82 WEST 1234 5698 7654 32. é ssn 123-45-6789 vs 123-45-6789."
