@@ -3,16 +3,16 @@
 Equal vectors form one class and are counted, not compared. A spherical k-means, fitted on
 a bounded sample (the ``SAMPLE`` classes with the smallest digests), deals classes to cells
 by their nearest centre. A vector near the border of its cell also visits the neighbours:
-it visits cell c if it lies within ``REACH`` of the plane that separates c from its home. A
-linked pair in two cells is found if either side visits the other; for a pair at cosine 0.9
-whose difference points in no special direction that fails with a probability under 0.001
-in 64 dimensions (the difference is 0.447 long, and its part across the plane has to pass
-twice the reach). Recall is measured in the tests.
+it visits cell c if it lies within the reach of the plane that separates c from its home.
+The reach is half the largest distance of a linked pair (0.2236 at cosine 0.9): the parts of
+a pair's difference on the two sides of that plane add up to at most twice the reach, so one
+side visits the other and no pair is lost, whatever the directions of the differences.
 
 Cells of more than ``SPLIT`` members are split into up to 128 parts by a second k-means,
-fitted in one task on a bounded sample of the cell; entering a cell then means entering its
-parts by the same rule. So there are at most 131,072 final cells, whose centres (64 MB in
-64 dimensions) are all that is sent around.
+fitted in one task on a bounded sample of the cell. A member enters other parts of its cell
+by the same rule; a visitor enters all parts within twice the reach, so that it surely meets
+a linked member at home there. So there are at most 131,072 final cells, whose centres (64 MB
+in 64 dimensions) are all that is sent around.
 
 In a cell, members are dealt to blocks by hash, and members with visitors to others; a block
 of members and a block of rows are one task: a single-precision product finds candidates, and
@@ -44,7 +44,6 @@ from linkmesh.staging import Stage
 THRESHOLD = 0.9
 SAMPLE = 20_000
 MOST_CELLS = 1024
-REACH = 0.1
 BLOCK = 2048
 #: Cells with more members are split into parts, by centres fitted on about PART_SAMPLE of them.
 SPLIT = 16_384
@@ -107,12 +106,13 @@ class Centres(NamedTuple):
     parts: dict[int, np.ndarray]
 
 
-def _within(x: np.ndarray, centres: np.ndarray, reach: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _within(x: np.ndarray, centres: np.ndarray, reach: float | np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Home of each row, and (row, cell) for the home and all cells whose border is within reach."""
     near = x @ centres.T
     home = near.argmax(axis=1)
     apart = np.sqrt(np.maximum(2 - 2 * centres[home] @ centres.T, 1e-12))
-    row, cell = np.nonzero(near[np.arange(len(x)), home][:, None] - near <= reach * apart)
+    # The small addition outweighs rounding, so that a pair just at the threshold stays.
+    row, cell = np.nonzero(near[np.arange(len(x)), home][:, None] - near <= np.reshape(reach, (-1, 1)) * apart + 1e-9)
     return home, row, cell
 
 
@@ -125,10 +125,10 @@ def _deal(x: np.ndarray, dim: int, centres: Centres, reach: float) -> tuple[np.n
     rows, ids = [row[whole]], [base | cell[whole].astype(np.int64) << 20]
     for k in np.unique(cell[~whole]):
         here = row[cell == k]
-        best, at, part = _within(x[here], centres.parts[int(k)], reach)
+        own = top_home[here] == k
+        best, at, part = _within(x[here], centres.parts[int(k)], np.where(own, reach, 2 * reach))
         rows.append(here[at])
         ids.append(base | int(k) << 20 | part.astype(np.int64))
-        own = top_home[here] == k
         home[here[own]] |= best[own]
     rows, ids = np.concatenate(rows), np.concatenate(ids)
     order = np.lexsort((ids, rows))
@@ -235,14 +235,16 @@ def _compare(group: pa.Table, threshold: float, stored: type) -> pa.Table:
     return pa.table({"a": pa.array(raw(hit) + raw(tied), pa.binary()), "b": pa.array([None] * len(hit) + raw(label[tied]), pa.binary()), "links": pa.array(np.concatenate([links[hit], np.zeros(len(tied))]).astype(np.int64))})
 
 
-def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", threshold: float = THRESHOLD, reach: float = REACH) -> DataFrame:
+def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", threshold: float = THRESHOLD, reach: float | None = None) -> DataFrame:
     """Per row: id, n_links, component_id, kept.
 
     n_links counts the other rows linked directly, equal vectors included; component_id is
-    the smallest id reachable. Rows that repeat an id with the same vector count as copies.
+    the smallest id reachable. No pair is lost unless ``reach`` is set below half the largest
+    distance of a linked pair, its default. Rows that repeat an id with the same vector count as copies.
     An empty table gives an empty result.
     """
     spark = vectors.sparkSession
+    reach = (max(0.0, 2 - 2 * threshold) ** 0.5) / 2 if reach is None else reach
     ship(spark)
     stage = Stage(spark, "vectors")
     base = stage.put(_classes(vectors.select(vectors[id_col].alias("id"), vectors[vec_col].alias("vec"))), "base")

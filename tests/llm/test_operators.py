@@ -321,6 +321,21 @@ def test_vector_recall_in_64_dimensions(spark, monkeypatch, split):
     assert 0.99 * brute <= found <= brute
 
 
+@pytest.mark.parametrize("split", [16_384, 100])
+def test_vectors_of_a_hot_group_in_few_directions(spark, monkeypatch, split):
+    monkeypatch.setattr(embeddings, "SPLIT", split)
+    monkeypatch.setattr(embeddings, "PART_SAMPLE", 60)
+    rng = np.random.default_rng(12)
+    hot = np.zeros((400, 64))
+    hot[:, 0] = 1
+    noise = rng.normal(size=(400, 4))
+    hot[:, 1:5] = 0.33 * noise / np.linalg.norm(noise, axis=1)[:, None]
+    x = np.concatenate([hot, rng.normal(size=(800, 64))])
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    got = embeddings.near_duplicate_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>"))
+    assert {r["vec_id"]: r["n_links"] for r in got.collect()} == dict(enumerate(((x @ x.T >= 0.9).sum(axis=1) - 1).tolist()))
+
+
 # --- 6: passages.
 
 
