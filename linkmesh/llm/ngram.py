@@ -4,20 +4,32 @@ Texts become one stream: a table with a row per chunk of some million tokens, ho
 chunk's vocabulary (sorted word hashes) and its tokens as codes into it. Everything else is
 done on that stream; the texts are read once.
 
-Counting. Each chunk adds up its own word and bigram counts, cuts them by the leading bits
-of the hash into parts, and sends every part one packed row. A part adds up exact counts,
-answers each chunk with the counts of the words it asked for, and builds its block of the
-filter. In the filter, an n-gram with count c is inserted at levels 1 to 1 + floor(log c to
-base 1.5). To read a count, level after level is probed until a probe fails: counts are
-never too low, and too high with a small probability. A level stands for the geometric
-mean of its counts.
+Words. Each chunk adds up its own word counts, cuts them by the leading bits of the hash
+into parts, and sends every part one packed row. A part adds up exact counts and answers
+each chunk with the counts of the words it asked for. The base score and the unigram share
+of the model come from these exact answers, only bigrams from the filter.
+
+Bigrams go to the part of their first word. A first word with more than a part's share of
+tokens is hot: its bigrams are dealt over 2**width parts by their own hash, so no part grows
+with one word. At most 2**18 words can be hot, which bounds what is broadcast for them. A
+part adds up exact bigram counts and builds its block of the filter: an n-gram with count c
+is inserted at levels 1 to 1 + floor(log c to base 1.5). To read a count, level after level
+is probed until a probe fails; a level stands for the geometric mean of its counts.
+
+The part then reads all its bigrams back from its block and adds up what it reads for each
+first word: that sum, sent to the chunks like the word counts, divides every reading. So
+quantisation and readings that are a level too high cancel out, and only absent bigrams that
+read as present add false mass. The first level has so many probes (log2 of 10,000 times the
+vocabulary, 24 at least) that all of them together are expected to add a ten-thousandth of one
+count to a first word: the probabilities after each word add up to one.
 
 Scoring. Blocks are broadcast in shards of at most ``SHARD_BYTES``; with more blocks than
 fit, the stream is passed over once for each shard, so what is broadcast has a fixed bound
 at any size. The probability of a word after another one is
-``a * count(pair) / count(first) + (1 - a) * p(word)``, p being the add-half unigram
-probability; ``a`` depends on the first word's count (five classes) and is the best of a
-grid by the leave-one-out likelihood of all training tokens.
+``a * read(pair) / sum of reads + (1 - a) * p(word)``, p being the add-half unigram
+probability (all unknown words together are one word); ``a`` depends on the first word's
+count (five classes; 0 for a first word never seen) and is the best of a grid by the
+leave-one-out likelihood of all training tokens.
 """
 
 from __future__ import annotations
@@ -41,9 +53,12 @@ from linkmesh.staging import Stage
 
 CHUNK_TOKENS = 1 << 20
 PART_TOKENS = 1 << 20
+#: At most 2**HOT_BITS words have more than their share of tokens.
+HOT_BITS = 18
 SHARD_BYTES = 1 << 26
 BASE = 1.5
-PROBES = (6, 3)
+#: Probes of the first level, at least, and of the others.
+PROBES = (24, 8)
 END = np.uint64(0x9D8F3A1C5B7E2461)
 BEGIN = np.uint64(0x3C6EF372FE94F82B)
 GRID = np.array([0.0, 0.05, 0.2, 0.45, 0.7, 0.9])
@@ -72,29 +87,44 @@ def levels_of(counts: np.ndarray) -> np.ndarray:
 
 
 def level_counts(most: int = 128) -> np.ndarray:
-    """The count that each level stands for."""
+    """The count that each level stands for, in hundredths: whole numbers add up alike in any order."""
     edges = np.ceil(BASE ** np.arange(most) - 1e-9)
     tops = np.maximum(np.ceil(BASE ** np.arange(1, most + 1) - 1e-9) - 1, edges)
-    return np.concatenate([[0.0], np.sqrt(edges * tops)])
+    return np.concatenate([[0.0], np.rint(100 * np.sqrt(edges * tops))])
 
 
-def _spots(grams: np.ndarray, level: int, probe: int, bits: np.ndarray | int) -> np.ndarray:
-    """Bit places of one probe, in a block of so many bits."""
-    step = tokens.mix(grams ^ np.uint64(0xA0761D6478BD642F)) | np.uint64(1)
-    g = grams + step * np.uint64(level * 8 + probe + 1)
-    return ((g >> np.uint64(32)) * np.asarray(bits, np.uint64)) >> np.uint64(32)
+class _Spots:
+    """Bit places of n-grams, probe by probe; every eighth probe starts a progression of its own."""
 
+    def __init__(self, grams: np.ndarray, bits: np.ndarray | int):
+        self.grams, self.bits = grams, np.broadcast_to(np.asarray(bits, np.uint64), grams.shape)
 
-def build_block(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """Bit array (uint64 words) of the n-grams of one part."""
+    def of(self, level: int, probe: int) -> np.ndarray:
+        if probe % 8 == 0:
+            salt = np.uint64((level * 64 + probe + 1) * 0xD6E8FEB86659FD93 % (1 << 64))
+            self.at = tokens.mix(self.grams ^ salt)
+            self.step = tokens.mix(self.at + np.uint64(0xA0761D6478BD642F)) | np.uint64(1)
+        else:
+            self.at = self.at + self.step
+        return (((self.at >> np.uint64(32)) * self.bits) >> np.uint64(32)).astype(np.int64)
+
+    def keep(self, hit: np.ndarray) -> None:
+        self.grams, self.bits = self.grams[hit], self.bits[hit]
+        self.at, self.step = self.at[hit], self.step[hit]
+
+
+def build_block(grams: np.ndarray, counts: np.ndarray, probes: tuple[int, int] | None = None) -> np.ndarray:
+    """Bit array (bytes) of the n-grams of one part."""
+    probes = probes or PROBES
     level = levels_of(counts)
-    total = len(grams) * PROBES[0] + int(np.maximum(level - 1, 0).sum()) * PROBES[1]
+    total = len(grams) * probes[0] + int(np.maximum(level - 1, 0).sum()) * probes[1]
     words = max(1, int(np.ceil(total / np.log(2) / 64)))
     flags = np.zeros(words * 64, np.uint8)
     for at in range(1, int(level.max(initial=0)) + 1):
         grams, level = grams[level >= at], level[level >= at]
-        for probe in range(PROBES[0] if at == 1 else PROBES[1]):
-            flags[_spots(grams, at, probe, words * 64)] = 1
+        spots = _Spots(grams, words * 64)
+        for probe in range(probes[0] if at == 1 else probes[1]):
+            flags[spots.of(at, probe)] = 1
     return np.packbits(flags, bitorder="little")
 
 
@@ -106,23 +136,55 @@ class Shard(NamedTuple):
     bits: np.ndarray
 
 
-def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int) -> np.ndarray:
-    """Level found for each n-gram; 0 where absent or in another shard."""
+def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarray | None = None, probes: tuple[int, int] | None = None) -> np.ndarray:
+    """Level found for each n-gram; 0 where absent or in another shard. Parts go by the leading bits if not given."""
+    probes = probes or PROBES
     out = np.zeros(len(grams), np.uint8)
-    part = (grams >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(grams), np.int64)
+    if part is None:
+        part = (grams >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(grams), np.int64)
     alive = np.flatnonzero(shard.bits[part] > 0)
     at = 0
     while len(alive) and at < 120:
         at += 1
-        for probe in range(PROBES[0] if at == 1 else PROBES[1]):
-            p = part[alive]
-            spot = _spots(grams[alive], at, probe, shard.bits[p]).astype(np.int64)
-            hit = (shard.data[shard.offset[p] + (spot >> 3)] >> (spot & 7).astype(np.uint8)) & 1
-            alive = alive[hit == 1]
+        p = part[alive]
+        spots, offset = _Spots(grams[alive], shard.bits[p]), shard.offset[p]
+        for probe in range(probes[0] if at == 1 else probes[1]):
+            spot = spots.of(at, probe)
+            hit = (shard.data[offset + (spot >> 3)] >> (spot & 7).astype(np.uint8)) & 1 == 1
+            if not hit.all():
+                alive, offset = alive[hit], offset[hit]
+                spots.keep(hit)
         out[alive] = at
     return out
 
 
+class Hot(NamedTuple):
+    """Sorted hashes of first words with more than a part's share, over how many parts (log2) each is dealt, and their sums of readings."""
+
+    words: np.ndarray
+    width: np.ndarray
+    sums: np.ndarray
+
+
+def _find(hot: Hot, firsts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Width of each first word (0 if it is not hot), and its place among the hot ones (-1 if not)."""
+    if not len(hot.words):
+        return np.zeros(len(firsts), np.int64), np.full(len(firsts), -1)
+    at = np.minimum(np.searchsorted(hot.words, firsts), len(hot.words) - 1)
+    known = hot.words[at] == firsts
+    return np.where(known, hot.width[at], 0), np.where(known, at, -1)
+
+
+def _lead(x: np.ndarray, part_bits: int) -> np.ndarray:
+    return (x >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(x), np.int64)
+
+
+def _parts_of(firsts: np.ndarray, width: np.ndarray, grams: np.ndarray, part_bits: int) -> np.ndarray:
+    """Part of each bigram: that of its first word, moved on by its own hash if the word is hot."""
+    salt = grams.astype(np.int64) & ((1 << width) - 1)
+    return (_lead(firsts, part_bits) + salt) & ((1 << part_bits) - 1)
+
+
 def token_stream(docs: DataFrame, modulus: int, test_rest: int) -> DataFrame:
     """(chunk, ids, sizes, held, vocab, codes) of documents (id, text).
 
@@ -167,69 +229,170 @@ def token_stream(docs: DataFrame, modulus: int, test_rest: int) -> DataFrame:
     return docs.mapInArrow(tokens.lean(scan), f"chunk long, ids array<{kind}>, sizes array<int>, held array<boolean>, vocab binary, codes binary")
 
 
-def _decode(sizes: np.ndarray, vocab: bytes, codes: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """vocab hashes, codes, and the code of each token's predecessor (-1 at a beginning)."""
-    code = _unpack(codes, np.int32)
-    before = np.empty_like(code)
-    before[1:] = code[:-1]
-    before[np.concatenate([[0], np.cumsum(sizes)[:-1]])] = -1
-    return np.frombuffer(vocab, np.uint64), code, before
+class _Chunk:
+    """A chunk's vocabulary and tokens; the code of a beginning, as first word, is one past the vocabulary."""
+
+    def __init__(self, sizes: np.ndarray, vocab: bytes, codes: bytes):
+        self.vocab, self.code = np.frombuffer(vocab, np.uint64), _unpack(codes, np.int32)
+        self.firsts = np.append(self.vocab, BEGIN)
+        self.start = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+        self.before = np.empty_like(self.code)
+        self.before[1:] = self.code[:-1]
+        self.before[self.start] = len(self.vocab)
+
+    def pairs(self, chosen: np.ndarray | slice = slice(None)) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(first, hash, inverse, count) of the distinct bigrams that end at the chosen tokens, by first word."""
+        both = self.before[chosen].astype(np.int64) * len(self.vocab) + self.code[chosen]
+        both, inverse, count = np.unique(both, return_inverse=True, return_counts=True)
+        first = both // len(self.vocab)
+        return first, pair_hash(self.firsts[first], self.vocab[both % len(self.vocab)]), inverse, count
+
+    def levels(self, shard: Shard, hot: Hot, part_bits: int, probes: tuple[int, int]) -> np.ndarray:
+        """Level that the shard holds for the bigram of each token."""
+        width, _ = _find(hot, self.firsts)
+        here = ((shard.bits > 0)[_lead(self.firsts, part_bits)] | (width > 0))[self.before]
+        first, grams, inverse, _ = self.pairs(here)
+        part = _parts_of(self.firsts[first], width[first], grams, part_bits)
+        out = np.zeros(len(self.code), np.uint8)
+        out[here] = probe_levels(grams, shard, part_bits, part, probes)[inverse]
+        return out
+
+    def asked(self, hot: Hot, part_bits: int) -> np.ndarray:
+        """Codes of the first words that are not hot, part by part: the order of the answers."""
+        codes = np.flatnonzero(_find(hot, self.firsts)[1] < 0)
+        return codes[np.argsort(_lead(self.firsts[codes], part_bits), kind="stable")]
+
+    def sums(self, answers: np.ndarray, hot: Hot, part_bits: int) -> np.ndarray:
+        """Sum of readings of each first word, from the answers of all parts in order."""
+        out = np.zeros(len(self.firsts))
+        out[self.asked(hot, part_bits)] = answers
+        at = _find(hot, self.firsts)[1]
+        out[at >= 0] = hot.sums[at[at >= 0]]
+        return out
+
+
+def _cells(counted: list[tuple[np.ndarray, np.ndarray, type]], chunk: int, names: list[str]) -> pa.RecordBatch:
+    """Rows (part, chunk, packed columns) of arrays that are sorted by part; each comes with the parts of its entries."""
+    some = np.unique(np.concatenate([part for part, _, _ in counted]))
+    cols = [pa.array(some, pa.int32()), pa.array(np.full(len(some), chunk), pa.int64())]
+    for part, x, kind in counted:
+        low, high = np.searchsorted(part, some), np.searchsorted(part, some, side="right")
+        x = x.astype(kind)
+        cols.append(pa.array([x[p:q].tobytes() if kind is np.uint64 else _pack(x[p:q]) for p, q in zip(low, high)], pa.binary()))
+    return pa.RecordBatch.from_arrays(cols, names=["part", "chunk", *names])
+
+
+def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, _Chunk, np.ndarray]]:
+    """(chunk, its tokens, which of them are learned from) of a stream's rows (chunk, sizes, held, vocab, codes)."""
+    for batch in batches:
+        for row in range(batch.num_rows):
+            chunk, sizes, held, words, codes = (batch.column(i)[row] for i in range(5))
+            sizes = np.asarray(sizes.values)
+            yield chunk.as_py(), _Chunk(sizes, words.as_py(), codes.as_py()), ~np.repeat(held.values.to_numpy(zero_copy_only=False), sizes)
+
+
+def _word_counts(stream: DataFrame, part_bits: int) -> DataFrame:
+    """(part, chunk, words, counts), packed, one row per part and chunk."""
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for chunk, own, learn in _rows(batches):
+            part = _lead(own.vocab, part_bits)
+            counts = np.bincount(own.code[learn], minlength=len(own.vocab))
+            yield _cells([(part, own.vocab, np.uint64), (part, counts, np.uint32)], chunk, ["words", "counts"])
+
+    return stream.select("chunk", "sizes", "held", "vocab", "codes").mapInArrow(tokens.lean(scan), "part int, chunk long, words binary, counts binary")
+
 
+def _joined(column: pa.ChunkedArray, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """All entries of a packed column, and how many each row has."""
+    runs = [np.frombuffer(x.as_py(), kind) if kind is np.uint64 else _unpack(x.as_py(), kind) for x in column]
+    return np.concatenate(runs), np.array([len(r) for r in runs])
 
-def _pairs(vocab: np.ndarray, code: np.ndarray, before: np.ndarray) -> np.ndarray:
-    first = np.where(before < 0, BEGIN, vocab[before])
-    return pair_hash(first, vocab[code])
 
+_TOTALS = "kind int, part int, chunk long, payload binary, distinct long, total long, ends long"
 
-def _counted(stream: DataFrame, part_bits: int) -> DataFrame:
-    """(part, chunk, words, counts, pairs, pair_counts), packed, one row per part and chunk."""
+
+def _totals(part: int, kinds: list[int], chunks: list[int | None], payload: list[bytes], distinct: int = 0, total: int = 0, ends: int = 0) -> pa.Table:
+    """Rows of _TOTALS; the numbers stand in the first one."""
+    more = [0] * (len(kinds) - 1)
+    cols = [pa.array(kinds, pa.int32()), pa.array([part] * len(kinds), pa.int32()), pa.array(chunks, pa.int64()), pa.array(payload, pa.binary()), *[pa.array([x] + more, pa.int64()) for x in (distinct, total, ends)]]
+    return pa.Table.from_arrays(cols, names=["kind", "part", "chunk", "payload", "distinct", "total", "ends"])
+
+
+def _word_totals(counted: DataFrame, share: int) -> DataFrame:
+    """Of each part: its hot words with their counts (kind 0), and the counts that each chunk asked for (kind 1)."""
+
+    def one(group: pa.Table) -> pa.Table:
+        words, sizes = _joined(group.column("words"), np.uint64)
+        counts, _ = _joined(group.column("counts"), np.uint32)
+        keys, code = np.unique(words, return_inverse=True)
+        total = np.bincount(code, weights=counts, minlength=len(keys)).astype(np.int64)
+        chunks = group.column("chunk").to_pylist()
+        answers = [_pack(x) for x in np.split(total[code], np.cumsum(sizes)[:-1])]
+        often = keys[total > share].tobytes() + total[total > share].tobytes()
+        ends = int(total[keys == END].sum())
+        tokens.trim()
+        return _totals(group.column("part")[0].as_py(), [0] + [1] * len(chunks), [None] + chunks, [often] + answers, int((total > 0).sum()), int(total.sum()), ends)
+
+    return counted.groupBy("part").applyInArrow(one, _TOTALS)
+
+
+def _pair_counts(stream: DataFrame, part_bits: int, hot: Hot) -> DataFrame:
+    """(part, chunk, words, runs, pairs, counts), packed: first words, how many bigrams each has here, and these with their counts."""
+    sent = stream.sparkSession.sparkContext.broadcast(tuple(hot))
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["part", "chunk", "words", "counts", "pairs", "pair_counts"]
-        for batch in batches:
-            for row in range(batch.num_rows):
-                chunk, sizes, held, words, codes = (batch.column(i)[row] for i in range(5))
-                sizes, held = np.asarray(sizes.values), held.values.to_numpy(zero_copy_only=False)
-                vocab, code, before = _decode(sizes, words.as_py(), codes.as_py())
-                learn = ~np.repeat(held, sizes)
-                counts = np.bincount(code[learn], minlength=len(vocab)).astype(np.uint32)
-                grams, seen = np.unique(_pairs(vocab, code[learn], before[learn]), return_counts=True)
-                edges = np.arange(1, 1 << part_bits, dtype=np.uint64) << np.uint64(64 - part_bits) if part_bits else np.zeros(0, np.uint64)
-                a = np.concatenate([[0], np.searchsorted(vocab, edges), [len(vocab)]])
-                b = np.concatenate([[0], np.searchsorted(grams, edges), [len(grams)]])
-                some = np.flatnonzero((np.diff(a) > 0) | (np.diff(b) > 0))
-                cols = [pa.array(some, pa.int32()), pa.array(np.full(len(some), chunk.as_py()), pa.int64())]
-                for x, at, as_type in ((vocab, a, np.uint64), (counts, a, np.uint32), (grams, b, np.uint64), (seen, b, np.uint32)):
-                    x = x.astype(as_type)
-                    cols.append(pa.array([x[at[p] : at[p + 1]].tobytes() if as_type is np.uint64 else _pack(x[at[p] : at[p + 1]]) for p in some], pa.binary()))
-                yield pa.RecordBatch.from_arrays(cols, names=names)
-
-    return stream.select("chunk", "sizes", "held", "vocab", "codes").mapInArrow(tokens.lean(scan), "part int, chunk long, words binary, counts binary, pairs binary, pair_counts binary")
-
-
-def _summed(counted: DataFrame) -> DataFrame:
-    """Of each part: a block row (kind 0) with its distinct words and tokens, and a reply row (kind 1) for each chunk."""
+        hot = Hot(*sent.value)
+        for chunk, own, learn in _rows(batches):
+            width, at = _find(hot, own.firsts)
+            first, grams, _, count = own.pairs(learn)
+            part = _parts_of(own.firsts[first], width[first], grams, part_bits)
+            order = np.argsort(part, kind="stable")
+            first, grams, count, part = (x[order] for x in (first, grams, count, part))
+            n = len(own.firsts)
+            cell, runs = np.unique(part * n + first, return_counts=True)
+            lone = np.flatnonzero(at < 0)
+            every = np.union1d(cell, _lead(own.firsts[lone], part_bits) * n + lone)
+            of = np.zeros(len(every), np.int64)
+            of[np.searchsorted(every, cell)] = runs
+            yield _cells([(every // n, own.firsts[every % n], np.uint64), (every // n, of, np.uint32), (part, grams, np.uint64), (part, count, np.uint32)], chunk, ["words", "runs", "pairs", "counts"])
+
+    return stream.select("chunk", "sizes", "held", "vocab", "codes").mapInArrow(tokens.lean(scan), "part int, chunk long, words binary, runs binary, pairs binary, counts binary")
+
+
+def _pair_totals(counted: DataFrame, hot: Hot, probes: tuple[int, int]) -> DataFrame:
+    """Of each part: its block (kind 0), sums of readings that each chunk asked for (kind 1), and its shares of hot words' sums (kind 2)."""
+    sent = counted.sparkSession.sparkContext.broadcast(tuple(hot))
 
     def one(group: pa.Table) -> pa.Table:
-        part, chunks = group.column("part")[0].as_py(), group.column("chunk").to_pylist()
-
-        def add(values: str, counts: str) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]:
-            runs = [np.frombuffer(x.as_py(), np.uint64) for x in group.column(values)]
-            each = np.concatenate([_unpack(x.as_py(), np.uint32) for x in group.column(counts)]) if runs else np.zeros(0)
-            keys, code = np.unique(np.concatenate(runs), return_inverse=True)
-            return keys, np.bincount(code, weights=each, minlength=len(keys)).astype(np.int64), code, [len(r) for r in runs]
-
-        words, total, code, sizes = add("words", "counts")
-        grams, seen, _, _ = add("pairs", "pair_counts")
-        answers = np.split(total[code], np.cumsum(sizes)[:-1])
-        block = build_block(grams, seen).tobytes()
+        words, sizes = _joined(group.column("words"), np.uint64)
+        runs, _ = _joined(group.column("runs"), np.uint32)
+        grams, _ = _joined(group.column("pairs"), np.uint64)
+        counts, _ = _joined(group.column("counts"), np.uint32)
+        names, word = np.unique(words, return_inverse=True)
+        keys, code = np.unique(grams, return_inverse=True)
+        seen = np.bincount(code, weights=counts, minlength=len(keys)).astype(np.int64)
+        first = np.zeros(len(keys), np.int64)
+        first[code] = np.repeat(word, runs)
+        block = build_block(keys, seen, probes)
+        whole = Shard(block, np.zeros(1, np.int64), np.array([8 * len(block)]))
+        read = level_counts()[probe_levels(keys, whole, 0, probes=probes)]
+        sums = np.bincount(first, weights=read, minlength=len(names)).astype(np.int64)
+        is_hot = _find(Hot(*sent.value), names)[1] >= 0
+        answers = [_pack(sums[own][~is_hot[own]]) for own in np.split(word, np.cumsum(sizes)[:-1])]
+        shares = names[is_hot].tobytes() + sums[is_hot].tobytes()
+        chunks = group.column("chunk").to_pylist()
         tokens.trim()
-        return pa.table({
-            "kind": pa.array([0] + [1] * len(chunks), pa.int32()), "part": pa.array([part] * (1 + len(chunks)), pa.int32()), "chunk": pa.array([None] + chunks, pa.int64()),
-            "payload": pa.array([block] + [_pack(x) for x in answers], pa.binary()), "distinct": pa.array([int((total > 0).sum())] + [0] * len(chunks), pa.int64()), "total": pa.array([int(total.sum())] + [0] * len(chunks), pa.int64()),
-        })
+        return _totals(group.column("part")[0].as_py(), [0, 2] + [1] * len(chunks), [None, None] + chunks, [block.tobytes(), shares] + answers)
+
+    return counted.groupBy("part").applyInArrow(one, _TOTALS)
 
-    return counted.groupBy("part").applyInArrow(one, "kind int, part int, chunk long, payload binary, distinct long, total long")
+
+def _numbers(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes, numbers) of small payloads, each hashes and then as many numbers; hashes may repeat."""
+    runs = [bytes(r["payload"]) for r in rows.where(F.length("payload") > 0).select("payload").collect()]
+    words = [np.frombuffer(r, np.uint64, len(r) // 16) for r in runs]
+    return np.concatenate([np.zeros(0, np.uint64), *words]), np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(r, np.int64, len(r) // 16, len(r) // 2) for r in runs]])
 
 
 def _shards(blocks: DataFrame, parts: int) -> Iterator[Shard]:
@@ -255,57 +418,101 @@ def _shards(blocks: DataFrame, parts: int) -> Iterator[Shard]:
         yield Shard(np.frombuffer(b"".join(data), np.uint8), offset, bits)
 
 
-def _with_levels(stream: DataFrame, sent, part_bits: int) -> DataFrame:
+def _with_levels(stream: DataFrame, sent, part_bits: int, probes: tuple[int, int]) -> DataFrame:
     """The stream with ``levels`` raised to what one shard holds."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard = Shard(*sent.value)
+        shard, hot = Shard(*sent.value[0]), Hot(*sent.value[1])
         for batch in batches:
             place = {n: i for i, n in enumerate(batch.schema.names)}
             out = []
             for row in range(batch.num_rows):
-                sizes = np.asarray(batch.column(place["sizes"])[row].values)
-                vocab, code, before = _decode(sizes, batch.column(place["vocab"])[row].as_py(), batch.column(place["codes"])[row].as_py())
-                found = probe_levels(_pairs(vocab, code, before), shard, part_bits)
-                old = batch.column(place["levels"])[row].as_py()
-                out.append(_pack(found if old is None else np.maximum(found, _unpack(old, np.uint8))))
+                sizes, vocab, codes, old = (batch.column(place[n])[row] for n in ("sizes", "vocab", "codes", "levels"))
+                found = _Chunk(np.asarray(sizes.values), vocab.as_py(), codes.as_py()).levels(shard, hot, part_bits, probes)
+                out.append(_pack(np.maximum(found, _unpack(old.as_py(), np.uint8)) if old.is_valid else found))
             yield batch.set_column(place["levels"], batch.schema.field(place["levels"]), pa.array(out, pa.binary()))
 
     return stream.mapInArrow(tokens.lean(scan), stream.schema)
 
 
-def _scored(stream: DataFrame, replies: DataFrame, total: int, distinct: int, sent, part_bits: int) -> DataFrame:
-    """Per document: sums of log probabilities for each class of first word and value of the grid."""
-    id_type = stream.schema["ids"].dataType.elementType.simpleString()
+class Fit(NamedTuple):
+    """What was learned: answers to the chunks (chunk, part, bigram, payload), blocks of the filter, and small facts."""
+
+    stream: DataFrame
+    answers: DataFrame
+    blocks: DataFrame
+    block_bytes: int
+    hot: Hot
+    part_bits: int
+    probes: tuple[int, int]
+    total: int
+    distinct: int
+    ends: int
+
+
+def fit(stream: DataFrame, stage: Stage) -> Fit:
+    """Count words and bigrams of a staged token stream and build the filter."""
+    tokens_all = stream.select(F.sum(F.aggregate("sizes", F.lit(0).cast("long"), lambda a, x: a + x)).alias("n")).first()["n"] or 0
+    part_bits = max(3, int(np.ceil(np.log2(max(1, tokens_all / PART_TOKENS)))))
+    share = max(PART_TOKENS, tokens_all >> HOT_BITS)
+    words = stage.put(_word_totals(_word_counts(stream, part_bits), share), "words")
+    facts = words.where("kind = 0").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("distinct", "total", "ends")]).first()
+    names, counts = _numbers(words.where("kind = 0"))
+    if facts["ends"] > share:
+        names, counts = np.append(names, BEGIN), np.append(counts, facts["ends"])
+    order = np.argsort(names)
+    width = np.minimum(np.ceil(np.log2(np.maximum(counts, 1) / share)).astype(np.int64), part_bits)
+    hot = Hot(names[order], width[order], np.zeros(len(names)))
+    probes = (max(PROBES[0], int(np.ceil(np.log2(10_000 * max(1, facts["distinct"]))))), PROBES[1])
+    pairs = stage.put(_pair_totals(_pair_counts(stream, part_bits, hot), hot, probes), "pairs")
+    names, sums = _numbers(pairs.where("kind = 2"))
+    np.add.at(hot.sums, np.searchsorted(hot.words, names), sums)
+    blocks = pairs.where("kind = 0").select("part", "payload")
+    size = blocks.agg(F.sum(F.length("payload")).alias("n")).first()["n"] or 0
+    answers = [x.where("kind = 1").select("chunk", "part", F.lit(b).alias("bigram"), "payload") for x, b in ((words, False), (pairs, True))]
+    return Fit(stream, answers[0].unionAll(answers[1]), blocks, size, hot, part_bits, probes, facts["total"], facts["distinct"], facts["ends"])
+
+
+def read_answers(own: _Chunk, answers: pa.Table, hot: Hot, part_bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Count of each word of a chunk, and sum of readings of each first word."""
+    answers = answers.sort_by("part")
+    count, sums = (np.concatenate([_unpack(p.as_py(), np.int64) for p, b in zip(answers.column("payload"), answers.column("bigram")) if b.as_py() == of]) for of in (False, True))
+    return count, own.sums(sums, hot, part_bits)
+
+
+def _scored(model: Fit, sent) -> DataFrame:
+    """Per document: sums of log probabilities for each class of first word and value of the grid.
+
+    ``sent`` broadcasts the only shard, or none and the hot words; the stream has levels then.
+    """
+    id_type = model.stream.schema["ids"].dataType.elementType.simpleString()
     counts_of = level_counts()
     k = len(GRID)
+    total, rest, ends, part_bits, probes = model.total, 0.5 * (model.distinct + 1), model.ends, model.part_bits, model.probes
 
     def one(left: pa.Table, right: pa.Table) -> pa.Table:
         ids = left.column("ids").combine_chunks().flatten()
         sizes = np.asarray(left.column("sizes")[0].values)
         held = left.column("held")[0].values.to_numpy(zero_copy_only=False)
-        vocab, code, before = _decode(sizes, left.column("vocab")[0].as_py(), left.column("codes")[0].as_py())
-        right = right.sort_by("part")
-        count = np.concatenate([_unpack(x.as_py(), np.int64) for x in right.column("payload")])
-        if sent is None:
+        own = _Chunk(sizes, left.column("vocab")[0].as_py(), left.column("codes")[0].as_py())
+        shard, hot = sent.value[0], Hot(*sent.value[1])
+        count, sums = read_answers(own, right, hot, part_bits)
+        if shard is None:
             level = _unpack(left.column("levels")[0].as_py(), np.uint8)
         else:
-            level = probe_levels(_pairs(vocab, code, before), Shard(*sent.value), part_bits)
-        ends = int(count[np.searchsorted(vocab, END)])
-        c = count[code]
-        first = np.where(before < 0, ends, count[before])
-        seen = np.minimum(counts_of[level], first)
-        rest = 0.5 * (distinct + 1)
-        start = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+            level = own.levels(Shard(*shard), hot, part_bits, probes)
+        c = count[own.code]
+        first, reads = np.append(count, ends)[own.before], sums[own.before]
+        read = counts_of[level]
         owner = np.repeat(np.arange(len(sizes)), sizes)
         learn = ~held[owner]
-        group = np.searchsorted(CLASSES, first, side="right")
+        group = np.where(reads > 0, np.searchsorted(CLASSES, first, side="right"), 0)
         slot = owner * (len(CLASSES) + 1) + group
         plain = (c + 0.5) / (total + rest)
         # Leave one out: the token itself is taken from all its counts.
         plain_out = (np.maximum(c - 1, 0) + 0.5) / (total - 1 + rest)
-        ratio = seen / np.maximum(first, 1)
-        ratio_out = np.minimum(np.maximum(seen - 1, 0) / np.maximum(first - 1, 1), 1.0)
+        ratio = read / np.maximum(reads, 1)
+        ratio_out = np.minimum(np.maximum(read - 100, 0) / np.maximum(reads - 100, 100), 1.0)
         per = np.empty((len(sizes), len(CLASSES) + 1, k))
         out = np.zeros((len(CLASSES) + 1, k))
         for j, a in enumerate(GRID):
@@ -318,12 +525,12 @@ def _scored(stream: DataFrame, replies: DataFrame, total: int, distinct: int, se
         n = len(sizes)
         loo = [out.ravel().tolist()] + [None] * (n - 1)
         return pa.table({
-            "id": ids, "held_out": pa.array(held), "n_tokens": pa.array(sizes.astype(np.int64)), "n_known": pa.array(np.add.reduceat((c > 0).astype(np.int64), start)),
-            "base_score": pa.array(np.add.reduceat(np.log10(plain), start)), "sums": pa.FixedSizeListArray.from_arrays(pa.array(per.reshape(-1)), (len(CLASSES) + 1) * k).cast(pa.list_(pa.float64())), "loo": pa.array(loo, pa.list_(pa.float64())),
+            "id": ids, "held_out": pa.array(held), "n_tokens": pa.array(sizes.astype(np.int64)), "n_known": pa.array(np.add.reduceat((c > 0).astype(np.int64), own.start)),
+            "base_score": pa.array(np.add.reduceat(np.log10(plain), own.start)), "sums": pa.FixedSizeListArray.from_arrays(pa.array(per.reshape(-1)), (len(CLASSES) + 1) * k).cast(pa.list_(pa.float64())), "loo": pa.array(loo, pa.list_(pa.float64())),
         })
 
     shape = f"id {id_type}, held_out boolean, n_tokens long, n_known long, base_score double, sums array<double>, loo array<double>"
-    return stream.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInArrow(one, shape)
+    return model.stream.groupBy("chunk").cogroup(model.answers.groupBy("chunk")).applyInArrow(one, shape)
 
 
 def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", modulus: int = 5, test_rest: int = 1) -> DataFrame:
@@ -337,25 +544,21 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ship(spark)
     stage = Stage(spark, "ngram")
     stream = stage.put(token_stream(docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text")), modulus, test_rest), "stream")
-    all_tokens = stream.select(F.sum(F.aggregate("sizes", F.lit(0).cast("long"), lambda a, x: a + x)).alias("n")).first()["n"] or 0
-    part_bits = max(3, int(np.ceil(np.log2(max(1, all_tokens / PART_TOKENS)))))
-    summed = stage.put(_summed(_counted(stream, part_bits)), "summed")
-    facts = summed.where("kind = 0").agg(F.sum("distinct").alias("distinct"), F.sum("total").alias("total"), F.sum(F.length("payload")).alias("bytes")).first()
-    total, distinct = facts["total"] or 0, facts["distinct"] or 0
-    blocks, replies = summed.where("kind = 0"), summed.where("kind = 1").select("chunk", "part", "payload")
-    if (facts["bytes"] or 0) <= SHARD_BYTES:
-        sent = spark.sparkContext.broadcast(tuple(next(_shards(blocks, 1 << part_bits))))
+    model = fit(stream, stage)
+    if model.block_bytes <= SHARD_BYTES:
+        sent = spark.sparkContext.broadcast((tuple(next(_shards(model.blocks, 1 << model.part_bits))), tuple(model.hot)))
     else:
-        sent = None
+        sent = spark.sparkContext.broadcast((None, tuple(model.hot)))
         stream = stream.withColumn("levels", F.lit(None).cast("binary"))
-        for i, shard in enumerate(_shards(blocks, 1 << part_bits)):
-            block = spark.sparkContext.broadcast(tuple(shard))
-            done = stage.put(_with_levels(stream, block, part_bits), f"levels{i}")
+        for i, shard in enumerate(_shards(model.blocks, 1 << model.part_bits)):
+            block = spark.sparkContext.broadcast((tuple(shard), tuple(model.hot)))
+            done = stage.put(_with_levels(stream, block, model.part_bits, model.probes), f"levels{i}")
             block.unpersist()
             if i:
                 stage.drop(stream)
             stream = done
-    per = stage.put(_scored(stream, replies, total, distinct, sent, part_bits), "scored")
+        model = model._replace(stream=stream)
+    per = stage.put(_scored(model, sent), "scored")
     k, groups = len(GRID), len(CLASSES) + 1
     sums = per.where("loo is not null").select(F.posexplode("loo")).groupBy("pos").agg(F.sum("col").alias("s")).collect()
     grid = np.zeros(groups * k)
@@ -363,7 +566,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         grid[r["pos"]] = r["s"]
     best = grid.reshape(groups, k).argmax(axis=1)
     score = reduce(lambda a, b: a + b, [F.element_at("sums", int(g * k + best[g]) + 1) for g in range(groups)])
-    return per.select(F.col("id").alias(id_col), "held_out", "n_tokens", "n_known", F.lit(total).cast("long").alias("train_tokens"), "base_score", score.alias("score"))
+    return per.select(F.col("id").alias(id_col), "held_out", "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", score.alias("score"))
 
 
 def op4_ngram(spark, sf_dir: str) -> DataFrame:

@@ -264,6 +264,70 @@ def test_language_model_counts_and_base(spark, mixed, monkeypatch, shard):
     assert sum(r["score"] for r in got if r["held_out"]) > sum(r["base_score"] for r in got if r["held_out"])
 
 
+def test_language_model_scores_match_brute_force(spark, mixed, monkeypatch):
+    """The whole model by dictionaries; with 40 probes a level no reading is wrong."""
+    monkeypatch.setattr(ngram, "PROBES", (40, 40))
+    monkeypatch.setattr(ngram, "PART_TOKENS", 500)
+    got = {}
+    for r in ngram.score_documents(docs_of(spark, mixed)).collect():
+        got.setdefault(r["doc_id"], set()).add(round(r["score"], 6))
+    held = lambda i: zlib.crc32(b"" if i is None else str(i).encode()) % 5 == 1
+    runs = [(i, ["<", *words(t), ">"]) for i, t in mixed]
+    count, pair = Counter(), Counter()
+    for i, run in runs:
+        if not held(i):
+            count.update(run)
+            pair.update(zip(run, run[1:]))
+    n, v = sum(c for w, c in count.items() if w != "<"), len(count) - 1
+    worth = [round(x) for x in ngram.level_counts()]
+    read = {g: worth[1 + math.floor(math.log(c) / math.log(1.5) + 1e-9)] for g, c in pair.items()}
+    sums = Counter()
+    for (h, _), q in read.items():
+        sums[h] += q
+    group = lambda h: sum(count[h] >= c for c in (1, 2, 4, 16, 256)) if sums[h] else 0
+    plain = lambda w: (count[w] + 0.5) / (n + 0.5 * (v + 1))
+    lone = np.zeros((6, len(ngram.GRID)))
+    for i, run in runs:
+        for h, w in zip(run, run[1:]):
+            if not held(i):
+                out = min(max(read[h, w] - 100, 0) / max(sums[h] - 100, 100), 1)
+                lone[group(h)] += [math.log10(a * out + (1 - a) * (count[w] - 0.5) / (n - 1 + 0.5 * (v + 1))) for a in ngram.GRID]
+    best = [0.0, *ngram.GRID[lone[1:].argmax(axis=1)]]
+    for i, run in runs:
+        a = [best[group(h)] for h in run]
+        want = sum(math.log10(x * read.get((h, w), 0) / max(sums[h], 1) + (1 - x) * plain(w)) for x, h, w in zip(a, run, run[1:]))
+        assert any(abs(want - s) < 1e-5 for s in got[i]), (i, want, got[i])
+
+
+@pytest.mark.parametrize("part_tokens", [1 << 20, 2000])
+def test_language_model_probabilities_add_up_to_one(spark, monkeypatch, part_tokens):
+    monkeypatch.setattr(ngram, "PART_TOKENS", part_tokens)
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select(F.col("doc_id").alias("id"), "text")
+    stage = Stage(spark, "t")
+    model = ngram.fit(stage.put(ngram.token_stream(docs, 5, 1), "stream"), stage)
+    assert (part_tokens > 10_000) == (len(model.hot.words) == 0)
+    shard = next(ngram._shards(model.blocks, 1 << model.part_bits))
+    known, firsts = {}, {}
+    for r in model.stream.collect():
+        own = ngram._Chunk(np.array(r["sizes"]), bytes(r["vocab"]), bytes(r["codes"]))
+        count, sums = ngram.read_answers(own, model.answers.where(F.col("chunk") == r["chunk"]).toArrow(), model.hot, model.part_bits)
+        known |= {w: c for w, c in zip(own.vocab.tolist(), count.tolist()) if c}
+        firsts |= {w: s for w, s in zip(own.firsts.tolist(), sums.tolist()) if s}
+    assert len(known) == model.distinct and sum(known.values()) == model.total
+    vocab = np.array(sorted(known), np.uint64)
+    plain = (np.array([known[w] for w in vocab.tolist()]) + 0.5) / (model.total + 0.5 * (model.distinct + 1))
+    unknown = 0.5 / (model.total + 0.5 * (model.distinct + 1))
+    rng = random.Random(4)
+    sample = rng.sample(sorted(firsts), 50) + sorted(firsts, key=firsts.get)[-5:]
+    for h in sample:
+        first = np.full(len(vocab), h, np.uint64)
+        grams = ngram.pair_hash(first, vocab)
+        part = ngram._parts_of(first, ngram._find(model.hot, first)[0], grams, model.part_bits)
+        read = ngram.level_counts()[ngram.probe_levels(grams, shard, model.part_bits, part, model.probes)]
+        for a in ngram.GRID:
+            assert abs((a * read / firsts[h] + (1 - a) * plain).sum() + (1 - a) * unknown - 1) < 0.01
+
+
 def test_bloom_counts_are_never_too_low():
     rng = np.random.default_rng(2)
     grams = np.unique(rng.integers(0, 2**63, 5000).astype(np.uint64))
