@@ -136,16 +136,24 @@ class Shard(NamedTuple):
     bits: np.ndarray
 
 
-def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarray | None = None, probes: tuple[int, int] | None = None) -> np.ndarray:
-    """Level found for each n-gram; 0 where absent or in another shard. Parts go by the leading bits if not given."""
+def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarray | None = None, probes: tuple[int, int] | None = None, held: np.ndarray | None = None) -> np.ndarray:
+    """Level found for each n-gram; 0 where absent or in another shard. Parts go by the leading bits if not given.
+
+    ``held``: levels that are known to be in the shard and need no probes.
+    """
     probes = probes or PROBES
     out = np.zeros(len(grams), np.uint8)
+    if held is not None:
+        out[:] = held
     if part is None:
         part = (grams >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(grams), np.int64)
     alive = np.flatnonzero(shard.bits[part] > 0)
     at = 0
-    while len(alive) and at < 120:
+    waiting = alive
+    while len(waiting) and at < 120:
         at += 1
+        alive = waiting if held is None else waiting[out[waiting] == at - 1]
+        above = waiting[:0] if held is None else waiting[out[waiting] >= at]
         p = part[alive]
         spots, offset = _Spots(grams[alive], shard.bits[p]), shard.offset[p]
         for probe in range(probes[0] if at == 1 else probes[1]):
@@ -155,6 +163,7 @@ def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarr
                 alive, offset = alive[hit], offset[hit]
                 spots.keep(hit)
         out[alive] = at
+        waiting = np.concatenate([alive, above])
     return out
 
 
@@ -376,7 +385,7 @@ def _pair_totals(counted: DataFrame, hot: Hot, probes: tuple[int, int]) -> DataF
         first[code] = np.repeat(word, runs)
         block = build_block(keys, seen, probes)
         whole = Shard(block, np.zeros(1, np.int64), np.array([8 * len(block)]))
-        read = level_counts()[probe_levels(keys, whole, 0, probes=probes)]
+        read = level_counts()[probe_levels(keys, whole, 0, probes=probes, held=levels_of(seen))]
         sums = np.bincount(first, weights=read, minlength=len(names)).astype(np.int64)
         is_hot = _find(Hot(*sent.value), names)[1] >= 0
         answers = [_pack(sums[own][~is_hot[own]]) for own in np.split(word, np.cumsum(sizes)[:-1])]
