@@ -19,8 +19,8 @@ is probed until a probe fails; a level stands for the geometric mean of its coun
 The part then reads all its bigrams back from its block and adds up what it reads for each
 first word: that sum, sent to the chunks like the word counts, divides every reading. So
 quantisation and readings that are a level too high cancel out, and only absent bigrams that
-read as present add false mass. The first level has so many probes (log2 of 10,000 times the
-vocabulary, 24 at least) that all of them together are expected to add a ten-thousandth of one
+read as present add false mass. The first level has so many probes (log2 of 4000 times the
+vocabulary, 24 at least) that all of them together are expected to add a 4000th of one
 count to a first word: the probabilities after each word add up to one.
 
 Scoring. Blocks are broadcast in shards of at most ``SHARD_BYTES``; with more blocks than
@@ -59,6 +59,8 @@ SHARD_BYTES = 1 << 26
 BASE = 1.5
 #: Probes of the first level, at least, and of the others.
 PROBES = (24, 8)
+#: Kinds of answers to a chunk.
+COUNTS, SUMS, LEVELS = range(3)
 END = np.uint64(0x9D8F3A1C5B7E2461)
 BEGIN = np.uint64(0x3C6EF372FE94F82B)
 GRID = np.array([0.0, 0.05, 0.2, 0.45, 0.7, 0.9])
@@ -427,25 +429,22 @@ def _shards(blocks: DataFrame, parts: int) -> Iterator[Shard]:
         yield Shard(np.frombuffer(b"".join(data), np.uint8), offset, bits)
 
 
-def _with_levels(stream: DataFrame, sent, part_bits: int, probes: tuple[int, int]) -> DataFrame:
-    """The stream with ``levels`` raised to what one shard holds."""
+def _levels(stream: DataFrame, sent, part_bits: int, probes: tuple[int, int]) -> DataFrame:
+    """(chunk, part, kind, payload): for each chunk, the levels that one shard holds for its tokens' bigrams."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, hot = Shard(*sent.value[0]), Hot(*sent.value[1])
         for batch in batches:
-            place = {n: i for i, n in enumerate(batch.schema.names)}
-            out = []
             for row in range(batch.num_rows):
-                sizes, vocab, codes, old = (batch.column(place[n])[row] for n in ("sizes", "vocab", "codes", "levels"))
+                chunk, sizes, vocab, codes = (batch.column(i)[row] for i in range(4))
                 found = _Chunk(np.asarray(sizes.values), vocab.as_py(), codes.as_py()).levels(shard, hot, part_bits, probes)
-                out.append(_pack(np.maximum(found, _unpack(old.as_py(), np.uint8)) if old.is_valid else found))
-            yield batch.set_column(place["levels"], batch.schema.field(place["levels"]), pa.array(out, pa.binary()))
+                yield pa.RecordBatch.from_arrays([pa.array([chunk.as_py()], pa.int64()), pa.array([0], pa.int32()), pa.array([LEVELS], pa.int32()), pa.array([_pack(found)], pa.binary())], names=["chunk", "part", "kind", "payload"])
 
-    return stream.mapInArrow(tokens.lean(scan), stream.schema)
+    return stream.select("chunk", "sizes", "vocab", "codes").mapInArrow(tokens.lean(scan), "chunk long, part int, kind int, payload binary")
 
 
 class Fit(NamedTuple):
-    """What was learned: answers to the chunks (chunk, part, bigram, payload), blocks of the filter, and small facts."""
+    """What was learned: answers to the chunks (chunk, part, kind, payload), blocks of the filter, and small facts."""
 
     stream: DataFrame
     answers: DataFrame
@@ -472,27 +471,27 @@ def fit(stream: DataFrame, stage: Stage) -> Fit:
     order = np.argsort(names)
     width = np.minimum(np.ceil(np.log2(np.maximum(counts, 1) / share)).astype(np.int64), part_bits)
     hot = Hot(names[order], width[order], np.zeros(len(names)))
-    probes = (max(PROBES[0], int(np.ceil(np.log2(10_000 * max(1, facts["distinct"]))))), PROBES[1])
+    probes = (max(PROBES[0], int(np.ceil(np.log2(4000 * max(1, facts["distinct"]))))), PROBES[1])
     pairs = stage.put(_pair_totals(_pair_counts(stream, part_bits, hot), hot, probes), "pairs")
     names, sums = _numbers(pairs.where("kind = 2"))
     np.add.at(hot.sums, np.searchsorted(hot.words, names), sums)
     blocks = pairs.where("kind = 0").select("part", "payload")
     size = blocks.agg(F.sum(F.length("payload")).alias("n")).first()["n"] or 0
-    answers = [x.where("kind = 1").select("chunk", "part", F.lit(b).alias("bigram"), "payload") for x, b in ((words, False), (pairs, True))]
+    answers = [x.where("kind = 1").select("chunk", "part", F.lit(k).alias("kind"), "payload") for x, k in ((words, COUNTS), (pairs, SUMS))]
     return Fit(stream, answers[0].unionAll(answers[1]), blocks, size, hot, part_bits, probes, facts["total"], facts["distinct"], facts["ends"])
 
 
 def read_answers(own: _Chunk, answers: pa.Table, hot: Hot, part_bits: int) -> tuple[np.ndarray, np.ndarray]:
     """Count of each word of a chunk, and sum of readings of each first word."""
     answers = answers.sort_by("part")
-    count, sums = (np.concatenate([_unpack(p.as_py(), np.int64) for p, b in zip(answers.column("payload"), answers.column("bigram")) if b.as_py() == of]) for of in (False, True))
+    count, sums = (np.concatenate([_unpack(p.as_py(), np.int64) for p, k in zip(answers.column("payload"), answers.column("kind")) if k.as_py() == of]) for of in (COUNTS, SUMS))
     return count, own.sums(sums, hot, part_bits)
 
 
 def _scored(model: Fit, sent) -> DataFrame:
     """Per document: sums of log probabilities for each class of first word and value of the grid.
 
-    ``sent`` broadcasts the only shard, or none and the hot words; the stream has levels then.
+    ``sent`` broadcasts the only shard, or none and the hot words; the answers hold levels then.
     """
     id_type = model.stream.schema["ids"].dataType.elementType.simpleString()
     counts_of = level_counts()
@@ -507,7 +506,10 @@ def _scored(model: Fit, sent) -> DataFrame:
         shard, hot = sent.value[0], Hot(*sent.value[1])
         count, sums = read_answers(own, right, hot, part_bits)
         if shard is None:
-            level = _unpack(left.column("levels")[0].as_py(), np.uint8)
+            level = np.zeros(len(own.code), np.uint8)
+            for payload, kind in zip(right.column("payload"), right.column("kind")):
+                if kind.as_py() == LEVELS:
+                    np.maximum(level, _unpack(payload.as_py(), np.uint8), out=level)
         else:
             level = own.levels(Shard(*shard), hot, part_bits, probes)
         c = count[own.code]
@@ -558,15 +560,12 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         sent = spark.sparkContext.broadcast((tuple(next(_shards(model.blocks, 1 << model.part_bits))), tuple(model.hot)))
     else:
         sent = spark.sparkContext.broadcast((None, tuple(model.hot)))
-        stream = stream.withColumn("levels", F.lit(None).cast("binary"))
+        answers = model.answers
         for i, shard in enumerate(_shards(model.blocks, 1 << model.part_bits)):
             block = spark.sparkContext.broadcast((tuple(shard), tuple(model.hot)))
-            done = stage.put(_with_levels(stream, block, model.part_bits, model.probes), f"levels{i}")
-            block.unpersist()
-            if i:
-                stage.drop(stream)
-            stream = done
-        model = model._replace(stream=stream)
+            answers = answers.unionAll(stage.put(_levels(stream, block, model.part_bits, model.probes), f"levels{i}"))
+            block.destroy()
+        model = model._replace(answers=answers)
     per = stage.put(_scored(model, sent), "scored")
     k, groups = len(GRID), len(CLASSES) + 1
     sums = per.where("loo is not null").select(F.posexplode("loo")).groupBy("pos").agg(F.sum("col").alias("s")).collect()
