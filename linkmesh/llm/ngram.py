@@ -21,7 +21,8 @@ first word: that sum, sent to the chunks like the word counts, divides every rea
 quantisation and readings that are a level too high cancel out, and only absent bigrams that
 read as present add false mass. The first level has so many probes (log2 of 4000 times the
 vocabulary, 24 at least) that all of them together are expected to add a 4000th of one
-count to a first word: the probabilities after each word add up to one.
+count to a first word: the probabilities after each word add up to one. Probes go four at a
+time: four bits of one 64-bit word, all words of an n-gram in one page of 32 KB.
 
 Scoring. Blocks are broadcast in shards of at most ``SHARD_BYTES``; with more blocks than
 fit, the stream is passed over once for each shard, so what is broadcast has a fixed bound
@@ -34,6 +35,8 @@ leave-one-out likelihood of all training tokens.
 
 from __future__ import annotations
 
+import copy
+import functools
 import zlib
 from collections.abc import Iterator
 from functools import reduce
@@ -57,7 +60,9 @@ PART_TOKENS = 1 << 20
 HOT_BITS = 18
 SHARD_BYTES = 1 << 26
 BASE = 1.5
-#: Probes of the first level, at least, and of the others.
+#: Words of 64 bits in a page of the filter.
+PAGE_WORDS = 4096
+#: Probes of the first level, at least, and of the others; four bits of one word at a time.
 PROBES = (24, 8)
 #: Kinds of answers to a chunk.
 COUNTS, SUMS, LEVELS = range(3)
@@ -83,6 +88,10 @@ def pair_hash(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return tokens.mix(first * np.uint64(0x2545F4914F6CDD1D) + second)
 
 
+def _lead(x: np.ndarray, part_bits: int) -> np.ndarray:
+    return (x >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(x), np.int64)
+
+
 def levels_of(counts: np.ndarray) -> np.ndarray:
     """Level of a count (1 and up); 0 for 0."""
     return np.where(counts > 0, 1 + np.floor(np.log(np.maximum(counts, 1)) / np.log(BASE) + 1e-9), 0).astype(np.int64)
@@ -95,24 +104,57 @@ def level_counts(most: int = 128) -> np.ndarray:
     return np.concatenate([[0.0], np.rint(100 * np.sqrt(edges * tops))])
 
 
+@functools.lru_cache(maxsize=None)
+def _masks() -> np.ndarray:
+    """Words of 64 bits with four bits set, 4096 of them, all from one rule."""
+    out, n = np.zeros(4096, np.uint64), np.arange(4096, dtype=np.uint64)
+    order = np.argsort(tokens.mix(n[:, None] * np.uint64(64) + np.arange(64, dtype=np.uint64)), axis=1)
+    for k in range(4):
+        out |= np.uint64(1) << order[:, k].astype(np.uint64)
+    return out
+
+
+def _block_words(need: int) -> int:
+    """Words of a block for at least ``need`` bits: a whole number of pages that divide it evenly."""
+    need = max(1, -(-need // 64))
+    pages = max(1, need // PAGE_WORDS)
+    while True:
+        words = pages * -(-need // pages)
+        if max(1, words // PAGE_WORDS) == pages:
+            return words
+        pages += 1
+
+
 class _Spots:
-    """Bit places of n-grams, probe by probe; every eighth probe starts a progression of its own."""
+    """Words and masks of n-grams, four probes at a time.
 
-    def __init__(self, grams: np.ndarray, bits: np.ndarray | int):
-        self.grams, self.bits = grams, np.broadcast_to(np.asarray(bits, np.uint64), grams.shape)
+    All words of an n-gram lie in one page of its block, so that probes stay in a near cache
+    once the n-grams are in the order of ``base``.
+    """
 
-    def of(self, level: int, probe: int) -> np.ndarray:
-        if probe % 8 == 0:
-            salt = np.uint64((level * 64 + probe + 1) * 0xD6E8FEB86659FD93 % (1 << 64))
-            self.at = tokens.mix(self.grams ^ salt)
-            self.step = tokens.mix(self.at + np.uint64(0xA0761D6478BD642F)) | np.uint64(1)
-        else:
-            self.at = self.at + self.step
-        return (((self.at >> np.uint64(32)) * self.bits) >> np.uint64(32)).astype(np.int64)
+    def __init__(self, grams: np.ndarray, words: np.ndarray | int, start: np.ndarray | int = 0):
+        words = np.broadcast_to(np.asarray(words, np.int64), grams.shape)
+        pages = np.maximum(1, words // PAGE_WORDS)
+        self.grams, self.words = grams, (words // pages).astype(np.uint64)
+        page = ((tokens.mix(grams + np.uint64(0x8EBC6AF09C88C6E3)) >> np.uint64(32)) * pages.astype(np.uint64)) >> np.uint64(32)
+        self.base = page * self.words + np.asarray(start, np.uint64)
+
+    def begin(self, level: int) -> None:
+        self.at = tokens.mix(self.grams ^ np.uint64((level + 1) * 0xD6E8FEB86659FD93 % (1 << 64)))
+        self.step = tokens.mix(self.at + np.uint64(0xA0761D6478BD642F)) | np.uint64(1)
 
-    def keep(self, hit: np.ndarray) -> None:
-        self.grams, self.bits = self.grams[hit], self.bits[hit]
-        self.at, self.step = self.at[hit], self.step[hit]
+    def next(self) -> tuple[np.ndarray, np.ndarray]:
+        self.at += self.step
+        place = self.at >> np.uint64(40)
+        place *= self.words
+        place >>= np.uint64(24)
+        place += self.base
+        return place.view(np.int64), _masks()[((self.at >> np.uint64(28)) & np.uint64(4095)).view(np.int64)]
+
+    def keep(self, hit: np.ndarray, begun: bool = True) -> None:
+        self.grams, self.words, self.base = self.grams[hit], self.words[hit], self.base[hit]
+        if begun:
+            self.at, self.step = self.at[hit], self.step[hit]
 
 
 def build_block(grams: np.ndarray, counts: np.ndarray, probes: tuple[int, int] | None = None) -> np.ndarray:
@@ -120,18 +162,24 @@ def build_block(grams: np.ndarray, counts: np.ndarray, probes: tuple[int, int] |
     probes = probes or PROBES
     level = levels_of(counts)
     total = len(grams) * probes[0] + int(np.maximum(level - 1, 0).sum()) * probes[1]
-    words = max(1, int(np.ceil(total / np.log(2) / 64)))
-    flags = np.zeros(words * 64, np.uint8)
+    block = np.zeros(_block_words(int(np.ceil(total / np.log(2)))), np.uint64)
+    order = np.argsort(_Spots(grams, len(block)).base)
+    spots, level = _Spots(grams[order], len(block)), level[order]
     for at in range(1, int(level.max(initial=0)) + 1):
-        grams, level = grams[level >= at], level[level >= at]
-        spots = _Spots(grams, words * 64)
-        for probe in range(probes[0] if at == 1 else probes[1]):
-            flags[spots.of(at, probe)] = 1
-    return np.packbits(flags, bitorder="little")
+        spots.keep(level >= at, False)
+        level = level[level >= at]
+        spots.begin(at)
+        for _ in range(probes[at > 1] // 4):
+            place, mask = spots.next()
+            while len(place):  # of masks for one word a store keeps the last; the others are stored again
+                block[place] |= mask
+                left = block[place] & mask != mask
+                place, mask = place[left], mask[left]
+    return block.view(np.uint8)
 
 
 class Shard(NamedTuple):
-    """Blocks of consecutive parts: their bits, and for each part its byte offset and bit length (0: not here)."""
+    """Blocks of consecutive parts: their bytes, and for each part its byte offset and bit length (0: not here)."""
 
     data: np.ndarray
     offset: np.ndarray
@@ -148,24 +196,35 @@ def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarr
     if held is not None:
         out[:] = held
     if part is None:
-        part = (grams >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(grams), np.int64)
-    alive = np.flatnonzero(shard.bits[part] > 0)
+        part = _lead(grams, part_bits)
+    waiting = np.flatnonzero(shard.bits[part] > 0)
+    own = part[waiting]
+    spots = _Spots(grams[waiting], shard.bits[own] // 64, shard.offset[own] // 8)
+    order = np.argsort(spots.base)
+    waiting, data = waiting[order], shard.data.view(np.uint64)
+    spots.keep(order, False)
     at = 0
-    waiting = alive
     while len(waiting) and at < 120:
         at += 1
-        alive = waiting if held is None else waiting[out[waiting] == at - 1]
-        above = waiting[:0] if held is None else waiting[out[waiting] >= at]
-        p = part[alive]
-        spots, offset = _Spots(grams[alive], shard.bits[p]), shard.offset[p]
-        for probe in range(probes[0] if at == 1 else probes[1]):
-            spot = spots.of(at, probe)
-            hit = (shard.data[offset + (spot >> 3)] >> (spot & 7).astype(np.uint8)) & 1 == 1
+        known = out[waiting]
+        alive, here = waiting[known == at - 1], spots
+        if held is not None:
+            here = copy.copy(spots)
+            here.keep(known == at - 1, False)
+        here.begin(at)
+        for _ in range(probes[at > 1] // 4):
+            place, mask = here.next()
+            hit = data[place] & mask == mask
             if not hit.all():
-                alive, offset = alive[hit], offset[hit]
-                spots.keep(hit)
+                alive = alive[hit]
+                here.keep(hit)
         out[alive] = at
-        waiting = np.concatenate([alive, above])
+        if held is None:
+            waiting = alive
+        else:
+            stays = out[waiting] >= at
+            waiting = waiting[stays]
+            spots.keep(stays, False)
     return out
 
 
@@ -186,10 +245,6 @@ def _find(hot: Hot, firsts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.where(known, hot.width[at], 0), np.where(known, at, -1)
 
 
-def _lead(x: np.ndarray, part_bits: int) -> np.ndarray:
-    return (x >> np.uint64(64 - part_bits)).astype(np.int64) if part_bits else np.zeros(len(x), np.int64)
-
-
 def _parts_of(firsts: np.ndarray, width: np.ndarray, grams: np.ndarray, part_bits: int) -> np.ndarray:
     """Part of each bigram: that of its first word, moved on by its own hash if the word is hot."""
     salt = grams.astype(np.int64) & ((1 << width) - 1)
@@ -471,7 +526,8 @@ def fit(stream: DataFrame, stage: Stage) -> Fit:
     order = np.argsort(names)
     width = np.minimum(np.ceil(np.log2(np.maximum(counts, 1) / share)).astype(np.int64), part_bits)
     hot = Hot(names[order], width[order], np.zeros(len(names)))
-    probes = (max(PROBES[0], int(np.ceil(np.log2(4000 * max(1, facts["distinct"]))))), PROBES[1])
+    # Four probes of one word are worth 3.8 independent ones.
+    probes = (max(PROBES[0], 4 * int(np.ceil(np.log2(4000 * max(1, facts["distinct"])) / 3.8))), PROBES[1])
     pairs = stage.put(_pair_totals(_pair_counts(stream, part_bits, hot), hot, probes), "pairs")
     names, sums = _numbers(pairs.where("kind = 2"))
     np.add.at(hot.sums, np.searchsorted(hot.words, names), sums)
