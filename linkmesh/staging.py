@@ -46,11 +46,12 @@ class Stage:
         self.root = f"{stage_dir(spark)}/{job}-{uuid.uuid4().hex[:12]}"
         self._n = 0
 
-    def put(self, df: DataFrame, name: str) -> DataFrame:
-        """Write ``df`` and return it as a scan of what was written."""
+    def put(self, df: DataFrame, name: str, by: str | None = None) -> DataFrame:
+        """Write ``df`` and return it as a scan of what was written; ``by``: a column whose values get folders of their own."""
         self._n += 1
         path = f"{self.root}/{self._n:03d}-{name}"
-        df.write.mode("overwrite").parquet(path)
+        writer = df.write.mode("overwrite")
+        (writer.partitionBy(by) if by else writer).parquet(path)
         back = self.spark.read.schema(df.schema).parquet(path)
         back._staged_at = path
         return back
