@@ -518,7 +518,7 @@ def fit(stream: DataFrame, stage: Stage) -> Fit:
     tokens_all = stream.select(F.sum(F.aggregate("sizes", F.lit(0).cast("long"), lambda a, x: a + x)).alias("n")).first()["n"] or 0
     part_bits = max(3, int(np.ceil(np.log2(max(1, tokens_all / PART_TOKENS)))))
     share = max(PART_TOKENS, tokens_all >> HOT_BITS)
-    words = stage.put(_word_totals(_word_counts(stream, part_bits), share), "words")
+    words = stage.put(_word_totals(_word_counts(stream, part_bits), share), "words", "kind")
     facts = words.where("kind = 0").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("distinct", "total", "ends")]).first()
     names, counts = _numbers(words.where("kind = 0"))
     if facts["ends"] > share:
@@ -528,7 +528,7 @@ def fit(stream: DataFrame, stage: Stage) -> Fit:
     hot = Hot(names[order], width[order], np.zeros(len(names)))
     # Four probes of one word are worth 3.8 independent ones.
     probes = (max(PROBES[0], 4 * int(np.ceil(np.log2(4000 * max(1, facts["distinct"])) / 3.8))), PROBES[1])
-    pairs = stage.put(_pair_totals(_pair_counts(stream, part_bits, hot), hot, probes), "pairs")
+    pairs = stage.put(_pair_totals(_pair_counts(stream, part_bits, hot), hot, probes), "pairs", "kind")
     names, sums = _numbers(pairs.where("kind = 2"))
     np.add.at(hot.sums, np.searchsorted(hot.words, names), sums)
     blocks = pairs.where("kind = 0").select("part", "payload")
