@@ -55,6 +55,8 @@ from linkmesh.shipping import ship
 from linkmesh.staging import Stage
 
 CHUNK_TOKENS = 1 << 20
+#: Tokens of a chunk that are scored at a time.
+SLICE = 1 << 17
 PART_TOKENS = 1 << 20
 #: At most 2**HOT_BITS words have more than their share of tokens.
 HOT_BITS = 18
@@ -568,32 +570,34 @@ def _scored(model: Fit, sent) -> DataFrame:
                     np.maximum(level, _unpack(payload.as_py(), np.uint8), out=level)
         else:
             level = own.levels(Shard(*shard), hot, part_bits, probes)
-        c = count[own.code]
-        first, reads = np.append(count, ends)[own.before], sums[own.before]
-        read = counts_of[level]
-        owner = np.repeat(np.arange(len(sizes)), sizes)
-        learn = ~held[owner]
-        group = np.where(reads > 0, np.searchsorted(CLASSES, first, side="right"), 0)
-        slot = owner * (len(CLASSES) + 1) + group
-        plain = (c + 0.5) / (total + rest)
-        # Leave one out: the token itself is taken from all its counts.
-        plain_out = (np.maximum(c - 1, 0) + 0.5) / (total - 1 + rest)
-        ratio = read / np.maximum(reads, 1)
-        ratio_out = np.minimum(np.maximum(read - 100, 0) / np.maximum(reads - 100, 100), 1.0)
-        per = np.empty((len(sizes), len(CLASSES) + 1, k))
-        out = np.zeros((len(CLASSES) + 1, k))
-        for j, a in enumerate(GRID):
-            a_here = np.where(group == 0, 0.0, a)
-            logs = np.log10(a_here * ratio + (1 - a_here) * plain)
-            per[:, :, j] = np.bincount(slot, weights=logs, minlength=len(sizes) * (len(CLASSES) + 1)).reshape(len(sizes), -1)
-            lone = np.log10(a_here * ratio_out + (1 - a_here) * plain_out)
-            out[:, j] = np.bincount(group[learn], weights=lone[learn], minlength=len(CLASSES) + 1)
+        groups, n = len(CLASSES) + 1, len(sizes)
+        owners = np.repeat(np.arange(n, dtype=np.int32), sizes)
+        per, out, known, base = np.zeros((n * groups, k)), np.zeros((groups, k)), np.zeros(n), np.zeros(n)
+        starts = np.append(count, ends)
+        for low in range(0, len(own.code), SLICE):  # slices bound the memory of what follows
+            some = slice(low, low + SLICE)
+            c, before, owner = count[own.code[some]], own.before[some], owners[some]
+            first, reads, read = starts[before], sums[before], counts_of[level[some]]
+            learn = ~held[owner]
+            group = np.where(reads > 0, np.searchsorted(CLASSES, first, side="right"), 0)
+            slot = owner.astype(np.int64) * groups + group
+            plain = (c + 0.5) / (total + rest)
+            # Leave one out: the token itself is taken from all its counts.
+            plain_out = (np.maximum(c - 1, 0) + 0.5) / (total - 1 + rest)
+            ratio = read / np.maximum(reads, 1)
+            ratio_out = np.minimum(np.maximum(read - 100, 0) / np.maximum(reads - 100, 100), 1.0)
+            known += np.bincount(owner, weights=c > 0, minlength=n)
+            base += np.bincount(owner, weights=np.log10(plain), minlength=n)
+            for j, a in enumerate(GRID):
+                a_here = np.where(group == 0, 0.0, a)
+                per[:, j] += np.bincount(slot, weights=np.log10(a_here * ratio + (1 - a_here) * plain), minlength=n * groups)
+                lone = np.log10(a_here * ratio_out + (1 - a_here) * plain_out)
+                out[:, j] += np.bincount(group[learn], weights=lone[learn], minlength=groups)
         tokens.trim()
-        n = len(sizes)
         loo = [out.ravel().tolist()] + [None] * (n - 1)
         return pa.table({
-            "id": ids, "held_out": pa.array(held), "n_tokens": pa.array(sizes.astype(np.int64)), "n_known": pa.array(np.add.reduceat((c > 0).astype(np.int64), own.start)),
-            "base_score": pa.array(np.add.reduceat(np.log10(plain), own.start)), "sums": pa.FixedSizeListArray.from_arrays(pa.array(per.reshape(-1)), (len(CLASSES) + 1) * k).cast(pa.list_(pa.float64())), "loo": pa.array(loo, pa.list_(pa.float64())),
+            "id": ids, "held_out": pa.array(held), "n_tokens": pa.array(sizes.astype(np.int64)), "n_known": pa.array(known.astype(np.int64)), "base_score": pa.array(base),
+            "sums": pa.FixedSizeListArray.from_arrays(pa.array(per.reshape(-1)), groups * k).cast(pa.list_(pa.float64())), "loo": pa.array(loo, pa.list_(pa.float64())),
         })
 
     shape = f"id {id_type}, held_out boolean, n_tokens long, n_known long, base_score double, sums array<double>, loo array<double>"
