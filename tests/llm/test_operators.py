@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -585,37 +586,20 @@ def test_secrets_match_the_patterns_and_the_ledger_grows(spark):
 # --- 10: lines.
 
 
-def brute_lines(rows):
+def brute_lines(rows, window=2, long_words=20):
     """Removed line numbers by document, straight from the definition."""
-    number = lambda s: int(hashlib.md5(s.encode()).hexdigest()[:15], 16)
-    seq = {}
-    for i, t in rows:
-        seq[i] = [(p, number(x.strip(" "))) for p, x in enumerate((t or "").split("\n")) if x.strip(" ")]
-    prints = {}
-    for i, s in seq.items():
-        grams = [number(f"{a[1]}|{b[1]}") for a, b in zip(s, s[1:])]
-        picked = set()
-        for w in range(max(len(grams) - 1, 1) if grams else 0):
-            window = [(g, -(w + k)) for k, g in enumerate(grams[w : w + 2])]
-            picked.add(-min(window)[1])
-        prints[i] = {(p, grams[p]) for p in picked}
-    first = {}
-    for i in sorted(prints):
-        for p, g in sorted(prints[i]):
-            first.setdefault(g, (i, p))
-    gone = {i: set() for i in seq}
-    for i, own in prints.items():
-        for p, g in own:
-            j, q = first[g]
-            if (i, p) == (j, q):
-                continue
-            a, b, d = seq[i], seq[j], p - q
-            lo = hi = p
-            while lo - 1 >= 0 and lo - 1 - d >= 0 and a[lo - 1][1] == b[lo - 1 - d][1]:
-                lo -= 1
-            while hi + 1 < len(a) and hi + 1 - d < len(b) and a[hi + 1][1] == b[hi + 1 - d][1]:
-                hi += 1
-            gone[i] |= {a[k][0] for k in range(lo, hi + 1)}
+    seen, gone = set(), {}
+    for i, t in sorted(rows):
+        seq = [(p, x.strip(" ")) for p, x in enumerate((t or "").split("\n")) if x.strip(" ")]
+        gone[i] = set()
+        for k in range(len(seq) if len(seq) > 1 else 0):
+            for size in (window, 1):
+                run = seq[k : k + size]
+                text = tuple(x for _, x in run)
+                if len(run) == size and (size > 1 or len(text[0].split()) >= long_words):
+                    if text in seen:
+                        gone[i] |= {p for p, _ in run}
+                    seen.add(text)
     return gone
 
 
@@ -633,6 +617,29 @@ def test_lines_match_brute_force(spark):
         assert clean[i] == (t if i not in want else "\n".join(left))
 
 
+@pytest.mark.parametrize("window", [2, 3, 5])
+def test_lines_of_other_windows_and_long_lines(spark, window):
+    rng = random.Random(window)
+    pool = [f"line {i}" for i in range(5)] + [prose(rng, 25).replace("\n", " ") for _ in range(6)] + [prose(rng, 60).replace("\n", " "), ""]
+    rows = [(i, "\n".join(rng.choice(pool) for _ in range(rng.randint(0, 16)))) for i in range(60)]
+    got = {r["id"]: set(r["gone"]) for r in lines.repeated_lines(docs_of(spark, rows), Stage(spark, "t"), window=window).collect()}
+    assert got == {i: g for i, g in brute_lines(rows, window).items() if g}
+
+
+def test_lines_of_a_very_long_text_take_linear_time(spark):
+    same, own = "\n".join(["a log line"] * 200_000), "\n".join(f"entry {i}" for i in range(200_000))
+    begun = time.time()
+    out = {r["doc_id"]: r["text"] for r in lines.dedup_lines(docs_of(spark, [(1, same), (2, own), (3, own + "\nmore")]), Stage(spark, "t")).collect()}
+    assert out == {1: "a log line", 2: own, 3: "more"}
+    assert time.time() - begun < 30
+
+
+def test_lines_tell_null_ids_from_empty_ones(spark):
+    docs = spark.createDataFrame([("", "a\nb"), (None, "a\nb"), (None, "c\nd")], "doc_id string, text string")
+    out = sorted((str(r["doc_id"]), r["text"]) for r in lines.dedup_lines(docs, Stage(spark, "t")).collect())
+    assert out == [("", "a\nb"), ("None", ""), ("None", "c\nd")]
+
+
 def test_lines_with_repeated_rows_and_null_ids(spark):
     rows = [(None, "a\nb\nc"), (1, "a\nb\nc"), (1, "a\nb\nc"), (2, "x\na\nb\nc")]
     out = sorted((str(r["doc_id"]), r["text"]) for r in lines.dedup_lines(docs_of(spark, rows), Stage(spark, "t")).collect())
