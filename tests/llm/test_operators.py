@@ -583,6 +583,23 @@ def test_secrets_match_the_patterns_and_the_ledger_grows(spark):
     assert grown.count() == size + 1 and paths.count() == 21 and paths.where("doc_id = 5000 and size(found) = 1").count() == 1
 
 
+def test_secrets_of_a_very_long_text_take_linear_time(spark):
+    text = " ".join(f"token=abc{i:06d}" for i in range(200_000))
+    begun = time.time()
+    paths, _ = secrets.scan(docs_of(spark, [(1, text), (2, "-----BEGIN " + "A " * 100_000), (3, None)]), "text", None, Stage(spark, "t"))
+    got = {r["doc_id"]: r["found"] for r in paths.collect()}
+    assert time.time() - begun < 30
+    assert [(s["start"], s["end"]) for s in got[1]] == [(m.start(), m.end()) for m in re.finditer("token=abc[0-9]+", text)]
+    assert got[2] == [] and got[3] == []
+
+
+def test_secrets_query_reads_its_first_increment_from_the_ledger(spark, tmp_path):
+    rows = [(i, f"password = secret{i % 7}00") for i in range(40)]
+    docs_of(spark, rows).select("doc_id", "text").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r["doc_id"]: (r["n_assign"], r["base_sha256"]) for r in secrets.op9_secrets(spark, str(tmp_path)).collect()}
+    assert got == {i: (1, base_secrets(t)) for i, t in rows}
+
+
 # --- 10: lines.
 
 
