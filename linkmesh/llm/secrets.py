@@ -97,10 +97,10 @@ def scan(versions: DataFrame, text_col: str, ledger: DataFrame | None, stage: St
     """
     version = rule_version(rules)
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    blobs = versions.select(F.sha2(text, 256).alias("blob"), text.alias("text"))
+    # Copies combine before the shuffle; the ledger is asked for one row of each blob.
+    blobs = versions.select(F.sha2(text, 256).alias("blob"), text.alias("text")).groupBy("blob").agg(F.first("text").alias("text"))
     if ledger is not None:
         blobs = blobs.join(ledger.where(F.col("rule_version") == version).select("blob"), "blob", "left_anti")
-    blobs = blobs.groupBy("blob").agg(F.first("text").alias("text"))
     fresh = stage.put(found(blobs, stage, rules).select("blob", F.lit(version).alias("rule_version"), "found"), "ledger")
     book = fresh if ledger is None else ledger.select("blob", "rule_version", F.col("found").cast(FOUND)).unionByName(fresh)
     now = book.where(F.col("rule_version") == version).select("blob", "found")
