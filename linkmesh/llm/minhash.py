@@ -11,12 +11,14 @@
 3. First, all classes of a list are compared with the list's smallest one. The sketches of
    a pair estimate the similarity of their union sketch; pairs far below the threshold go,
    the others are verified on their full sets. Verified links give components.
-4. Classes that lists connect form clusters of candidates. Clusters that still hold several
-   components are compared in blocks of members: only pairs across components count, sets
-   of up to 1024 shingles are decided on the spot, and a block gives back only links that
-   join two components. A cluster of over 4096 classes is compared list by list. So all
-   links that can still change a component are looked for, but no step emits all pairs of
-   a group.
+4. Lists whose members still lie in several components are compared in blocks: the members
+   outside the list's largest component visit all members of the list, so a list of near
+   copies that are linked already costs one look at each. A block of members and a block of
+   visitors are one task, their size grows with the square root of the pairs up to
+   ``MOST_IN_BLOCK``, which bounds how often a row is sent. Only pairs across components
+   count, sets of up to 1024 shingles are decided on the spot, and a block gives back only
+   links that join two components. So every pair of a common list that can still change a
+   component is looked at, by one rule at all sizes, and no step emits all pairs of a group.
 
 Bounds for k = 64 and a similarity of 0.75: sets of up to 42 shingles are compared without
 loss; beyond, a pair at the very threshold is missed if fewer than 32 of the 64 smallest
@@ -44,11 +46,13 @@ K = 64
 WIDTH = 5
 THRESHOLD = 75
 ESTIMATE = 0.55
+#: Members, or visitors, of a block: at least, and at most.
 BLOCK = 512
+MOST_IN_BLOCK = 4096
+#: Rows that are compared with each other at a time inside a block.
+TILE = 512
 #: Hashes of a set that go to the comparison in blocks; sets up to this size are decided there.
 WHOLE = 1024
-#: Larger clusters of candidates are compared by their lists instead of as a whole.
-MOST_IN_CLUSTER = 4096
 #: Ids up to this number are sent to all executors as a filter; beyond, a shuffled join.
 BROADCAST_IDS = 1_000_000
 
@@ -63,7 +67,7 @@ def _sets(batch: pa.RecordBatch, width: int) -> Iterator[tuple[int, np.ndarray]]
 
 
 def sketches(docs: DataFrame, width: int = WIDTH, k: int = K) -> DataFrame:
-    """(id, n, key, sketch) of documents (id, text); key is null for an empty set."""
+    """(id, of, n, key, sketch) of documents (id, text, of); key is null for an empty set, ``of`` is passed on."""
     ship(docs.sparkSession)
     kind = docs.schema["id"].dataType.simpleString()
 
@@ -74,9 +78,9 @@ def sketches(docs: DataFrame, width: int = WIDTH, k: int = K) -> DataFrame:
                 n.append(len(values))
                 key.append(hashlib.blake2b(values.tobytes(), digest_size=16).digest() if len(values) else None)
                 kept.append(values[:k].tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(kept, pa.binary())], names=["id", "n", "key", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(kept, pa.binary())], names=["id", "of", "n", "key", "sketch"])
 
-    return docs.mapInArrow(tokens.lean(scan), f"id {kind}, n long, key binary, sketch binary")
+    return docs.select("id", "text", "of").mapInArrow(tokens.lean(scan), f"id {kind}, of long, n long, key binary, sketch binary")
 
 
 def full_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -143,69 +147,80 @@ def _verified(pairs: DataFrame, percent: int) -> DataFrame:
     return pairs.select("a", "b", "fa", "fb").mapInArrow(tokens.lean(scan), "a binary, b binary")
 
 
+def _shared_counts(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each left set with each right one."""
+    both = left + right
+    owner = np.repeat(np.arange(len(both)), [len(x) for x in both])
+    _, code, count = np.unique(np.concatenate(both), return_inverse=True, return_counts=True)
+    used = count[code] > 1
+    owner, code = owner[used], np.unique(code[used], return_inverse=True)[1]
+    order = np.argsort(code, kind="stable")
+    owner, code = owner[order], code[order]
+    out = np.zeros((len(left), len(right)), np.float32)
+    width = int(code[-1]) + 1 if len(code) else 0
+    for low in range(0, width, 2048):
+        here = slice(*np.searchsorted(code, [low, low + 2048]))
+        grid = np.zeros((len(both), min(2048, width - low)), np.float32)
+        grid[owner[here], code[here] - low] = 1
+        out += grid[: len(left)] @ grid[len(left) :].T
+    return out
+
+
 def _across(group: pa.Table, k: int, percent: int) -> pa.Table:
-    """Links of one pair of blocks between different components.
+    """Links between different components of a block of visitors (side 1) and a block of members (side 0).
 
-    Members whose sets are whole here are decided here, and only links that still join two
+    Pairs whose sets are whole here are decided here, and only links that still join two
     components are given (exact). Of larger sets the pair is given for verification if the
     similarity of their ``WHOLE`` smallest hashes is near the threshold.
     """
-    left, right = group.column("i")[0].as_py(), group.column("j")[0].as_py()
-    keys, n = group.column("key").to_pylist(), group.column("n").to_numpy()
+    keys, n, side = group.column("key").to_pylist(), group.column("n").to_numpy(), group.column("side").to_numpy()
     sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in group.column("part")]
-    block = group.column("block").to_numpy()
     _, label = np.unique(np.array([c.hex() for c in group.column("comp").to_pylist()]), return_inverse=True)
-
-    def shared_counts(of: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, int]:
-        """Owner and column of each value that two members have."""
-        owner = np.repeat(np.arange(len(of)), [len(x) for x in of])
-        _, code, count = np.unique(np.concatenate(of), return_inverse=True, return_counts=True)
-        used = count[code] > 1
-        owner, code = owner[used], np.unique(code[used], return_inverse=True)[1]
-        return owner, code, int(code.max()) + 1 if len(code) else 0
-
-    def grid_product(owner: np.ndarray, code: np.ndarray, width: int) -> np.ndarray:
-        out = np.zeros((len(sets), len(sets)), np.float32)
-        for low in range(0, width, 2048):
-            here = (code >= low) & (code < low + 2048)
-            grid = np.zeros((len(sets), min(2048, width - low)), np.float32)
-            grid[owner[here], code[here] - low] = 1
-            out += grid @ grid.T
-        return out
-
     need = np.where(n > 42, k // 2, -(-percent * n // 100))
-    ok = grid_product(*shared_counts([x[:k] for x in sets])) >= np.maximum(need[:, None], need[None, :])
-    ok &= label[:, None] != label[None, :]
-    ok &= 100 * np.minimum(n[:, None], n[None, :]) >= percent * np.maximum(n[:, None], n[None, :])
-    ok &= (block[:, None] == left) & (block[None, :] == right) if left != right else np.triu(np.ones_like(ok), 1)
-    xs, ys = np.nonzero(ok)
-    whole = np.maximum(n[xs], n[ys]) <= WHOLE
-    if len(xs) > 20_000:
-        owner, code, width = shared_counts(sets)
-        if width <= 1 << 15:
-            both = grid_product(owner, code, width)[xs, ys]
-            linked = 100 * both >= percent * (n[xs] + n[ys] - both)
-            xs, ys, whole = (v[~whole | linked] for v in (xs, ys, whole))
-    root = list(range(int(label.max()) + 1))
+    root = np.arange(int(label.max()) + 1)
 
     def find(c: int) -> int:
         while root[c] != c:
             root[c] = root[root[c]]
-            c = root[c]
+            c = int(root[c])
         return c
 
     out: list[tuple[bytes, bytes, bool]] = []
-    for x, y, w in sorted(zip(xs.tolist(), ys.tolist(), whole.tolist()), key=lambda t: not t[2]):
-        p, q = find(label[x]), find(label[y])
-        if p == q:
-            continue
-        if w:
-            both = _shared(sets[x], sets[y])
-            if 100 * both >= percent * (len(sets[x]) + len(sets[y]) - both):
-                root[p] = q
-                out.append((keys[x], keys[y], True))
-        elif 100 * union_estimate(sets[x], sets[y], int(n[x]), int(n[y]), WHOLE) >= percent - 5:
-            out.append((keys[x], keys[y], False))
+
+    def tile(xs: np.ndarray, ys: np.ndarray) -> None:
+        tops = np.array([find(c) for c in range(len(root))])[label]
+        ok = tops[xs][:, None] != tops[ys][None, :]
+        ok &= 100 * np.minimum(n[xs][:, None], n[ys][None, :]) >= percent * np.maximum(n[xs][:, None], n[ys][None, :])
+        if not ok.any():
+            return
+        ok &= _shared_counts([sets[i][:k] for i in xs], [sets[i][:k] for i in ys]) >= np.maximum(need[xs][:, None], need[ys][None, :])
+        at, to = np.nonzero(ok)
+        x, y = xs[at], ys[to]
+        whole = np.maximum(n[x], n[y]) <= WHOLE
+        if len(x) > 20_000:
+            # All whole sets of the tile at once; those that are not linked go.
+            some_x, some_y = np.unique(x[whole]), np.unique(y[whole])
+            if len(some_x):
+                both = _shared_counts([sets[i] for i in some_x], [sets[i] for i in some_y])[np.searchsorted(some_x, x) % len(some_x), np.searchsorted(some_y, y) % len(some_y)]
+                linked = ~whole | (100 * both >= percent * (n[x] + n[y] - both))
+                x, y, whole = x[linked], y[linked], whole[linked]
+        order = np.argsort(~whole, kind="stable")
+        for i, j, w in zip(x[order].tolist(), y[order].tolist(), whole[order].tolist()):
+            p, q = find(int(label[i])), find(int(label[j]))
+            if p == q:
+                continue
+            if w:
+                both = _shared(sets[i], sets[j])
+                if 100 * both >= percent * (len(sets[i]) + len(sets[j]) - both):
+                    root[p] = q
+                    out.append((keys[i], keys[j], True))
+            elif 100 * union_estimate(sets[i], sets[j], int(n[i]), int(n[j]), WHOLE) >= percent - 5:
+                out.append((keys[i], keys[j], False))
+
+    visitors, members = np.flatnonzero(side == 1), np.flatnonzero(side == 0)
+    for i in range(0, len(visitors), TILE):
+        for j in range(0, len(members), TILE):
+            tile(visitors[i : i + TILE], members[j : j + TILE])
     return pa.table({"a": pa.array([min(o[:2]) for o in out], pa.binary()), "b": pa.array([max(o[:2]) for o in out], pa.binary()), "exact": pa.array([o[2] for o in out], pa.bool_())})
 
 
@@ -215,14 +230,18 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Two texts are linked if 100 * shared >= percent * united shingles; component_id is the
     smallest id reachable. Null and blank texts have no shingles and link with nothing;
     each such row is its own component. Rows that repeat an id are linked like others and
-    all share the smallest id of their component; a row with a null id gets the smallest
-    id of its copies, null if there is none.
+    all share the smallest id of their component; rows with a null id are linked like others
+    and get the smallest id of their component, null if it has none.
     """
     spark = docs.sparkSession
     stage = Stage(spark, "minhash")
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text"))
+    text = docs[text_col].cast("string")
+    source = docs.select(docs[id_col].alias("id"), text.alias("text"), F.xxhash64(text).alias("of"))
     base = stage.put(sketches(source, width, k), "sketches")
-    classes = base.where("key is not null").groupBy("key").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("sketch").alias("sketch"))
+    # The row that lends its text to the class: ids may be null or repeated, so the text's hash belongs to it.
+    lender = F.min(F.struct(F.col("id").isNull().alias("last"), "id", "of"))
+    classes = base.where("key is not null").groupBy("key").agg(lender.alias("lender"), F.first("n").alias("n"), F.first("sketch").alias("sketch"))
+    classes = classes.select("key", F.col("lender.id").alias("id"), F.col("lender.of").alias("of"), "n", "sketch")
     classes = stage.put(classes, "classes")
 
     # Inverted lists under the rarest retained values.
@@ -250,10 +269,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     light = classes.select("key", "n", "sketch")
     touched = stage.put(lists.join(heads.select("v"), "v", "left_semi").select("key").distinct(), "touched")
     few = touched.count() <= BROADCAST_IDS
-    known = touched.join(classes.select("key", "id"), "key").select("key", "id")
-    texts = base.select("key", "id").join(F.broadcast(known) if few else known, ["key", "id"], "left_semi").distinct()
-    chosen = source.join(F.broadcast(texts) if few else texts, "id").select("key", "text")
-    # Rows may repeat an id with other texts: the digest of what is read decides.
+    lent = touched.join(classes.select("key", "id", "of"), "key").select("key", F.col("id").alias("lender"), F.col("of").alias("lent"))
+    lent = F.broadcast(stage.put(lent, "lent")) if few else lent
+    chosen = source.join(lent, (F.col("of") == F.col("lent")) & F.col("id").eqNullSafe(F.col("lender"))).select("key", "text")
+
+    # Two texts may share their hash: the digest of what is read decides.
     def of_set(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = [hashlib.blake2b(x.as_buffer(), digest_size=16).digest() == key.as_py() for key, x in zip(batch.column(0), batch.column(1))]
@@ -274,20 +294,21 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     edges = stage.put(links(first), "edges")
     comps = connected_components(edges, "a", "b", stage)
 
-    # Clusters of candidates that still hold several components, in blocks.
-    clusters = connected_components(pairs, "a", "b", stage).select(F.col("node").alias("key"), F.col("label").alias("cluster"))
-    placed = stage.put(clusters.join(comps, clusters.key == comps.node, "left").select("key", "cluster", F.coalesce("label", "key").alias("comp")), "placed")
-    unsettled = stage.put(placed.groupBy("cluster").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("cluster", "size"), "unsettled")
-    members = stage.put(placed.join(unsettled, "cluster").select("key", "comp", "cluster", "size"), "members")
-    by_cluster = members.where(F.col("size") <= MOST_IN_CLUSTER).select(F.col("cluster").alias("g"), "key", "comp", "size")
-    listed = stage.put(lists.join(members.where(F.col("size") > MOST_IN_CLUSTER).select("key", "comp"), "key"), "listed")
-    open_lists = stage.put(listed.groupBy("v").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("v", "size"), "open")
-    by_list = listed.join(open_lists, "v").select(F.unhex(F.hex("v")).alias("g"), "key", "comp", "size")
-    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    rest = stage.put(by_cluster.unionAll(by_list), "rest").withColumn("block", F.pmod(F.xxhash64("key"), blocks).cast("int"))
+    # Lists that still hold several components: who is not in the largest one visits all members.
+    listed = lists.join(heads.select("v"), "v", "left_semi").join(comps, F.col("key") == F.col("node"), "left").select("v", "key", F.coalesce("label", "key").alias("comp"))
+    listed = stage.put(listed, "listed")
+    held = listed.groupBy("v", "comp").agg(F.count("*").alias("n"))
+    open_lists = held.groupBy("v").agg(F.sum("n").alias("size"), F.max(F.struct("n", "comp")).alias("main"), F.count("*").alias("comps")).where("comps > 1")
+    visitors = F.col("size") - F.col("main.n")
+    block = F.least(F.greatest(F.ceil(F.sqrt(F.col("size") * visitors) / 8), F.lit(BLOCK)), F.lit(max(BLOCK, MOST_IN_BLOCK)))
+    open_lists = open_lists.select("v", F.col("main.comp").alias("main"), F.ceil(F.col("size") / block).cast("int").alias("n_members"), F.ceil(visitors / block).cast("int").alias("n_visitors"))
+    rest = stage.put(listed.join(stage.put(open_lists, "open"), "v"), "rest")
     rest = rest.join(sets.select("key", (F.length("full") / 8).cast("long").alias("n"), F.substring("full", 1, 8 * WHOLE).alias("part")), "key")
-    rest = rest.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    rest = rest.select("g", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key", "comp", "n", "part")
+    own = lambda blocks: F.pmod(F.xxhash64("key"), F.col(blocks)).cast("int")
+    member = F.transform(F.sequence(F.lit(0), F.col("n_visitors") - 1), lambda j: F.struct(own("n_members").alias("i"), j.alias("j"), F.lit(0).alias("side")))
+    visit = F.transform(F.sequence(F.lit(0), F.col("n_members") - 1), lambda i: F.struct(i.alias("i"), own("n_visitors").alias("j"), F.lit(1).alias("side")))
+    rest = rest.withColumn("deal", F.explode(F.when(F.col("comp") == F.col("main"), member).otherwise(F.concat(member, visit))))
+    rest = rest.select(F.col("v").alias("g"), "deal.*", "key", "comp", "n", "part")
     more = rest.groupBy("g", "i", "j").applyInArrow(lambda t: _across(t, k, percent), "a binary, b binary, exact boolean")
     more = stage.put(more, "more")
     doubtful = more.where("not exact").select("a", "b").distinct().join(first, ["a", "b"], "left_anti")

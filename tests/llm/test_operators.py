@@ -112,7 +112,7 @@ def test_minhash_matches_brute_force(spark, mixed):
     assert len(set(want.values())) < len(want)
 
 
-def test_minhash_compares_large_clusters_by_lists(spark, monkeypatch):
+def test_minhash_compares_lists_in_blocks(spark, monkeypatch):
     rng = random.Random(1)
     base = prose(rng, 120).split(" ")
     rows = []
@@ -123,13 +123,51 @@ def test_minhash_compares_large_clusters_by_lists(spark, monkeypatch):
         rows.append((i, " ".join(w)))
     sets = {i: shingles(t) for i, t in rows}
     want = components(sets, lambda a, b: 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]))
-    monkeypatch.setattr(minhash, "MOST_IN_CLUSTER", 5)
     monkeypatch.setattr(minhash, "BLOCK", 16)
+    monkeypatch.setattr(minhash, "TILE", 7)
     monkeypatch.setattr(minhash, "BROADCAST_IDS", 0)
     got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(docs_of(spark, rows)).collect()}
     assert got == want
 
 
+def test_minhash_links_rows_with_null_ids(spark):
+    base = prose(random.Random(2), 60).split(" ")
+    texts = [" ".join(base[:40] + ["x"] * k + base[40:]) for k in range(0, 9, 2)]
+    for ids in ([1, None, None, None, 5], [1, 2, 3, 4, 5], [None, None, None, None, 5], [7, 7, 7, None, 5]):
+        got = [r["component_id"] for r in minhash.near_duplicates(docs_of(spark, list(zip(ids, texts)))).collect()]
+        assert got == [min(i for i in ids if i is not None)] * 5
+
+
+def test_minhash_of_a_list_of_20000_near_copies(spark):
+    """Copies with one or two changes link with the original, those with four only through copies with two of them."""
+    rng = random.Random(13)
+    base = [f"b{i}" for i in range(120)]
+    other = [f"o{i}" for i in range(60)] + base[60:]
+
+    def changed(places, words=base):
+        w = list(words)
+        for p in places:
+            w[p] = f"c{p}x{places[p]}"
+        return " ".join(w)
+
+    rows, want = [], {}
+    for i in range(20_000):
+        if i % 50 == 49:  # four changes, two of them those of the row before
+            new = last | {x: i for x in rng.sample([p for p in range(2, 118) if min(abs(p - q) for q in last) >= 5], 2)}
+            rows.append((i, changed(new)))
+        elif i % 50 == 20:  # another text that shares the second half
+            rows.append((i, changed({rng.randrange(2, 55): i}, other)))
+        else:
+            spots = rng.sample([10, 30, 50, 70, 90, 110], 2 if i % 50 == 48 else 1)
+            last = {p: i for p in spots}
+            rows.append((i, changed(last)))
+        want[i] = 20 if i % 50 == 20 else 0
+    sets = {i: shingles(t) for i, t in rows[:200]}
+    assert components(sets, lambda a, b: 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])) == {i: want[i] for i in sets}
+    got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(docs_of(spark, rows)).collect()}
+    assert got == want
+
+
 def test_union_estimate_is_exact_for_small_sets():
     rng = np.random.default_rng(0)
     pool = np.unique(rng.integers(0, 2**63, 200).astype(np.uint64))
