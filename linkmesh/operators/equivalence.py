@@ -3,8 +3,9 @@
 A catalog is (uri, class_id) with the smallest member as class id. ``build_catalog`` has
 these methods, all with the same result:
 
-* hook: hooking and shortcutting on labels (module components); the default at scale;
-* star: alternating large-star and small-star contraction;
+* hook: forests in each task, then hooking rounds on shrinking edges (module components);
+  the default at scale;
+* star: alternating large-star and small-star contraction of the tasks' forests;
 * partition_merge: each partition keeps a spanning forest of its links, partitions are
   merged in pairs while that shrinks them, and star contraction ends the work;
 * label_prop: minimum labels along edges, a round per step of the longest chain;
@@ -14,20 +15,20 @@ these methods, all with the same result:
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkmesh import schemas
-from linkmesh.operators.components import connected_components
+from linkmesh.operators.components import connected_components, forest
 from linkmesh.staging import Stage
 
 #: Links that a single process may hold.
-LOCAL_LIMIT = 2_000_000
+LOCAL_LIMIT = 10_000_000
 
 
 def equivalence_links(triples: DataFrame, predicate: str) -> DataFrame:
@@ -136,11 +137,11 @@ def dfs_components(links: list[tuple[str, str]], most: int = 10_000_000) -> dict
 
 
 def _local(spark: SparkSession, links: DataFrame, method) -> DataFrame:
-    rows = links.limit(LOCAL_LIMIT + 1).collect()
-    if len(rows) > LOCAL_LIMIT:
+    if links.count() > LOCAL_LIMIT:
         raise MemoryError(f"over {LOCAL_LIMIT} links; use a distributed method")
-    found = method([(r["u"], r["v"]) for r in rows])
-    return spark.createDataFrame(pd.DataFrame({"uri": list(found), "class_id": list(found.values())}, dtype=object), schemas.CATALOG)
+    rows = links.toArrow()
+    found = method(list(zip(rows.column("u").to_pylist(), rows.column("v").to_pylist())))
+    return spark.createDataFrame(pa.table({"uri": pa.array(list(found), pa.string()), "class_id": pa.array(list(found.values()), pa.string())}), schemas.CATALOG)
 
 
 def _large_star(edges: DataFrame, stage: Stage) -> DataFrame:
@@ -170,30 +171,6 @@ def star_contraction(edges: DataFrame, stage: Stage, max_rounds: int = 100) -> D
     raise RuntimeError(f"star contraction did not settle in {max_rounds} rounds")
 
 
-def _forest(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Spanning forest of one partition's links: each node with the smallest of its class."""
-    parent: dict[str, str] = {}
-
-    def find(x: str) -> str:
-        top = x
-        while parent.setdefault(top, top) != top:
-            top = parent[top]
-        while parent[x] != top:
-            parent[x], x = top, parent[x]
-        return top
-
-    for batch in batches:
-        for u, v in zip(batch["a"], batch["b"]):
-            p, q = find(u), find(v)
-            if p != q:
-                low, high = (p, q) if p < q else (q, p)
-                parent[high] = low
-    nodes = [x for x in parent if find(x) != x]
-    for at in range(0, len(nodes), 50_000):
-        part = nodes[at : at + 50_000]
-        yield pd.DataFrame({"a": part, "b": [find(x) for x in part]})
-
-
 def _label_propagation(edges: DataFrame, stage: Stage, max_rounds: int = 100_000) -> DataFrame:
     both = stage.put(edges.unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "both")
     labels = stage.put(both.select(F.col("a").alias("node")).distinct().withColumn("root", F.col("node")), "labels")
@@ -225,15 +202,15 @@ def build_catalog(links: DataFrame, method: str = "hook") -> DataFrame:
     edges = pairs.select(F.greatest("u", "v").alias("a"), F.least("u", "v").alias("b")).distinct()
     proper = edges.where("a != b")
     if method == "star":
-        found = star_contraction(proper, stage)
+        found = star_contraction(stage.put(forest(proper, False), "forest"), stage)
     elif method == "label_prop":
         found = _label_propagation(proper, stage)
     elif method == "partition_merge":
         parts = proper.rdd.getNumPartitions()
-        held, size = stage.put(proper.mapInPandas(_forest, "a string, b string"), "forest"), None
+        held, size = stage.put(forest(proper, False), "forest"), None
         while parts > 1:
             parts = max(1, parts // 2)
-            fresh = stage.put(held.repartition(parts, F.xxhash64("b")).mapInPandas(_forest, "a string, b string"), "forest")
+            fresh = stage.put(forest(held.repartition(parts, F.xxhash64("b")), False), "forest")
             now = fresh.count()
             held = fresh
             if size is not None and now > 0.9 * size:
@@ -273,6 +250,31 @@ def closure_recursive_sql(spark: SparkSession, chains: DataFrame, max_depth: int
     )
 
 
+def with_class_numbers(catalog: DataFrame, kind: str = "dense") -> DataFrame:
+    """The catalog with ``class_no``: dense numbers 0, 1, ... in the order of class ids, or a hash of the class id.
+
+    Dense numbers come from a sort by ranges: each range counts its classes, and a sum over
+    the few ranges says where it starts. Hashes need no shuffle; two classes share one with a
+    probability of classes**2 / 2**65.
+    """
+    if kind == "hash":
+        return catalog.withColumn("class_no", F.xxhash64("class_id"))
+    if kind != "dense":
+        raise ValueError(f"unknown kind {kind!r}")
+    stage = Stage(catalog.sparkSession, "class-numbers")
+    parts = catalog.sparkSession.sparkContext.defaultParallelism * 4
+    classes = catalog.select("class_id").distinct().repartitionByRange(parts, "class_id").sortWithinPartitions("class_id")
+    placed = stage.put(classes.withColumn("at", F.monotonically_increasing_id()), "classes")
+    part, row = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = {r["part"]: r["n"] for r in placed.groupBy(part.alias("part")).agg(F.count("*").alias("n")).collect()}
+    starts, total = [], 0
+    for p in range(max(sizes, default=-1) + 1):
+        starts.append(total)
+        total += sizes.get(p, 0)
+    start = F.element_at(F.array(*[F.lit(x).cast("long") for x in starts or [0]]), (part + 1).cast("int"))
+    return catalog.join(placed.select("class_id", (start + row).alias("class_no")), "class_id").select("uri", "class_id", "class_no")
+
+
 def class_members(catalog: DataFrame) -> DataFrame:
     """(class_id, size, members): the inverse of a catalog."""
     return catalog.groupBy("class_id").agg(F.count("*").alias("size"), F.sort_array(F.collect_list("uri")).alias("members"))
@@ -284,6 +286,11 @@ def equivalents(catalog: DataFrame, uris: DataFrame) -> DataFrame:
     return own.join(catalog.select(F.col("uri").alias("equivalent"), "class_id"), "class_id").select("uri", "equivalent")
 
 
+def equivalents_in(links: DataFrame, uris: DataFrame, datasets: list[int] | None = None, method: str = "hook") -> DataFrame:
+    """``equivalents`` under the links that only these datasets state, or all of them."""
+    return equivalents(build_catalog(links_of(links, datasets), method), uris)
+
+
 def inferred_links(catalog: DataFrame, links: DataFrame) -> DataFrame:
     """One row (asserted, inferred, pct): unordered links, those that the closure adds, in percent."""
     pairs = links_of(links).where("u != v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct().agg(F.count("*").alias("asserted"))
