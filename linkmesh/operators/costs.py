@@ -7,6 +7,8 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from linkmesh.operators.lattice import BROADCAST_MASKS
+
 
 def edge_counts(n: int) -> dict[str, int]:
     """Edges that each traversal follows over the full lattice of n datasets."""
@@ -54,5 +56,8 @@ def choose_traversal(dc: DataFrame, n: int) -> str:
 def check_up_sizes(dc: DataFrame, lattice: DataFrame) -> DataFrame:
     """One row (expected, actual): each mask is above 2**bits - 1 - bits nodes of two or more datasets."""
     expected = dc.agg(F.coalesce(F.sum(F.pow(F.lit(2.0), "card") - 1 - F.col("card")), F.lit(0.0)).cast("long").alias("expected"))
-    pairs = lattice.select("mask").join(F.broadcast(dc.select(F.col("mask").alias("m"))), F.col("m").bitwiseAND(F.col("mask")) == F.col("mask"))
+    ups = dc.select(F.col("mask").alias("m"))
+    if ups.limit(BROADCAST_MASKS + 1).count() > BROADCAST_MASKS:
+        raise ValueError(f"over {BROADCAST_MASKS} masks to compare with all nodes")
+    pairs = lattice.select("mask").join(F.broadcast(ups), F.col("m").bitwiseAND(F.col("mask")) == F.col("mask"))
     return expected.crossJoin(pairs.agg(F.count("*").alias("actual")))

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from linkmesh.functions import masks
 from linkmesh.operators import lattice as lat
 from linkmesh.operators.elements import with_elements
+from linkmesh.staging import few
 
 #: Distinct masks that a greedy choice may hold on the driver.
 MOST_MASKS = 2_000_000
@@ -19,8 +20,8 @@ MOST_MASKS = 2_000_000
 def lookup_entity(uri: str, triples: DataFrame, catalog: DataFrame) -> DataFrame:
     """All triples, with their dataset, that mention a URI or an equivalent of it."""
     own = catalog.where(F.col("uri") == uri).select("class_id")
-    members = catalog.join(F.broadcast(own), "class_id", "left_semi").select("uri")
-    names = F.broadcast(members.unionAll(triples.sparkSession.range(1).select(F.lit(uri).alias("uri"))).distinct())
+    members = catalog.join(F.broadcast(own.limit(1)), "class_id", "left_semi").select("uri")
+    names = few(members.unionAll(triples.sparkSession.range(1).select(F.lit(uri).alias("uri"))).distinct(), MOST_MASKS)
     by_subject = triples.join(names, triples.s == names.uri, "left_semi")
     by_object = triples.where("o_is_uri").join(names, triples.o == names.uri, "left_semi")
     return by_subject.unionAll(by_object).distinct()

@@ -12,6 +12,10 @@ from linkmesh.functions.uris import prefix_of
 from linkmesh.operators import prefixes
 
 
+#: Datasets up to this number are broadcast with their bits.
+BROADCAST_DATASETS = 100_000
+
+
 def with_elements(occ: DataFrame, catalog: DataFrame | None) -> DataFrame:
     """Occurrences with ``element``: the class of a linked URI, else the URI itself."""
     if catalog is None:
@@ -27,13 +31,19 @@ def build_element_index(occ: DataFrame, catalog: DataFrame | None = None, freq:
     posting list, up to the highest one, holds them as well.
     """
     bits = masks.with_bits(occ) if bits is None else bits
-    kept = occ if freq is None else prefixes.prune_exclusive(occ, freq, catalog, prefix)
+    # The catalog is joined once, here: later steps read class_id.
+    if freq is not None:
+        kept = prefixes.prune_exclusive(occ, freq, catalog, prefix, keep_class=True)
+    elif catalog is not None:
+        kept = occ.join(catalog, "uri", "left")
+    else:
+        kept = occ.withColumn("class_id", F.lit(None).cast("string"))
     if method == "probe":
-        kept = probe_filter(kept, freq if freq is not None else prefixes.prefix_freq(occ, prefix), catalog, prefix)
+        kept = _probed(kept, freq if freq is not None else prefixes.prefix_freq(occ, prefix), prefix)
     elif method != "deferred":
         raise ValueError(f"unknown method {method!r}")
-    rows = with_elements(kept, catalog).join(F.broadcast(bits), "dataset_id").select("element", "bit")
     n = bits.count()
+    rows = kept.join(F.broadcast(bits) if n <= BROADCAST_DATASETS else bits, "dataset_id").select(F.coalesce("class_id", "uri").alias("element"), "bit")
     out = masks.MaskCodec(n, encoding).build(rows, "element", "bit")
     return out.where(F.col("card") >= min_datasets)
 
@@ -50,17 +60,20 @@ def probe_filter(occ: DataFrame, freq: DataFrame, catalog: DataFrame | None, pre
     A URI in several datasets has a lowest one whose probe hits a higher one. The probes of
     all ranks run as one join of each URI with the higher-ranked holders of its prefix.
     """
+    own = occ.join(catalog, "uri", "left") if catalog is not None else occ.withColumn("class_id", F.lit(None).cast("string"))
+    return _probed(own, freq, prefix).select("dataset_id", "uri")
+
+
+def _probed(occ: DataFrame, freq: DataFrame, prefix: Column | None) -> DataFrame:
+    """``probe_filter`` of occurrences (dataset_id, uri, class_id), with all their columns."""
     prefix = prefix_of(F.col("uri")) if prefix is None else prefix
     places = prefixes.ranked(freq).select("prefix", "dataset_id", "place")
-    tagged = occ.withColumn("prefix", prefix)
-    linked = tagged.limit(0)
-    if catalog is not None:
-        linked = tagged.join(catalog.select("uri"), "uri", "left_semi").select(tagged.columns)
-        tagged = tagged.join(catalog.select("uri"), "uri", "left_anti")
-    ask = tagged.join(places, ["prefix", "dataset_id"]).select("prefix", "uri", "dataset_id", "place")
-    other = ask.select(F.col("prefix").alias("p2"), F.col("uri").alias("u2"), F.col("place").alias("higher"))
-    hits = ask.join(other, (F.col("prefix") == F.col("p2")) & (F.col("uri") == F.col("u2")) & (F.col("place") < F.col("higher")), "left_semi").select("uri").distinct()
-    return linked.select("dataset_id", "uri").unionAll(tagged.join(hits, "uri", "left_semi").select("dataset_id", "uri"))
+    tagged = occ.select("dataset_id", "uri", "class_id").withColumn("prefix", prefix)
+    ask = tagged.where("class_id is null").join(places, ["prefix", "dataset_id"]).select("prefix", "uri", "place")
+    # Some probe hits if the URI has a holder below its highest one.
+    hits = ask.groupBy("prefix", "uri").agg(F.min("place").alias("lo"), F.max("place").alias("hi")).where("lo < hi").select("uri").distinct()
+    unlinked = tagged.where("class_id is null").join(hits, "uri", "left_semi")
+    return tagged.where("class_id is not null").select("dataset_id", "uri", "class_id").unionAll(unlinked.select("dataset_id", "uri", "class_id"))
 
 
 def probe_count(occ: DataFrame, freq: DataFrame, catalog: DataFrame | None = None, order: str | list[int] = "asc", prefix: Column | None = None) -> DataFrame:
@@ -106,6 +119,7 @@ def extend_element_index(index: DataFrame, new_occ: DataFrame, catalog: DataFram
     the index; start from ``build_element_index(..., min_datasets=1)`` to have them.
     """
     held = index if singles is None else index.unionByName(singles)
+    # Long masks have at most 63 datasets: the bits are few by definition.
     fresh = masks.MaskCodec(masks.LONG_BITS, "long").build(with_elements(new_occ, catalog).join(F.broadcast(bits), "dataset_id"), "element", "bit")
     merged = held.select("element", "mask").unionAll(fresh.select("element", "mask")).groupBy("element").agg(F.bit_or("mask").alias("mask")).withColumn("card", F.bit_count("mask"))
     return merged.where(F.col("card") >= min_datasets), merged.where(F.col("card") < min_datasets)

@@ -7,7 +7,9 @@ Masks are BIGINTs (up to 63 datasets). Results are (mask, level, common).
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -19,15 +21,30 @@ from linkmesh.staging import Stage
 
 #: Rows that an unthresholded method may produce.
 MOST_NODES = 50_000_000
+#: Subsets up to a given level that masks may be exploded to.
+MOST_SETS = 1_000_000_000
+#: Masks that one task gathers for a seed.
+MOST_IN_SEED = 500_000
+#: Datasets above a node's highest one that are settled by one dense transform.
+DENSE_BITS = 16
 #: Distinct masks that are broadcast (16 bytes each); beyond, seeds carry their own.
 BROADCAST_MASKS = 2_000_000
 
 
-def _guard(dc: DataFrame, most: int, max_level: int | None) -> None:
-    if max_level is None:
-        size = dc.agg(F.sum(F.pow(F.lit(2.0), "card")).alias("s")).first()["s"] or 0
-        if size > most:
-            raise ValueError(f"about {size:.0f} subsets: set a level, a threshold or fewer datasets")
+def _guard(dc: DataFrame, most: int, max_level: int | None, card: Column | None = None, min_level: int = 0) -> None:
+    """Refuse if the masks have more than ``most`` subsets between the levels."""
+    sizes = dc.groupBy((F.col("card") if card is None else card).alias("card")).agg(F.count("*").alias("n")).collect()
+    each = {r["card"]: sum(math.comb(r["card"], k) for k in range(min_level, min(r["card"], r["card"] if max_level is None else max_level) + 1)) for r in sizes}
+    total = sum(each[r["card"]] * r["n"] for r in sizes)
+    if total > most:
+        raise ValueError(f"about {total:.3g} subsets, more than {most:.3g}: set a level, a threshold or fewer datasets")
+
+
+def _checked(df: DataFrame, most: int) -> DataFrame:
+    """``df`` for a broadcast that a join without an equality needs; refused beyond its bound."""
+    if df.limit(most + 1).count() > most:
+        raise ValueError(f"over {most} rows to compare with all others")
+    return F.broadcast(df)
 
 
 def _finish(nodes: DataFrame, min_level: int, max_level: int | None = None) -> DataFrame:
@@ -55,13 +72,13 @@ def containing(dc: DataFrame, mask: int) -> DataFrame:
 def up_sets(dc: DataFrame, nodes: DataFrame) -> DataFrame:
     """(mask, up): for each node, the masks with a direct count that include it, ascending."""
     up = dc.select(F.col("mask").alias("m"))
-    found = F.broadcast(nodes.select("mask")).join(up, masks.includes(F.col("m"), F.col("mask")))
+    found = _checked(nodes.select("mask"), BROADCAST_MASKS).join(up, masks.includes(F.col("m"), F.col("mask")))
     return found.groupBy("mask").agg(F.sort_array(F.collect_list("m")).alias("up"))
 
 
 def explode_subsets(dc: DataFrame, min_level: int = 2, max_level: int | None = None) -> DataFrame:
     """Every direct mask adds its count to each of its subsets; one shuffle."""
-    _guard(dc, MOST_NODES, max_level)
+    _guard(dc, MOST_NODES if max_level is None else MOST_SETS, max_level)
     rows = dc.select(F.explode(masks.subsets(F.col("mask"), max_level)).alias("mask"), "cnt").where(F.bit_count("mask") >= min_level)
     return _finish(rows.groupBy("mask").agg(F.sum("cnt").alias("common")), min_level)
 
@@ -105,21 +122,43 @@ def bit_sweep(dc: DataFrame, n: int, min_level: int = 2) -> DataFrame:
     return _finish(nodes, min_level)
 
 
-def walk(seed: int, up: np.ndarray, counts: np.ndarray, min_common: int, full_levels: int, max_level: int, n: int) -> Iterator[tuple[int, int]]:
-    """Depth-first nodes (mask, common) from a seed, by datasets above its highest one.
+def _below(mask: int, up: np.ndarray, counts: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """All nodes (mask, common) of a mask and any datasets above its highest one, ``bits`` of them, by a dense sum over supersets."""
+    shift = mask.bit_length()
+    common = np.bincount(up >> shift, weights=counts, minlength=1 << bits).astype(np.int64)
+    for k in range(bits):
+        pairs = common.reshape(-1, 2, 1 << k)
+        pairs[:, 0] += pairs[:, 1]
+    return mask | np.arange(1 << bits, dtype=np.int64) << shift, common
+
+
+def walk(seed: int, up: np.ndarray, counts: np.ndarray, min_common: int, full_levels: int, max_level: int, n: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Depth-first batches of nodes (masks, commons) from a seed, by datasets above its highest one.
 
     A child's masks are those of its parent that hold the added dataset. A node is given if
     its count is positive and, above ``full_levels``, at least ``min_common``; only nodes
-    that may have such children are extended.
+    that may have such children are extended. A node with few datasets above it and many
+    nodes there is settled with all of them at once.
     """
     every = np.arange(n)
     stack = [(seed, up, counts, int(counts.sum()))]
+    lone: list[tuple[int, int]] = []
     while stack:
         mask, up, counts, common = stack.pop()
         level = mask.bit_count()
         if common <= 0 or level > full_levels and common < min_common:
             continue
-        yield mask, common
+        bits = n - mask.bit_length()
+        if 2 <= bits <= DENSE_BITS and np.exp2(np.bitwise_count(up >> mask.bit_length())).sum() >= (1 << bits) / 16:
+            masks_here, commons = _below(mask, up, counts, bits)
+            levels = np.bitwise_count(masks_here)
+            keep = (commons > 0) & (levels <= max_level) & ((levels <= full_levels) | (commons >= min_common))
+            yield masks_here[keep], commons[keep]
+            continue
+        lone.append((mask, common))
+        if len(lone) == 65_536:
+            yield tuple(np.array(lone, np.int64).T)
+            lone = []
         if level >= max_level or level >= full_levels and common < min_common:
             continue
         higher = every[mask.bit_length() :]
@@ -128,6 +167,40 @@ def walk(seed: int, up: np.ndarray, counts: np.ndarray, min_common: int, full_le
         for k in np.flatnonzero(sums > 0):
             own = has[:, k] == 1
             stack.append((mask | 1 << int(higher[k]), up[own], counts[own], int(sums[k])))
+    if lone:
+        yield tuple(np.array(lone, np.int64).T)
+
+
+def _from_seeds(seeds: DataFrame, level: int, min_common: int, full_levels: int, most: int, n: int) -> DataFrame:
+    """Nodes (mask, common) of seeds (seed, mask, cnt) that gather their own masks.
+
+    A seed with more than ``MOST_IN_SEED`` masks is not gathered: it gives its own node from a
+    sum, and its masks go on to the seeds with one dataset more above its highest one.
+    """
+    stage = Stage(seeds.sparkSession, "seeds")
+    out: list[DataFrame] = []
+    while True:
+        seeds = stage.put(seeds, f"level{level}")
+        sizes = stage.put(seeds.groupBy("seed").agg(F.count("*").alias("n"), F.sum("cnt").alias("common")), "sizes")
+        light = seeds.join(sizes.where(F.col("n") <= MOST_IN_SEED).select("seed"), "seed", "left_semi")
+
+        def group(batch: pd.DataFrame) -> pd.DataFrame:
+            held = list(walk(int(batch["seed"].iat[0]), batch["mask"].to_numpy(np.int64), batch["cnt"].to_numpy(np.int64), min_common, full_levels, most, n))
+            both = [np.concatenate(x) for x in zip(*held)] or [np.zeros(0, np.int64)] * 2
+            return pd.DataFrame({"mask": both[0], "common": both[1]})
+
+        out.append(light.groupBy("seed").applyInPandas(group, "mask long, common long"))
+        heavy = sizes.where((F.col("n") > MOST_IN_SEED) & ((F.col("common") >= min_common) | F.lit(level <= full_levels)))
+        if not heavy.limit(1).count():
+            return reduce(DataFrame.unionAll, out)
+        out.append(heavy.select(F.col("seed").alias("mask"), "common"))
+        if level >= most:
+            return reduce(DataFrame.unionAll, out)
+        top = F.floor(F.log2("seed") + 1e-9)
+        more = F.filter(masks.positions(F.col("mask")), lambda i: i > top)
+        seeds = seeds.join(heavy.select("seed"), "seed", "left_semi").select("seed", "mask", "cnt", F.explode(more).alias("i"))
+        seeds = seeds.select(F.col("seed").bitwiseOR(masks.bit(F.col("i"))).alias("seed"), "mask", "cnt")
+        level += 1
 
 
 def bottom_up(dc: DataFrame, min_level: int = 2, seed_level: int = 2, min_common: int = 1, full_levels: int = 0, max_level: int | None = None, n: int = masks.LONG_BITS) -> DataFrame:
@@ -142,15 +215,10 @@ def bottom_up(dc: DataFrame, min_level: int = 2, seed_level: int = 2, min_common
     seeds = dc.select(F.explode(masks.subsets(F.col("mask"), seed_level)).alias("seed"), "mask", "cnt").where(F.bit_count("seed") == seed_level)
     parts = spark.sparkContext.defaultParallelism * 4
 
-    def rows(nodes: Iterator[tuple[int, int]]) -> Iterator[pd.DataFrame]:
-        held: list[tuple[int, int]] = []
-        for node in nodes:
-            held.append(node)
-            if len(held) == 65_536:
-                yield pd.DataFrame(held, columns=["mask", "common"])
-                held = []
-        if held:
-            yield pd.DataFrame(held, columns=["mask", "common"])
+    def rows(nodes: Iterator[tuple[np.ndarray, np.ndarray]]) -> Iterator[pd.DataFrame]:
+        for mask, common in nodes:
+            for at in range(0, len(mask), 65_536):
+                yield pd.DataFrame({"mask": mask[at : at + 65_536], "common": common[at : at + 65_536]})
 
     if dc.count() <= BROADCAST_MASKS:
         table = dc.select("mask", "cnt").orderBy("mask").toPandas()
@@ -166,12 +234,7 @@ def bottom_up(dc: DataFrame, min_level: int = 2, seed_level: int = 2, min_common
         found = seeds.select("seed").distinct().repartition(parts, "seed").mapInPandas(scan, "mask long, common long")
     else:
 
-        def group(batch: pd.DataFrame) -> pd.DataFrame:
-            seed = int(batch["seed"].iat[0])
-            nodes = walk(seed, batch["mask"].to_numpy(np.int64), batch["cnt"].to_numpy(np.int64), min_common, full_levels, most, n)
-            return pd.DataFrame(list(nodes), columns=["mask", "common"])
-
-        found = seeds.groupBy("seed").applyInPandas(group, "mask long, common long")
+        found = _from_seeds(seeds, seed_level, min_common, full_levels, most, n)
     return _finish(found, min_level)
 
 
@@ -201,13 +264,13 @@ def all_nodes(spark, n: int, min_level: int = 2) -> DataFrame:
 
 def by_scan(dc: DataFrame, nodes: DataFrame, min_level: int = 2) -> DataFrame:
     """Baseline: all direct counts are read for each node."""
-    pairs = nodes.select("mask").join(F.broadcast(dc.select(F.col("mask").alias("m"), "cnt")), masks.includes(F.col("m"), F.col("mask")))
+    pairs = nodes.select("mask").join(_checked(dc.select(F.col("mask").alias("m"), "cnt"), BROADCAST_MASKS), masks.includes(F.col("m"), F.col("mask")))
     return _finish(pairs.groupBy("mask").agg(F.sum("cnt").alias("common")), min_level)
 
 
 def by_index_scan(index: DataFrame, nodes: DataFrame, min_level: int = 2) -> DataFrame:
     """Baseline: the element index is read for each node."""
-    pairs = index.select(F.col("mask").alias("m")).join(F.broadcast(nodes.select("mask")), masks.includes(F.col("m"), F.col("mask")))
+    pairs = index.select(F.col("mask").alias("m")).join(_checked(nodes.select("mask"), BROADCAST_MASKS), masks.includes(F.col("m"), F.col("mask")))
     return _finish(pairs.groupBy("mask").agg(F.count("*").alias("common")), min_level)
 
 
@@ -257,14 +320,17 @@ class AdaptiveLattice:
 def id_subsets(dc: DataFrame, level: int) -> DataFrame:
     """(ids, common) for all sets of 2 or 3 datasets with a common object; ids is comma-joined.
 
-    ``dc`` has mask as a sorted array of ids, and cnt.
+    ``dc`` has mask as a sorted array of ids, and cnt. Sets are built by exploding one place
+    after the other, so that no row holds more than the ids of one mask, and are summed up
+    before the shuffle; more than ``MOST_SETS`` of them are refused.
     """
-
-    def pairs(ids: Column) -> Column:
-        return F.flatten(F.transform(ids, lambda x, i: F.transform(F.slice(ids, i + 2, F.size(ids)), lambda y: F.concat_ws(",", x.cast("string"), y.cast("string")))))
-
-    def triads(ids: Column) -> Column:
-        return F.flatten(F.flatten(F.transform(ids, lambda x, i: F.transform(F.slice(ids, i + 2, F.size(ids)), lambda y, j: F.transform(F.slice(ids, i + j + 3, F.size(ids)), lambda z: F.concat_ws(",", x.cast("string"), y.cast("string"), z.cast("string")))))))
-
-    sets = {2: pairs, 3: triads}[level](F.col("mask"))
-    return dc.where(F.size("mask") >= level).select(F.explode(sets).alias("ids"), "cnt").groupBy("ids").agg(F.sum("cnt").cast("long").alias("common"))
+    some = dc.where(F.size("mask") >= level)
+    _guard(some, MOST_SETS, level, F.size("mask"), level)
+    names = [f"d{k}" for k in range(level)]
+    rows = some.select(F.col("mask").alias("rest"), "cnt")
+    for name in names[:-1]:
+        more = F.transform("rest", lambda x, i: F.struct(x.alias("id"), (i + 2).alias("next")))
+        rows = rows.select(*names[: names.index(name)], "rest", "cnt", F.explode(more).alias("x"))
+        rows = rows.select(*names[: names.index(name)], F.col("x.id").alias(name), F.slice("rest", F.col("x.next"), F.size("rest")).alias("rest"), "cnt")
+    rows = rows.select(*names[:-1], F.explode("rest").alias(names[-1]), "cnt").groupBy(*names).agg(F.sum("cnt").cast("long").alias("common"))
+    return rows.select(F.concat_ws(",", *[F.col(c).cast("string") for c in names]).alias("ids"), "common")

@@ -62,15 +62,19 @@ def candidate_datasets(index: DataFrame, uris: DataFrame, prefix: Column | None
     return uris.withColumn("prefix", prefix).join(index, "prefix").select("uri", F.explode("postings").alias("p")).select("uri", F.col("p.dataset_id").alias("dataset_id"))
 
 
-def prune_exclusive(occ: DataFrame, freq: DataFrame, catalog: DataFrame | None = None, prefix: Column | None = None) -> DataFrame:
-    """Occurrences that may be shared: linked URIs, and those whose prefix has several datasets."""
+def prune_exclusive(occ: DataFrame, freq: DataFrame, catalog: DataFrame | None = None, prefix: Column | None = None, keep_class: bool = False) -> DataFrame:
+    """Occurrences that may be shared: linked URIs, and those whose prefix has several datasets.
+
+    ``keep_class``: with ``class_id``, null where a URI is in no link, so that no later step
+    joins the catalog again.
+    """
     prefix = prefix_of(F.col("uri")) if prefix is None else prefix
     tagged = occ.withColumn("prefix", prefix).join(shared_prefixes(freq).withColumn("shared", F.lit(True)), "prefix", "left")
     if catalog is not None:
         tagged = tagged.join(catalog, "uri", "left").where("shared or class_id is not null")
     else:
-        tagged = tagged.where("shared")
-    return tagged.select("dataset_id", "uri")
+        tagged = tagged.where("shared").withColumn("class_id", F.lit(None).cast("string"))
+    return tagged.select("dataset_id", "uri", *(["class_id"] if keep_class else []))
 
 
 def exclude_prefixes(occ: DataFrame, stop: list[str], prefix: Column | None = None) -> DataFrame:

@@ -16,6 +16,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from linkmesh.shipping import ship
 
@@ -37,6 +38,11 @@ def stage_dir(spark: SparkSession) -> str:
     return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_staged"
 
 
+def few(df: DataFrame, most: int) -> DataFrame:
+    """``df``, marked for broadcast if it has at most so many rows; else the planner joins by shuffle."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 class Stage:
     """A family of staged tables of one job; ``drop`` removes those no longer needed."""
 
