@@ -10,6 +10,21 @@ from pyspark.sql import functions as F
 from linkmesh.operators.elements import with_elements
 
 
+def error_bound(method: str, a: int, b: int, common: int, union: int, sketch: int = 4096, one_in: int = 16) -> float:
+    """Five standard errors of the common count of two sets of these sizes.
+
+    theta: the intersection is counted among ``sketch`` retained values of the union;
+    sampling: a binomial sample; inclusion_exclusion: 1.04 / sqrt(sketch) for each of the sizes.
+    """
+    if method == "theta":
+        return 5 * max(common * union / sketch, 1.0) ** 0.5
+    if method == "sampling":
+        return 5 * max(common * (one_in - 1), one_in) ** 0.5
+    if method == "inclusion_exclusion":
+        return 5 * 1.04 / sketch**0.5 * (a * a + b * b + union * union) ** 0.5
+    raise ValueError(f"unknown method {method!r}")
+
+
 def by_theta(occ: DataFrame, catalog: DataFrame | None, datasets: list[int], lg_entries: int = 12) -> DataFrame:
     """One row (estimate): intersection of one theta sketch per dataset."""
     rows = with_elements(occ, catalog).where(F.col("dataset_id").isin(datasets))

@@ -56,6 +56,12 @@ def check_inclusions(occ: DataFrame, catalog: DataFrame, datasets: list[int]) ->
     return common_uris(occ, datasets).exceptAll(common_uris(occ, datasets, catalog).distinct())
 
 
+def check_dataset_inclusions(occ: DataFrame, catalog: DataFrame) -> DataFrame:
+    """(uri, dataset_id) of datasets that hold a URI by string but not by class; always empty."""
+    uris = occ.select("uri").distinct()
+    return datasets_of(occ, uris).distinct().exceptAll(datasets_of(occ, uris, catalog).distinct())
+
+
 def check_object_identity(occ: DataFrame, catalog: DataFrame) -> DataFrame:
     """One row (objects, uris, linked, classes, holds): objects = uris - linked + classes."""
     uris = occ.select("uri").distinct()

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from linkmesh.functions import masks
 from linkmesh.functions.uris import prefix_of
 from linkmesh.operators import prefixes
+from linkmesh.staging import Stage
 
 
 #: Datasets up to this number are broadcast with their bits.
@@ -76,6 +78,44 @@ def _probed(occ: DataFrame, freq: DataFrame, prefix: Column | None) -> DataFrame
     return tagged.where("class_id is not null").select("dataset_id", "uri", "class_id").unionAll(unlinked.select("dataset_id", "uri", "class_id"))
 
 
+def walk_probes(occ: DataFrame, freq: DataFrame, prefix: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    """The probing build as a walk: (uri) that a probe finds in a second dataset, and one row (probes, uris, uris_per_probe).
+
+    Datasets are scanned by id. A URI's first holder walks down the posting list of its
+    prefix from the most frequent dataset to its own place, asks one dataset a round and
+    stops at the first that answers. If none does, its next holder walks the same way and
+    meets the first one. Each round is a join of the open walks with the occurrences of the
+    datasets that they ask, so what was sent is counted, not derived; walks that ended leave.
+    """
+    prefix = prefix_of(F.col("uri")) if prefix is None else prefix
+    stage = Stage(occ.sparkSession, "walk")
+    places = stage.put(prefixes.ranked(freq).where("length > 1").select("prefix", "dataset_id", "place", "length"), "places")
+    holders = occ.distinct().withColumn("prefix", prefix).join(places, ["prefix", "dataset_id"])
+    first_two = F.slice(F.array_sort(F.collect_list(F.struct("dataset_id", "place"))), 1, 2)
+    uris = stage.put(holders.groupBy("prefix", "uri", "length").agg(first_two.alias("w")), "uris")
+    asked = stage.put(holders.select("prefix", F.col("uri").alias("held"), F.col("place").alias("at")), "answers")
+    longest = places.agg(F.max("length")).first()[0] or 0
+    sent, found = 0, []
+    walks = uris.select("prefix", "uri", "length", F.col("w")[0]["place"].alias("own"), "w")
+    for turn in (0, 1):
+        for step in range(longest - 1):
+            walks = stage.put(walks.where(F.col("length") - 1 - step > F.col("own")), f"open{turn}-{step}")
+            n = walks.count()
+            if not n:
+                break
+            sent += n
+            here = walks.withColumn("at", F.col("length") - 1 - step)
+            match = [here.prefix == asked.prefix, here.uri == asked.held, here["at"] == asked["at"]]
+            found.append(stage.put(here.join(asked, match, "left_semi").select("uri"), f"hits{turn}-{step}"))
+            walks = here.join(asked, match, "left_anti").drop("at")
+        # Who found nothing hands over to the next holder, if there is one.
+        hit = reduce(DataFrame.unionAll, found) if found else uris.limit(0).select("uri")
+        rest = uris.where(F.size("w") > 1).join(hit, "uri", "left_anti")
+        walks = rest.select("prefix", "uri", "length", F.col("w")[1]["place"].alias("own"), "w")
+    total = uris.agg(F.lit(sent).cast("long").alias("probes"), F.count("*").alias("uris"))
+    return hit, total.withColumn("uris_per_probe", F.round(F.col("uris") / F.col("probes"), 6))
+
+
 def probe_count(occ: DataFrame, freq: DataFrame, catalog: DataFrame | None = None, order: str | list[int] = "asc", prefix: Column | None = None) -> DataFrame:
     """One row (probes, uris, uris_per_probe) that the probing build sends, scanning datasets by id.
 

@@ -197,10 +197,48 @@ def _(spark, sf_dir):
     return definitions.count_objects(bed.occ, bed.links, [1, 2, 3, 5, 8])
 
 
-@query("inclusions_check", "select '' as uri where false")
+_EL = "el as (select distinct o.dataset_id, coalesce(c.class_id, o.uri) as element from occ o left join cat c on c.uri = o.uri)"
+
+
+@query("inclusions_check", ctes("regions", CLOSURE, _EL) + """,
+    raw as (select uri from occ where dataset_id in (0, 1) group by uri having count(distinct dataset_id) = 2),
+    classes as (select element from el where dataset_id in (0, 1) group by element having count(distinct dataset_id) = 2),
+    meant as (select uri from cat join classes on element = class_id union select element from classes where element not in (select uri from cat)),
+    held as (select distinct uri, dataset_id from occ),
+    own as (select distinct o.uri, coalesce(c.class_id, o.uri) as element from occ o left join cat c on c.uri = o.uri),
+    reached as (select distinct own.uri, el.dataset_id from own join el using (element))
+    select (select count(*) from raw) as common, (select count(*) from meant) as common_by_class, (select count(*) from (select * from raw except select * from meant)) as common_lost,
+           (select count(*) from held) as held, (select count(*) from reached) as held_by_class, (select count(*) from (select * from held except select * from reached)) as held_lost""")
 def _(spark, sf_dir):
     bed = Bed(spark, sf_dir, "regions")
-    return definitions.check_inclusions(bed.occ, bed.catalog, [0, 1])
+    uris = bed.occ.select("uri").distinct()
+    parts = {
+        "common": definitions.common_uris(bed.occ, [0, 1]), "common_by_class": definitions.common_uris(bed.occ, [0, 1], bed.catalog).distinct(), "common_lost": definitions.check_inclusions(bed.occ, bed.catalog, [0, 1]),
+        "held": definitions.datasets_of(bed.occ, uris), "held_by_class": definitions.datasets_of(bed.occ, uris, bed.catalog).distinct(), "held_lost": definitions.check_dataset_inclusions(bed.occ, bed.catalog),
+    }
+    return reduce(DataFrame.crossJoin, [df.agg(F.count("*").alias(name)) for name, df in parts.items()])
+
+
+@query("equivalents_of_set", ctes("supply") + """,
+    own as (select distinct u, v from links where dataset_id in (1, 2, 3, 5, 8)),
+    sym as (select u as a, v as b from own union select v, u from own),
+    reach as (select a as x, a as y from sym union select r.x, s.b from reach r join sym s on s.a = r.y),
+    cat as (select x as uri, min(y) as class_id from reach group by x)
+    select a.uri, b.uri as equivalent from cat a join cat b using (class_id) where a.uri in (select uri from occ)""")
+def _(spark, sf_dir):
+    fixture = fx.supply(spark, sf_dir)
+    return equivalence.equivalents_in(fixture.links, fixture.occ, [1, 2, 3, 5, 8])
+
+
+@query("class_numbers_dense", ctes("supply", CLOSURE) + " select uri, class_id, dense_rank() over (order by class_id) - 1 as class_no from cat")
+def _(spark, sf_dir):
+    return equivalence.with_class_numbers(Bed(spark, sf_dir, "supply").catalog)
+
+
+@query("class_numbers_hashed", ctes("supply", CLOSURE) + " select count(*) as uris, count(distinct class_id) as classes, count(distinct class_id) as numbers from cat")
+def _(spark, sf_dir):
+    numbered = equivalence.with_class_numbers(Bed(spark, sf_dir, "supply").catalog, "hash")
+    return numbered.agg(F.count("*").alias("uris"), F.count_distinct("class_id").alias("classes"), F.count_distinct("class_no").alias("numbers"))
 
 
 @query("object_identity", ctes("supply", CLOSURE) + """
@@ -432,6 +470,24 @@ def _(spark, sf_dir):
 _ORDERS = {"ascending": ("asc", "freq, dataset_id"), "descending": ("desc", "freq desc, dataset_id"), "by_id": (list(range(64)), "dataset_id")}
 
 
+@query("probes_sent", ctes("lines_unlinked", _FREQ) + f""" select sum(case when n = 1 then t when first = top then 2 * t + 1 else t + 1 end)::bigint as probes, count(*) as uris,
+    round(count(*) / sum(case when n = 1 then t when first = top then 2 * t + 1 else t + 1 end), 6) as uris_per_probe from (
+    select o.uri, count(*) as n, max(place) as top, max(length) - 1 - max(place) as t, arg_min(place, o.dataset_id) as first from occ o
+    join (select *, row_number() over (partition by prefix order by freq, dataset_id) - 1 as place, count(*) over (partition by prefix) as length from freq) r on r.prefix = {_PREFIX.replace('uri', 'o.uri')} and r.dataset_id = o.dataset_id
+    where length > 1 group by o.uri)""")
+def _(spark, sf_dir):
+    """Probes by a walk down the posting lists, each answered by the dataset that it is sent to."""
+    occ = fx.lines(spark, sf_dir, False).occ
+    return elements.walk_probes(occ, Stage(spark, "probes").put(prefixes.prefix_freq(occ), "freq"))[1]
+
+
+@query("element_index_walk", ctes("lines_unlinked", NO_CLOSURE, INDEX, _FREQ) + f" select element as uri from ei join freq f on f.prefix = {_PREFIX.replace('uri', 'element')} group by element")
+def _(spark, sf_dir):
+    """URIs that the walk finds in a second dataset: the index without links."""
+    occ = fx.lines(spark, sf_dir, False).occ
+    return elements.walk_probes(occ, Stage(spark, "probes").put(prefixes.prefix_freq(occ), "freq"))[0]
+
+
 @query("worst_case_probes", ctes("lines_unlinked", _FREQ) + " " + " union all ".join(f"select '{name}' as posting_order, sum(freq * (length - 1 - place))::bigint as probes from (select *, row_number() over (partition by prefix order by {by}) - 1 as place, count(*) over (partition by prefix) as length from freq)" for name, (_, by) in _ORDERS.items()))
 def _(spark, sf_dir):
     freq = Stage(spark, "probes").put(prefixes.prefix_freq(fx.lines(spark, sf_dir, False).occ), "freq")
@@ -505,6 +561,13 @@ _levels("lattice_threshold_levels", "orders", NO_CLOSURE, 3, "common >= 60", lam
 _levels("lattice_containing", "nations", CLOSURE, 4, "(mask & 5) = 5", lambda b: lattice.containing(b.dc, 5).transform(lambda d: lattice.explode_subsets(d, 2, 4)).where("(mask & 5) = 5"))
 
 
+@query("lattice_policy", ctes("words", NO_CLOSURE, INDEX, "nodes as (select n::bigint as mask, bit_count(n::bigint)::int as level from generate_series(1, 16383) g(n) where bit_count(n::bigint) >= 2)", COUNTED) + " select mask, level, common from lat where level <= 5 or common >= 30")
+def _(spark, sf_dir):
+    """Levels 2 to 5 whole, from 6 on by threshold, up to the highest level; 14 datasets."""
+    dc = lattice.restrict_to(Bed(spark, sf_dir, "words").dc, (1 << 14) - 1)
+    return lattice.bottom_up(dc, min_common=30, full_levels=5, n=14)
+
+
 @query("lattice_subset", ctes("nations", CLOSURE, INDEX, "nodes as (select n::bigint as mask, bit_count(n::bigint)::int as level from generate_series(1, 255) g(n) where bit_count(n::bigint) >= 2)", COUNTED) + " select mask, level, common from lat")
 def _(spark, sf_dir):
     return lattice.explode_subsets(lattice.restrict_to(Bed(spark, sf_dir, "nations").dc, 255))
@@ -533,15 +596,17 @@ def _(spark, sf_dir):
 # --- Rankings, gains and other questions.
 
 
-def _threshold_query(name: str, level: int, thresholds: list[int]) -> None:
+def _threshold_query(name: str, level: int, thresholds: list[int], bed: str = "lines", closure: str = CLOSURE) -> None:
     steps = " union all ".join(f"select {t} as threshold" for t in thresholds)
-    @query(name, ctes("lines", CLOSURE, INDEX, nodes_sql(level), COUNTED) + f" select t.threshold::bigint as threshold, count(*) filter (common >= t.threshold) as sets from lat, ({steps}) t where level = {level} group by 1")
+    @query(name, ctes(bed, closure, INDEX, nodes_sql(level), COUNTED) + f" select t.threshold::bigint as threshold, count(*) filter (common >= t.threshold) as sets from lat, ({steps}) t where level = {level} group by 1")
     def _(spark, sf_dir):
-        return discovery.sets_per_threshold(lattice.explode_subsets(Bed(spark, sf_dir, "lines").dc, level, level), thresholds)
+        return discovery.sets_per_threshold(lattice.explode_subsets(Bed(spark, sf_dir, bed).dc, level, level), thresholds)
 
 
 _threshold_query("pairs_per_threshold", 2, [1, 2, 5, 10, 20, 50])
 _threshold_query("triads_per_threshold", 3, [1, 2, 5, 10, 20])
+_threshold_query("pairs_per_threshold_orders", 2, [1, 20, 50, 100, 200], "orders", NO_CLOSURE)
+_threshold_query("triads_per_threshold_orders", 3, [1, 20, 50, 100, 200], "orders", NO_CLOSURE)
 
 
 @query("top_subsets", ctes("lines", CLOSURE, INDEX, nodes_sql(4), COUNTED) + " select mask, level, common from lat where level >= 3 order by common desc, mask limit 10")
@@ -629,7 +694,19 @@ def _(spark, sf_dir):
     return discovery.pluralism(Bed(spark, sf_dir, "lines").dc, 0, 126)
 
 
-@query("pluralism_greedy")
+def _greedy_sql(mode: str, k: int) -> list[str]:
+    """CTEs of k greedy choices for the dataset of bit 0: ``<mode><i>`` holds the bits chosen so far."""
+    held = "(mask >> b.bit) & 1"
+    after = f"1 + bit_count(mask & chosen) + ({held})"
+    gain = f"sum(cnt * ({held}))" if mode == "mean" else f"sum(case when {after} >= 3 then cnt else 0 end) * 1048576 + sum(cnt * least({after}, 3))"
+    parts = [f"{mode}0 as (select 0::bigint as chosen, -1 as bit)"]
+    for i in range(1, k + 1):
+        parts.append(f"""{mode}{i} as (select chosen | (1::bigint << bit) as chosen, bit from (
+            select b.bit, chosen, {gain} as gain from dc, bits b, {mode}{i - 1} c where mask & 1 = 1 and b.bit <> 0 and (chosen >> b.bit) & 1 = 0 group by b.bit, chosen) order by gain desc, bit limit 1)""")
+    return parts
+
+
+@query("pluralism_greedy", ctes("lines", CLOSURE, INDEX, *_greedy_sql("mean", 5), *_greedy_sql("coverage", 5)) + " " + " union all ".join(f"select '{mode}' as mode, {i - 1}::int as place, dataset_id::int as dataset_id from {mode}{i} c join bits b on b.bit = c.bit" for mode in ("mean", "coverage") for i in range(1, 6)))
 def _(spark, sf_dir):
     bed = Bed(spark, sf_dir, "lines")
     rows = [(mode, i, bed.ids[p]) for mode in ("mean", "coverage") for i, p in enumerate(discovery.maximize_pluralism(bed.dc, 0, 5, mode))]
@@ -715,7 +792,7 @@ def _(spark, sf_dir):
     return spark.createDataFrame(rows, "m double, n int, bottom_up_wins boolean")
 
 
-@query("mask_law")
+@query("mask_law", ctes("orders", NO_CLOSURE, INDEX) + ", sizes as (select card - 2.0 as x, ln(n) as y from (select card, count(*) as n from dc group by card)) select round(2 * exp(regr_slope(y, x)), 6) as m, round(exp(regr_intercept(y, x)), 6) as k, count(*) as sizes from sizes")
 def _(spark, sf_dir):
     return costs.fit_mask_law(Bed(spark, sf_dir, "orders").dc)
 
@@ -733,13 +810,17 @@ def _(spark, sf_dir):
     return out.crossJoin(bed.index.agg(F.count("*").alias("indexed"), F.count_if(F.col("card") >= 3).alias("in_three"))).crossJoin(bed.dc.agg(F.count("*").alias("masks")))
 
 
-@query("approx_common")
+@query("approx_common", ctes("words") + ", x as (select count(*) as exact from (select uri from occ where dataset_id in (0, 1) group by uri having count(distinct dataset_id) = 2)) select unnest(['theta', 'sampling', 'inclusion_exclusion']) as method, exact, true as within_bound from x")
 def _(spark, sf_dir):
     bed = Bed(spark, sf_dir, "words")
     exact = definitions.common_uris(bed.occ, [0, 1]).agg(F.count("*").alias("exact"))
     ways = {"theta": approx.by_theta(bed.occ, None, [0, 1]), "sampling": approx.by_sampling(bed.occ, None, [0, 1]), "inclusion_exclusion": approx.by_inclusion_exclusion(bed.occ, None, 0, 1)}
-    rows = [df.select(F.lit(w).alias("method"), F.col("estimate").cast("double").alias("estimate")) for w, df in ways.items()]
-    return reduce(DataFrame.unionAll, rows).crossJoin(exact)
+    a, b, union = (bed.occ.where(F.col("dataset_id").isin(some)).select("uri").distinct().count() for some in ([0], [1], [0, 1]))
+    rows = []
+    for way, df in ways.items():
+        near = F.abs(F.col("estimate") - F.col("exact")) <= approx.error_bound(way, a, b, a + b - union, union)
+        rows.append(df.select(F.col("estimate").cast("double").alias("estimate")).crossJoin(exact).select(F.lit(way).alias("method"), "exact", near.alias("within_bound")))
+    return reduce(DataFrame.unionAll, rows)
 
 
 # --- Streams.
@@ -924,6 +1005,46 @@ def _(spark, sf_dir):
     return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "element", "mask").where(F.col("day") < last)
 
 
+@query("stream_session_masks", ctes("events") + """, e as (select user_id, ts, (dense_rank() over (order by event_type) - 1)::int as bit from events),
+    g as (select *, case when ts <= lag(ts) over w + interval 30 minutes then 0 else 1 end as fresh from e window w as (partition by user_id order by ts)),
+    s as (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as k from g),
+    m as (select user_id, min(ts) as first, max(ts) as last, bit_or(1::bigint << bit)::bigint as mask from s group by user_id, k)
+    select strftime(first, '%Y-%m-%d %H:%M:%S') as begun, user_id::varchar as element, mask from m where last < (select max(ts) from events) - interval 3 hours""")
+def _(spark, sf_dir):
+    """Masks of sessions of a stream with a watermark; sessions near the end of the stream stay open."""
+    rows, last = _event_rows(spark, sf_dir)
+    out = _streamed(spark, rows, maintenance.session_masks, "start timestamp, end timestamp, element string, mask long")
+    closed = F.unix_micros("end") < last - (3 * 3600 - 1800) * 1_000_000
+    return out.where(closed).select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("begun"), "element", "mask")
+
+
+@query("stream_distinct_occurrences", ctes("events") + ", e as (select user_id, (dense_rank() over (order by event_type) - 1)::int as bit, ts from events) select bit as dataset_id, user_id::varchar as element from e group by 1, 2")
+def _(spark, sf_dir):
+    """First arrivals of each user under each event type; the watermark is as long as the stream, so that each counts once."""
+    rows, _ = _event_rows(spark, sf_dir)
+    rows = rows.select("ts", "element", F.col("bit").alias("dataset_id"))
+    out = _streamed(spark, rows, lambda s: maintenance.distinct_occurrences(s, late="3650 days"), "ts timestamp, element string, dataset_id int")
+    return out.select("dataset_id", "element")
+
+
+def _event_rows(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, int]:
+    """(ts, element, bit) of the events, and the last time in microseconds."""
+    rows = fx.read(spark, sf_dir, "events").where("event_type is not null")
+    names = rows.select("event_type").distinct().withColumn("bit", (F.row_number().over(Window.orderBy("event_type")) - 1).cast("int"))
+    rows = rows.join(F.broadcast(names), "event_type").select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").cast("string").alias("element"), "bit")
+    return rows, rows.agg(F.max(F.unix_micros("ts"))).first()[0]
+
+
+def _streamed(spark: SparkSession, rows: DataFrame, step: Callable[[DataFrame], DataFrame], shape: str) -> DataFrame:
+    """What a streaming step appends when the rows arrive in order of time in several files."""
+    stage = Stage(spark, "streamed")
+    rows.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.mode("overwrite").parquet(f"{stage.root}/source")
+    stream = spark.readStream.schema(rows.schema).parquet(f"{stage.root}/source")
+    run = step(stream).writeStream.format("parquet").option("path", f"{stage.root}/out").option("checkpointLocation", f"{stage.root}/log").outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.schema(shape).parquet(f"{stage.root}/out")
+
+
 @query("op_sessions", "with g as (select user_id, ts, case when ts <= lag(ts) over w + interval 30 minutes then 0 else 1 end as fresh from events window w as (partition by user_id order by ts)), s as (select user_id, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as k from g) select user_id, count(distinct k) as sessions, count(*) as events from s group by 1")
 def _(spark, sf_dir):
     rows = fx.read(spark, sf_dir, "events").select("user_id", "ts")

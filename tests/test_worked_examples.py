@@ -268,3 +268,33 @@ def test_incremental_index_with_singles(spark, toy):
 def test_prefix_rules(spark):
     row = spark.createDataFrame([("http://h.org/a/b#c",)], "u string").select(prefix_of(F.col("u")).alias("a"), prefix_of(F.col("u"), "host").alias("b"), prefix_of(F.col("u"), "first", width=4).alias("c"), prefix_of(F.col("u"), "regex", "^([a-z]+):").alias("d")).first()
     assert tuple(row) == ("http://h.org/a/b#", "h.org", "http", "http")
+
+
+# --- Seeds that gather their own masks, dense subtrees, sets of very many datasets.
+
+
+def random_counts(spark, n, rows, seed):
+    rng = random.Random(seed)
+    masks_of = {m: rng.randint(1, 9) for m in (sum(1 << i for i in rng.sample(range(n), rng.randint(2, n))) for _ in range(rows))}
+    return spark.createDataFrame([(m, m.bit_count(), c) for m, c in masks_of.items()], "mask long, card int, cnt long")
+
+
+@pytest.mark.parametrize("settings", [{}, {"min_common": 25, "full_levels": 3}, {"max_level": 4}, {"min_common": 40}])
+@pytest.mark.parametrize("dense", [0, 16])
+def test_bottom_up_ways_agree(spark, monkeypatch, settings, dense):
+    dc = random_counts(spark, 10, 60, 5).cache()
+    up, full = settings.get("min_common", 1), settings.get("full_levels", 0)
+    want = {m: c for m, c in as_dict(lattice.explode_subsets(dc), "mask", "common").items() if (m.bit_count() <= full or c >= up) and m.bit_count() <= settings.get("max_level", 10)}
+    monkeypatch.setattr(lattice, "DENSE_BITS", dense)
+    assert as_dict(lattice.bottom_up(dc, n=10, **settings), "mask", "common") == want
+    monkeypatch.setattr(lattice, "BROADCAST_MASKS", 0)
+    monkeypatch.setattr(lattice, "MOST_IN_SEED", 12)
+    assert as_dict(lattice.bottom_up(dc, n=10, **settings), "mask", "common") == want
+
+
+def test_sets_of_an_object_in_very_many_datasets(spark):
+    wide = spark.createDataFrame([(list(range(2000)), 1), ([1, 5, 9], 2)], "mask array<int>, cnt long")
+    assert lattice.id_subsets(wide, 2).count() == math.comb(2000, 2)
+    with pytest.raises(ValueError):
+        lattice.id_subsets(wide, 3)
+    assert as_dict(lattice.id_subsets(wide.where("size(mask) < 10"), 3), "ids", "common") == {"1,5,9": 2}
