@@ -9,11 +9,14 @@
    meet, while values that many texts share (licence lines, common passages) list nobody
    who has enough values of their own. Values that one class alone retains list nobody.
 3. First, all classes of a list are compared with the list's smallest one. The sketches of
-   a pair estimate the similarity of their union sketch; pairs far below the threshold go,
-   the others are verified on their full sets. Verified links give components.
-4. Lists whose members still lie in several components are compared in blocks: the members
-   outside the list's largest component visit all members of the list, so a list of near
-   copies that are linked already costs one look at each. A block of members and a block of
+   a pair estimate the similarity of their union sketch; pairs far below the threshold that
+   share fewer than m retained values go, the others are verified on their full sets.
+   Verified links give components.
+4. Lists of three or more whose members still lie in several components are compared in
+   blocks. The values of a passage that many texts share give as many lists of much the same
+   members; lists with the same smallest class are united to one crowd unless that makes more
+   pairs than they had together. The members outside the crowd's largest component visit all
+   its members, so a crowd of near copies that are linked already costs one look at each. A block of members and a block of
    visitors are one task, their size grows with the square root of the pairs up to
    ``MOST_IN_BLOCK``, which bounds how often a row is sent. Only pairs across components
    count, sets of up to 1024 shingles are decided on the spot, and a block gives back only
@@ -114,10 +117,18 @@ def union_estimate(a: np.ndarray, b: np.ndarray, na: int, nb: int, k: int = K) -
     return _shared(a[a <= edge], b[b <= edge]) / len(both)
 
 
+def _need(n: int | np.ndarray, k: int, percent: int) -> np.ndarray:
+    """Retained values that a set of n shingles shares with every set it is linked with."""
+    return np.where(np.asarray(n) > 42, k // 2, -(-percent * np.asarray(n) // 100))
+
+
 def _may_link(a: np.ndarray, b: np.ndarray, na: int, nb: int, k: int, percent: int, estimate: float) -> bool:
     if 100 * min(na, nb) < percent * max(na, nb):
         return False
-    return union_estimate(a, b, na, nb, k) >= (percent / 100 if max(na, nb) <= k else estimate)
+    if max(na, nb) <= k:
+        return union_estimate(a, b, na, nb, k) >= percent / 100
+    # Nothing that a block would look at is left out.
+    return _shared(a, b) >= _need(max(na, nb), k, percent) or union_estimate(a, b, na, nb, k) >= estimate
 
 
 def _estimated(pairs: DataFrame, k: int, percent: int, estimate: float) -> DataFrame:
@@ -176,7 +187,7 @@ def _across(group: pa.Table, k: int, percent: int) -> pa.Table:
     keys, n, side = group.column("key").to_pylist(), group.column("n").to_numpy(), group.column("side").to_numpy()
     sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in group.column("part")]
     _, label = np.unique(np.array([c.hex() for c in group.column("comp").to_pylist()]), return_inverse=True)
-    need = np.where(n > 42, k // 2, -(-percent * n // 100))
+    need = _need(n, k, percent)
     root = np.arange(int(label.max()) + 1)
 
     def find(c: int) -> int:
@@ -294,21 +305,33 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     edges = stage.put(links(first), "edges")
     comps = connected_components(edges, "a", "b", stage)
 
-    # Lists that still hold several components: who is not in the largest one visits all members.
-    listed = lists.join(heads.select("v"), "v", "left_semi").join(comps, F.col("key") == F.col("node"), "left").select("v", "key", F.coalesce("label", "key").alias("comp"))
+    # Lists that still hold several components; those of two classes met in full above.
+    listed = lists.join(heads.select("v", "head"), "v").join(comps, F.col("key") == F.col("node"), "left").select("v", "head", "key", F.coalesce("label", "key").alias("comp"))
     listed = stage.put(listed, "listed")
-    held = listed.groupBy("v", "comp").agg(F.count("*").alias("n"))
-    open_lists = held.groupBy("v").agg(F.sum("n").alias("size"), F.max(F.struct("n", "comp")).alias("main"), F.count("*").alias("comps")).where("comps > 1")
+    held = listed.groupBy("v", "comp").agg(F.count("*").alias("n"), F.first("head").alias("head"))
+    looks = F.col("size") * (F.col("size") - F.col("most"))
+    open_lists = held.groupBy("v").agg(F.first("head").alias("head"), F.sum("n").alias("size"), F.max("n").alias("most"), F.count("*").alias("comps")).where("comps > 1 and size > 2")
+    open_lists = stage.put(open_lists.select("v", "head", looks.alias("looks")), "open-lists")
+    # Lists under values of one passage have one head and much the same members: they meet once, where that costs no more.
+    held = listed.join(open_lists.select("v"), "v", "left_semi").select("head", "key", "comp").distinct().groupBy("head", "comp").agg(F.count("*").alias("n"))
+    united = held.groupBy("head").agg(F.sum("n").alias("size"), F.max("n").alias("most")).select("head", looks.alias("united"))
+    united = open_lists.groupBy("head").agg(F.sum("looks").alias("looks")).join(united, "head").where("united <= looks").select(F.col("head").alias("one"))
+    crowd = F.when(F.col("one").isNull(), F.col("v")).otherwise(F.xxhash64("one"))
+    crowds = stage.put(open_lists.join(united, F.col("head") == F.col("one"), "left").select("v", crowd.alias("g")), "crowds")
+    listed = stage.put(listed.join(crowds, "v").select("g", "key", "comp").distinct(), "crowded")
+    # Who is not in a crowd's largest component visits all members.
+    held = listed.groupBy("g", "comp").agg(F.count("*").alias("n"))
+    open_crowds = held.groupBy("g").agg(F.sum("n").alias("size"), F.max(F.struct("n", "comp")).alias("main"))
     visitors = F.col("size") - F.col("main.n")
     block = F.least(F.greatest(F.ceil(F.sqrt(F.col("size") * visitors) / 8), F.lit(BLOCK)), F.lit(max(BLOCK, MOST_IN_BLOCK)))
-    open_lists = open_lists.select("v", F.col("main.comp").alias("main"), F.ceil(F.col("size") / block).cast("int").alias("n_members"), F.ceil(visitors / block).cast("int").alias("n_visitors"))
-    rest = stage.put(listed.join(stage.put(open_lists, "open"), "v"), "rest")
+    open_crowds = open_crowds.select("g", F.col("main.comp").alias("main"), F.ceil(F.col("size") / block).cast("int").alias("n_members"), F.ceil(visitors / block).cast("int").alias("n_visitors"))
+    rest = stage.put(listed.join(stage.put(open_crowds, "open"), "g"), "rest")
     rest = rest.join(sets.select("key", (F.length("full") / 8).cast("long").alias("n"), F.substring("full", 1, 8 * WHOLE).alias("part")), "key")
     own = lambda blocks: F.pmod(F.xxhash64("key"), F.col(blocks)).cast("int")
     member = F.transform(F.sequence(F.lit(0), F.col("n_visitors") - 1), lambda j: F.struct(own("n_members").alias("i"), j.alias("j"), F.lit(0).alias("side")))
     visit = F.transform(F.sequence(F.lit(0), F.col("n_members") - 1), lambda i: F.struct(i.alias("i"), own("n_visitors").alias("j"), F.lit(1).alias("side")))
     rest = rest.withColumn("deal", F.explode(F.when(F.col("comp") == F.col("main"), member).otherwise(F.concat(member, visit))))
-    rest = rest.select(F.col("v").alias("g"), "deal.*", "key", "comp", "n", "part")
+    rest = rest.select("g", "deal.*", "key", "comp", "n", "part")
     more = rest.groupBy("g", "i", "j").applyInArrow(lambda t: _across(t, k, percent), "a binary, b binary, exact boolean")
     more = stage.put(more, "more")
     doubtful = more.where("not exact").select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
