@@ -14,11 +14,15 @@ by the same rule; a visitor enters all parts within twice the reach, so that it
 a linked member at home there. So there are at most 131,072 final cells, whose centres (64 MB
 in 64 dimensions) are all that is sent around.
 
-In a cell, members are dealt to blocks by hash, and members with visitors to others; a block
-of members and a block of rows are one task: a single-precision product finds candidates, and
-double precision decides. Visitors are not compared with each other. A task gives back sums
-of links and a spanning forest of its links, never the pairs. A pair that
-two cells could find counts in one of them.
+Cells are put together to bins of at most ``BLOCK`` members, neighbours first; a larger cell
+is dealt to several bins by hash. A pair of bins is one task, and a vector goes once to each
+bin that it visits or is visited from, however many cells of that bin it visits: it is sent
+as often as there are bins, not cells. In the task every cell's members are compared with
+its visitors. A single-precision product finds candidates: it runs over the first axes of the
+sample's principal basis and one more that holds the length of the rest, which can only
+overstate a cosine, and double precision decides. A task gives back sums of links and a
+spanning forest of its links, never the pairs. A pair that two cells could find counts in
+one of them.
 
 Vectors that are null, empty, zero or hold null or non-finite components link with nothing;
 vectors of different length never link.
@@ -44,7 +48,12 @@ from linkmesh.staging import Stage
 THRESHOLD = 0.9
 SAMPLE = 20_000
 MOST_CELLS = 1024
-BLOCK = 2048
+#: Members of a bin, at most; a task holds two bins.
+BLOCK = 1 << 18
+#: Bins are not made smaller than this; beyond, there are at least three, so that cores have work.
+LEAST_BIN = 4096
+#: Members and visitors of a cell that are compared at a time.
+TILE = (512, 8192)
 #: Cells with more members are split into parts, by centres fitted on about PART_SAMPLE of them.
 SPLIT = 16_384
 PART_SAMPLE = 8_192
@@ -100,17 +109,26 @@ def fit_centres(sample: np.ndarray, cells: int, rounds: int = 6) -> np.ndarray:
 
 
 class Centres(NamedTuple):
-    """Centres of the cells of one vector length, and of the parts of large cells."""
+    """Centres of the cells of one vector length, and of the parts of large cells; principal axes of the sample, as columns."""
 
     top: np.ndarray
     parts: dict[int, np.ndarray]
+    axes: np.ndarray
+
+
+class Bins(NamedTuple):
+    """First bin and number of bins of each cell, and for each cell and bin whether a member visits or is visited from there."""
+
+    first: np.ndarray
+    count: np.ndarray
+    met: np.ndarray
 
 
 def _within(x: np.ndarray, centres: np.ndarray, reach: float | np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Home of each row, and (row, cell) for the home and all cells whose border is within reach."""
     near = x @ centres.T
     home = near.argmax(axis=1)
-    apart = np.sqrt(np.maximum(2 - 2 * centres[home] @ centres.T, 1e-12))
+    apart = np.sqrt(np.maximum(2 - 2 * centres @ centres.T, 1e-12))[home] if len(x) > len(centres) else np.sqrt(np.maximum(2 - 2 * centres[home] @ centres.T, 1e-12))
     # The small addition outweighs rounding, so that a pair just at the threshold stays.
     row, cell = np.nonzero(near[np.arange(len(x)), home][:, None] - near <= np.reshape(reach, (-1, 1)) * apart + 1e-9)
     return home, row, cell
@@ -135,30 +153,91 @@ def _deal(x: np.ndarray, dim: int, centres: Centres, reach: float) -> tuple[np.n
     return home, rows[order], ids[order]
 
 
-def _placed(classes: DataFrame, centres: dict[int, Centres], reach: float, stored: type) -> DataFrame:
-    """(cell, home, visits, key, copies, vec), a row for the home and for each visited cell."""
+def _units(vec: pa.Array, stored: type) -> np.ndarray:
+    return unit(np.frombuffer(b"".join(v.as_buffer() for v in vec), stored).reshape(len(vec), -1))
+
+
+def _by_length(batch: pa.RecordBatch, dims: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
+    """(length, rows) of a batch, some rows at a time."""
+    sizes = dims.to_numpy()
+    for dim in np.unique(sizes):
+        of_dim = np.flatnonzero(sizes == dim)
+        yield from ((int(dim), some) for some in np.array_split(of_dim, max(1, len(of_dim) // 2000)))
+
+
+def _travelled(classes: DataFrame, centres: dict[int, Centres], reach: float, stored: type) -> DataFrame:
+    """(dim, home, cell, n): how many members of each cell (parts put together) visit which cell."""
     sent = classes.sparkSession.sparkContext.broadcast(centres)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            key, copies, vec, dims = (batch.column(i) for i in range(4))
-            sizes = dims.to_numpy()
-            for dim in np.unique(sizes):
-                of_dim = np.flatnonzero(sizes == dim)
-                for some in np.array_split(of_dim, max(1, len(of_dim) // 2000)):
-                    if not len(some):
-                        continue
-                    x = unit(np.frombuffer(b"".join(vec[int(i)].as_py() for i in some), stored).reshape(len(some), -1))
-                    home, at, cell = _deal(x, int(dim), sent.value[int(dim)], reach)
-                    visits = np.split(cell, np.cumsum(np.bincount(at, minlength=len(x)))[:-1])
-                    own = home[at] == cell
-                    index = pa.array(some[at])
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(cell, pa.int64()), pa.array(home[at], pa.int64()), pa.array([visits[i].tolist() if o else None for i, o in zip(at, own)], pa.list_(pa.int64())), key.take(index), copies.take(index), vec.take(index)],
-                        names=["cell", "home", "visits", "key", "copies", "vec"],
-                    )
-
-    return classes.select("key", "copies", "vec", "dim").mapInArrow(tokens.lean(scan), "cell long, home long, visits array<long>, key binary, copies long, vec binary")
+            for dim, some in _by_length(batch, batch.column(1)):
+                home, at, cell = _deal(_units(batch.column(0).take(pa.array(some)), stored), dim, sent.value[dim], reach)
+                home, cell = home >> 20 & 0xFFFFF, cell >> 20 & 0xFFFFF
+                code = np.unique(at << 20 | cell)  # a cell's parts count as one
+                code, n = np.unique(home[code >> 20] << 20 | code & 0xFFFFF, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(code), dim, np.int32)), pa.array((code >> 20).astype(np.int32)), pa.array((code & 0xFFFFF).astype(np.int32)), pa.array(n)], names=["dim", "home", "cell", "n"])
+
+    return classes.select("vec", "dim").mapInArrow(tokens.lean(scan), "dim int, home int, cell int, n long").groupBy("dim", "home", "cell").agg(F.sum("n").alias("n"))
+
+
+def _binned(travelled: pa.Table, centres: dict[int, Centres]) -> dict[int, Bins]:
+    """Bins of the cells of each vector length, numbered throughout."""
+    dims, homes, cells, ns = (travelled.column(c).to_numpy() for c in ("dim", "home", "cell", "n"))
+    out, start = {}, 0
+    for dim in np.unique(dims):
+        home, cell, n = (x[dims == dim] for x in (homes, cells, ns))
+        of, k = centres[int(dim)], len(centres[int(dim)].top)
+        members = np.zeros(k, np.int64)
+        members[home[home == cell]] = n[home == cell]
+        most = max(1, min(BLOCK, max(LEAST_BIN, -(-int(members.sum()) // 3))))
+        first, count, room = np.zeros(k, np.int64), np.ones(k, np.int64), 0
+        end = start
+        for c in np.argsort(of.top @ of.axes[:, 0], kind="stable").tolist():
+            if members[c] > most:
+                first[c], count[c], room = end, -(-members[c] // most), 0
+                end += int(count[c])
+                continue
+            if members[c] > room:
+                end, room = end + 1, most
+            room -= members[c]
+            first[c] = max(end - 1, start)
+        # A cell that is empty may stand before the first bin.
+        end = max(end, int((first + count).max()))
+        met = np.zeros((k, end - start), bool)
+        for x, y in ((home, cell), (cell, home)):
+            for some in range(int(count.max())):
+                here = count[y] > some
+                met[x[here], first[y[here]] + some - start] = True
+        out[int(dim)] = Bins(first, count, met)
+        start = end
+    return out
+
+
+def _placed(classes: DataFrame, centres: dict[int, Centres], bins: dict[int, Bins], reach: float, stored: type) -> DataFrame:
+    """(i, j, bin, dim, key, copies, vec): a row for each pair of bins in which a class is needed."""
+    sent = classes.sparkSession.sparkContext.broadcast((centres, bins))
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        centres, bins = sent.value
+        for batch in batches:
+            for dim, some in _by_length(batch, batch.column(3)):
+                key, copies, vec = (batch.column(i).take(pa.array(some)) for i in range(3))
+                of = bins[dim]
+                home = (_units(vec, stored) @ centres[dim].top.T).argmax(axis=1)
+                draw = np.array([int.from_bytes(k.as_py()[:6], "little") for k in key], np.int64)
+                own = of.first[home] + draw % of.count[home]
+                low = int(of.first.min())
+                goes = of.met[home]
+                goes[np.arange(len(home)), own - low] = True
+                at, to = np.nonzero(goes)
+                to, own, index = to + low, own[at], pa.array(at)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.minimum(own, to).astype(np.int32)), pa.array(np.maximum(own, to).astype(np.int32)), pa.array(own.astype(np.int32)), pa.array(np.full(len(at), dim, np.int32)), key.take(index), copies.take(index), vec.take(index)],
+                    names=["i", "j", "bin", "dim", "key", "copies", "vec"],
+                )
+
+    return classes.select("key", "copies", "vec", "dim").mapInArrow(tokens.lean(scan), "i int, j int, bin int, dim int, key binary, copies long, vec binary")
 
 
 def _parts_of_cells(classes: DataFrame, dim: int, top: np.ndarray, stage: Stage, stored: type) -> dict[int, np.ndarray]:
@@ -190,49 +269,104 @@ def _parts_of_cells(classes: DataFrame, dim: int, top: np.ndarray, stage: Stage,
     return {r["cell"]: np.frombuffer(r["centres"]).reshape(-1, dim) for r in fitted.collect()}
 
 
-def _compare(group: pa.Table, threshold: float, stored: type) -> pa.Table:
-    """Link sums (key, null, links) and forest edges (key, other, 0) of one block of members with one block of rows."""
-    cell = group.column("cell")[0].as_py()
-    side, home, copies = (group.column(c).to_numpy() for c in ("side", "home", "copies"))
-    x = unit(np.frombuffer(b"".join(group.column("vec").to_pylist()), stored).reshape(group.num_rows, -1))
-    names, key = np.unique(np.array([k.hex() for k in group.column("key").to_pylist()]), return_inverse=True)
-    left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-    found = [np.zeros((2, 0), np.int64)]
-    single = x.astype(np.float32)
-    for at in range(0, len(left), 512):
-        some = left[at : at + 512]
-        a, b = np.nonzero(single[some] @ single[right].T >= threshold - 1e-4)
-        found.append(np.stack([some[a], right[b]]))
-    a, b = np.concatenate(found, axis=1)
-    # Two members meet twice, once on either side. A guest counts where it is found unless the
-    # member visits the guest's home as well and that cell comes first.
-    guest = home[b] != cell
-    keep = guest | (key[a] < key[b])
-    visits = group.column("visits").to_pylist()
-    goes = {m: {v for v in visits[m] if v < cell} for m in np.unique(a[guest]).tolist()}
-    twice = [int(home[q]) in goes[p] for p, q in zip(a[guest].tolist(), b[guest].tolist())]
-    keep[np.flatnonzero(guest)[np.array(twice, bool)]] = False
-    a, b = a[keep], b[keep]
-    near = np.zeros(len(a), bool)
-    for at in range(0, len(a), 1 << 16):
-        part = slice(at, at + (1 << 16))
-        near[part] = (x[a[part]] * x[b[part]]).sum(axis=1) >= threshold
-    a, b = a[near], b[near]
-    p, q = key[a], key[b]
-    links = np.bincount(p, weights=copies[b], minlength=len(names)) + np.bincount(q, weights=copies[a], minlength=len(names))
-    label = np.arange(len(names))
-    while len(p):  # smallest label of each linked group, by repeated minima
-        low = np.minimum(label[p], label[q])
-        fresh = label.copy()
-        np.minimum.at(fresh, p, low)
-        np.minimum.at(fresh, q, low)
-        fresh = fresh[fresh]
-        if (fresh == label).all():
-            break
-        label = fresh
-    hit, tied = np.flatnonzero(links > 0), np.flatnonzero(label != np.arange(len(names)))
-    raw = lambda at: [bytes.fromhex(k) for k in names[at]]
-    return pa.table({"a": pa.array(raw(hit) + raw(tied), pa.binary()), "b": pa.array([None] * len(hit) + raw(label[tied]), pa.binary()), "links": pa.array(np.concatenate([links[hit], np.zeros(len(tied))]).astype(np.int64))})
+class _Forest:
+    """Labels of linked rows, from links given a bounded number at a time."""
+
+    def __init__(self, n: int):
+        self.label, self.held, self.size = np.arange(n), [], 0
+
+    def add(self, a: np.ndarray, b: np.ndarray) -> None:
+        p, q = self.label[a], self.label[b]
+        self.held.append(np.stack([p, q])[:, p != q])
+        self.size += self.held[-1].shape[1]
+        if self.size > 1 << 20:
+            self.settle()
+
+    def settle(self) -> np.ndarray:
+        p, q = (self.label[x] for x in np.concatenate([np.zeros((2, 0), np.int64), *self.held], axis=1))
+        while len(p):
+            np.minimum.at(self.label, np.maximum(p, q), np.minimum(p, q))
+            while not (self.label[self.label] == self.label).all():
+                self.label = self.label[self.label]
+            p, q = self.label[p], self.label[q]
+            p, q = p[p != q], q[p != q]
+        self.held, self.size = [], 0
+        return self.label
+
+
+def _bounds(x: np.ndarray, axes: np.ndarray) -> np.ndarray:
+    """Shorter rows whose products are no smaller than those of the unit vectors ``x``, but for rounding."""
+    dim = x.shape[1]
+    turned = x @ axes
+    few = dim if dim <= 16 else -(-3 * dim // 8)
+    rest = np.sqrt((turned[:, few:] ** 2).sum(axis=1, keepdims=True))
+    return np.concatenate([turned[:, :few], rest], axis=1).astype(np.float32)
+
+
+def _compare(group: pa.Table, threshold: float, stored: type, centres: dict[int, Centres], reach: float) -> pa.Table:
+    """Link sums (key, null, links) and forest edges (key, other, 0) of one pair of bins."""
+    n, dim, other = group.num_rows, group.column("dim")[0].as_py(), group.column("j")[0].as_py()
+    bin_of, copies = group.column("bin").to_numpy(), group.column("copies").to_numpy()
+    raw = np.concatenate([np.frombuffer(b"".join(v.as_buffer() for v in part), stored) for part in group.column("vec").chunks]).reshape(n, -1)
+    parts = [slice(at, at + 2048) for at in range(0, n, 2048)]
+    homes = np.concatenate([_deal(unit(raw[p]), dim, centres[dim], 0.0)[0] for p in parts])
+    cells, home = np.unique(homes, return_inverse=True)
+    # Who visits which of the cells that have members here, as bits.
+    visits = np.zeros((n, -(-len(cells) // 8)), np.uint8)
+    bound = []
+    for p in parts:
+        x = unit(raw[p])
+        bound.append(_bounds(x, centres[dim].axes))
+        _, at, cell = _deal(x, dim, centres[dim], reach)
+        column = np.minimum(np.searchsorted(cells, cell), len(cells) - 1)
+        here = cells[column] == cell
+        grid = np.zeros((len(x), 8 * visits.shape[1]), bool)
+        grid[at[here], column[here]] = True
+        visits[p] = np.packbits(grid, axis=1)
+    bound = np.concatenate(bound)
+    links, trees = np.zeros(n), _Forest(n)
+
+    def tile(m: np.ndarray, v: np.ndarray, c: int, again: bool) -> None:
+        a, b = np.nonzero(bound[m] @ bound[v].T >= threshold - 1e-4)
+        if len(a) > len(m) * len(v) // 50:
+            a, b = np.nonzero(unit(raw[m]) @ unit(raw[v]).T >= threshold)
+            sure = True
+        else:
+            sure = False
+        a, b = m[a], v[b]
+        # Members meet twice, once on either side (in one bin), or in either direction (in two).
+        # A guest counts where it is found unless the member visits the guest's home as well and that cell comes first.
+        guest = home[b] != c
+        twice = guest & (home[b] < c) & (visits[a, home[b] >> 3] >> (7 - (home[b] & 7)).astype(np.uint8) & 1).astype(bool)
+        keep = ~twice & (guest | (~again if single is None else a < b))
+        a, b = a[keep], b[keep]
+        if not sure:
+            near = np.zeros(len(a), bool)
+            for at in range(0, len(a), 1 << 16):
+                part = slice(at, at + (1 << 16))
+                near[part] = (unit(raw[a[part]]) * unit(raw[b[part]])).sum(axis=1) >= threshold
+            a, b = a[near], b[near]
+        if len(a):
+            links[:] += np.bincount(a, weights=copies[b], minlength=n) + np.bincount(b, weights=copies[a], minlength=n)
+            trees.add(a, b)
+
+    second = np.flatnonzero(bin_of == other)
+    firsts = np.flatnonzero(bin_of != other)
+    single = second if not len(firsts) else None
+    for members, visitors, again in [(second, second, np.bool_(False))] if single is not None else [(firsts, second, np.bool_(False)), (second, firsts, np.bool_(True))]:
+        members = members[np.argsort(home[members], kind="stable")]
+        edges = np.searchsorted(home[members], np.arange(len(cells) + 1))
+        for c in np.flatnonzero(np.diff(edges)).tolist():
+            own = members[edges[c] : edges[c + 1]]
+            guests = visitors[(visits[visitors, c >> 3] >> np.uint8(7 - (c & 7)) & 1).astype(bool)]
+            for p in range(0, len(own), TILE[0]):
+                for q in range(0, len(guests), TILE[1]):
+                    tile(own[p : p + TILE[0]], guests[q : q + TILE[1]], c, again)
+    label = trees.settle()
+    hit, tied = np.flatnonzero(links > 0), np.flatnonzero(label != np.arange(n))
+    key = group.column("key").combine_chunks()
+    none = pa.nulls(len(hit), pa.binary())
+    return pa.table({"a": pa.concat_arrays([key.take(pa.array(hit)), key.take(pa.array(tied))]), "b": pa.concat_arrays([none, key.take(pa.array(label[tied]))]), "links": pa.array(np.concatenate([links[hit], np.zeros(len(tied))]).astype(np.int64))})
 
 
 def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", threshold: float = THRESHOLD, reach: float | None = None) -> DataFrame:
@@ -247,8 +381,9 @@ def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col:
     reach = (max(0.0, 2 - 2 * threshold) ** 0.5) / 2 if reach is None else reach
     ship(spark)
     stage = Stage(spark, "vectors")
-    base = stage.put(_classes(vectors.select(vectors[id_col].alias("id"), vectors[vec_col].alias("vec"))), "base")
-    classes = base.where("key is not null").groupBy("key").agg(F.count("*").alias("copies"), F.first("vec").alias("vec"), F.first("dim").alias("dim"), F.min("id").alias("id"))
+    rows = _classes(vectors.select(vectors[id_col].alias("id"), vectors[vec_col].alias("vec")))
+    base = stage.put(rows.select("id", "key"), "base")
+    classes = rows.where("key is not null").groupBy("key").agg(F.count("*").alias("copies"), F.first("vec").alias("vec"), F.first("dim").alias("dim"), F.min("id").alias("id"))
     classes = stage.put(classes, "classes")
     stored = _stored(vectors.schema[vec_col].dataType)
     centres = {}
@@ -256,18 +391,11 @@ def near_duplicate_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col:
         rows = classes.where(F.col("dim") == r["dim"]).orderBy("key").select("vec").limit(SAMPLE).collect()
         sample = unit(np.frombuffer(b"".join(bytes(x["vec"]) for x in rows), stored).reshape(len(rows), -1))
         top = fit_centres(sample, min(MOST_CELLS, len(rows), max(1, int(np.ceil(r["n"] ** 0.5)))))
-        centres[r["dim"]] = Centres(top, _parts_of_cells(classes, r["dim"], top, stage, stored))
-    placed = stage.put(_placed(classes, centres, reach, stored), "placed")
-    member = F.col("home") == F.col("cell")
-    sizes = placed.groupBy("cell").agg(F.ceil(F.count_if(member) / BLOCK).cast("int").alias("n_left"), F.ceil(F.count("*") / BLOCK).cast("int").alias("n_right"))
-    dealt = placed.join(stage.put(sizes.where("n_left > 0"), "sizes"), "cell")
-    # A row stands on the right against every block of members; a member also on the left against every block of rows.
-    draw = F.xxhash64("key")
-    right = F.transform(F.sequence(F.lit(0), F.col("n_left") - 1), lambda i: F.struct(F.lit(1).alias("side"), i.alias("i"), F.pmod(draw, F.col("n_right")).cast("int").alias("j")))
-    left = F.transform(F.sequence(F.lit(0), F.col("n_right") - 1), lambda j: F.struct(F.lit(0).alias("side"), F.pmod(draw, F.col("n_left")).cast("int").alias("i"), j.alias("j")))
-    dealt = dealt.withColumn("deal", F.explode(F.when(member, F.concat(left, right)).otherwise(right)))
-    dealt = dealt.select("cell", F.col("deal.i").alias("i"), F.col("deal.j").alias("j"), F.col("deal.side").alias("side"), "home", F.when(F.col("deal.side") == 0, F.col("visits")).alias("visits"), "key", "copies", "vec")
-    found = stage.put(dealt.groupBy("cell", "i", "j").applyInArrow(lambda t: _compare(t, threshold, stored), "a binary, b binary, links long"), "found")
+        centres[r["dim"]] = Centres(top, _parts_of_cells(classes, r["dim"], top, stage, stored), np.linalg.eigh(sample.T @ sample)[1][:, ::-1].copy())
+    bins = _binned(_travelled(classes, centres, reach, stored).toArrow(), centres)
+    sent = spark.sparkContext.broadcast(centres)
+    placed = _placed(classes, centres, bins, reach, stored)
+    found = stage.put(placed.groupBy("i", "j").applyInArrow(lambda t: _compare(t, threshold, stored, sent.value, reach), "a binary, b binary, links long"), "found")
     links = found.where("b is null").groupBy(F.col("a").alias("key")).agg(F.sum("links").alias("links"))
     comps = connected_components(found.where("b is not null"), "a", "b", stage)
     named = classes.select("key", "copies", "id").join(links, "key", "left").join(comps, F.col("key") == F.col("node"), "left")
