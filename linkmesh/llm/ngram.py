@@ -57,6 +57,8 @@ from linkmesh.staging import Stage
 CHUNK_TOKENS = 1 << 20
 #: Tokens of a chunk that are scored at a time.
 SLICE = 1 << 17
+#: N-grams that are probed at a time.
+PIECE = 1 << 17
 PART_TOKENS = 1 << 20
 #: At most 2**HOT_BITS words have more than their share of tokens.
 HOT_BITS = 18
@@ -165,18 +167,21 @@ def build_block(grams: np.ndarray, counts: np.ndarray, probes: tuple[int, int] |
     level = levels_of(counts)
     total = len(grams) * probes[0] + int(np.maximum(level - 1, 0).sum()) * probes[1]
     block = np.zeros(_block_words(int(np.ceil(total / np.log(2)))), np.uint64)
-    order = np.argsort(_Spots(grams, len(block)).base)
-    spots, level = _Spots(grams[order], len(block)), level[order]
-    for at in range(1, int(level.max(initial=0)) + 1):
-        spots.keep(level >= at, False)
-        level = level[level >= at]
-        spots.begin(at)
-        for _ in range(probes[at > 1] // 4):
-            place, mask = spots.next()
-            while len(place):  # of masks for one word a store keeps the last; the others are stored again
-                block[place] |= mask
-                left = block[place] & mask != mask
-                place, mask = place[left], mask[left]
+    for low in range(0, len(grams), PIECE):
+        spots, own = _Spots(grams[low : low + PIECE], len(block)), level[low : low + PIECE]
+        order = np.argsort(spots.base)
+        spots.keep(order, False)
+        own = own[order]
+        for at in range(1, int(own.max(initial=0)) + 1):
+            spots.keep(own >= at, False)
+            own = own[own >= at]
+            spots.begin(at)
+            for _ in range(probes[at > 1] // 4):
+                place, mask = spots.next()
+                while len(place):  # of masks for one word a store keeps the last; the others are stored again
+                    block[place] |= mask
+                    left = block[place] & mask != mask
+                    place, mask = place[left], mask[left]
     return block.view(np.uint8)
 
 
@@ -193,12 +198,18 @@ def probe_levels(grams: np.ndarray, shard: Shard, part_bits: int, part: np.ndarr
 
     ``held``: levels that are known to be in the shard and need no probes.
     """
-    probes = probes or PROBES
+    out = np.zeros(len(grams), np.uint8)
+    for low in range(0, len(grams), PIECE):  # pieces bound the memory of the probes
+        some = slice(low, low + PIECE)
+        own = _lead(grams[some], part_bits) if part is None else part[some]
+        out[some] = _probe_piece(grams[some], shard, own, probes or PROBES, None if held is None else held[some])
+    return out
+
+
+def _probe_piece(grams: np.ndarray, shard: Shard, part: np.ndarray, probes: tuple[int, int], held: np.ndarray | None) -> np.ndarray:
     out = np.zeros(len(grams), np.uint8)
     if held is not None:
         out[:] = held
-    if part is None:
-        part = _lead(grams, part_bits)
     waiting = np.flatnonzero(shard.bits[part] > 0)
     own = part[waiting]
     spots = _Spots(grams[waiting], shard.bits[own] // 64, shard.offset[own] // 8)
@@ -310,10 +321,25 @@ class _Chunk:
 
     def pairs(self, chosen: np.ndarray | slice = slice(None)) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(first, hash, inverse, count) of the distinct bigrams that end at the chosen tokens, by first word."""
-        both = self.before[chosen].astype(np.int64) * len(self.vocab) + self.code[chosen]
-        both, inverse, count = np.unique(both, return_inverse=True, return_counts=True)
+        both = self.before[chosen].astype(np.int64)
+        both *= len(self.vocab)
+        both += self.code[chosen]
+        order = np.argsort(both)
+        both = both[order]
+        new = np.ones(len(both), bool)
+        new[1:] = both[1:] != both[:-1]
+        inverse = np.empty(len(both), np.int32)
+        inverse[order] = np.cumsum(new, dtype=np.int32) - 1
+        del order
+        at = np.flatnonzero(new)
+        count, both = np.diff(np.append(at, len(both))), both[at]
         first = both // len(self.vocab)
-        return first, pair_hash(self.firsts[first], self.vocab[both % len(self.vocab)]), inverse, count
+        both -= first * len(self.vocab)
+        grams = np.empty(len(both), np.uint64)
+        for low in range(0, len(both), PIECE):
+            some = slice(low, low + PIECE)
+            grams[some] = pair_hash(self.firsts[first[some]], self.vocab[both[some]])
+        return first, grams, inverse, count
 
     def levels(self, shard: Shard, hot: Hot, part_bits: int, probes: tuple[int, int]) -> np.ndarray:
         """Level that the shard holds for the bigram of each token."""
@@ -321,6 +347,7 @@ class _Chunk:
         here = ((shard.bits > 0)[_lead(self.firsts, part_bits)] | (width > 0))[self.before]
         first, grams, inverse, _ = self.pairs(here)
         part = _parts_of(self.firsts[first], width[first], grams, part_bits)
+        del first
         out = np.zeros(len(self.code), np.uint8)
         out[here] = probe_levels(grams, shard, part_bits, part, probes)[inverse]
         return out
@@ -439,9 +466,11 @@ def _pair_totals(counted: DataFrame, hot: Hot, probes: tuple[int, int]) -> DataF
         counts, _ = _joined(group.column("counts"), np.uint32)
         names, word = np.unique(words, return_inverse=True)
         keys, code = np.unique(grams, return_inverse=True)
+        del grams, words
         seen = np.bincount(code, weights=counts, minlength=len(keys)).astype(np.int64)
         first = np.zeros(len(keys), np.int64)
         first[code] = np.repeat(word, runs)
+        del code, counts, runs
         block = build_block(keys, seen, probes)
         whole = Shard(block, np.zeros(1, np.int64), np.array([8 * len(block)]))
         read = level_counts()[probe_levels(keys, whole, 0, probes=probes, held=levels_of(seen))]
