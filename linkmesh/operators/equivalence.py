@@ -17,6 +17,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -238,16 +239,43 @@ def extend_catalog(catalog: DataFrame, new_links: DataFrame, method: str = "hook
     return old.unionByName(fresh)
 
 
-def closure_recursive_sql(spark: SparkSession, chains: DataFrame, max_depth: int = 1000) -> DataFrame:
-    """Catalog of oriented chains u < v, where each uri has at most one predecessor, by a recursive query."""
-    chains.select("u", "v").distinct().createOrReplaceTempView("linkmesh_chains")
-    return spark.sql(
-        f"""WITH RECURSIVE reach(root, uri, depth) MAX RECURSION LEVEL {max_depth + 1} AS (
-              SELECT u, u, 0 FROM linkmesh_chains WHERE u NOT IN (SELECT v FROM linkmesh_chains)
-              UNION ALL
-              SELECT r.root, c.v, r.depth + 1 FROM reach r JOIN linkmesh_chains c ON c.u = r.uri WHERE r.depth < {max_depth})
-            SELECT uri, min(root) AS class_id FROM reach GROUP BY uri"""
-    )
+def closure_recursive_sql(spark: SparkSession, chains: DataFrame) -> DataFrame:
+    """Catalog of oriented chains u < v, where each uri has at most one predecessor, by a recursive query.
+
+    Jumps of 1, 2, 4, ... links are joined from those of half the length. The query descends
+    from each root by jumps that get shorter, so that it reaches every uri once, by the binary
+    digits of its depth, and recurses as often as the longest chain's depth has digits.
+    """
+    stage = Stage(spark, "catalog-recursive")
+    step = stage.put(chains.select("u", "v").where("u is not null and v is not null").distinct(), "links")
+    links, limit = step, step.count()
+    jumps = [step.withColumn("step", F.lit(0))]
+    while not step.isEmpty():
+        if 1 << len(jumps) - 1 > limit:
+            raise ValueError("the links form a cycle")
+        step = stage.put(step.select("u", F.col("v").alias("w")).join(step.select(F.col("u").alias("w"), "v"), "w").select("u", "v"), f"jumps{len(jumps)}")
+        jumps.append(step.withColumn("step", F.lit(len(jumps))))
+    reduce(DataFrame.unionAll, jumps).createOrReplaceTempView("linkmesh_jumps")
+    links.createOrReplaceTempView("linkmesh_chains")
+    held = spark.conf.get("spark.sql.cteRecursionRowLimit", None)
+    # A large catalog has more rows than a session lets a recursion give.
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "-1")
+    try:
+        return stage.put(
+            spark.sql(
+                f"""WITH RECURSIVE reach(root, uri, step) MAX RECURSION LEVEL {len(jumps) + 1} AS (
+                      SELECT DISTINCT c.u, c.u, {len(jumps)} FROM linkmesh_chains c LEFT ANTI JOIN linkmesh_chains p ON p.v = c.u
+                      UNION ALL
+                      SELECT r.root, j.v, j.step FROM reach r JOIN linkmesh_jumps j ON j.u = r.uri AND j.step < r.step)
+                    SELECT uri, min(root) AS class_id FROM reach GROUP BY uri"""
+            ),
+            "catalog",
+        )
+    finally:
+        if held is None:
+            spark.conf.unset("spark.sql.cteRecursionRowLimit")
+        else:
+            spark.conf.set("spark.sql.cteRecursionRowLimit", held)
 
 
 def with_class_numbers(catalog: DataFrame, kind: str = "dense") -> DataFrame:

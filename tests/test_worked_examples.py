@@ -79,6 +79,13 @@ def test_catalog_extension_equals_one_build_and_is_idempotent(spark):
     assert as_dict(equivalence.extend_catalog(both, links), "uri", "class_id") == whole
 
 
+def test_recursive_catalog_of_chains_deeper_than_1000(spark):
+    rows = [(f"a{i:05}", f"a{i + 1:05}") for i in range(2500)] + [("b0", "b1"), ("b0", "b2"), ("b2", "b3"), ("b2", "b4"), (None, "c0"), ("b2", "b4")]
+    found = as_dict(equivalence.closure_recursive_sql(spark, spark.createDataFrame(rows, "u string, v string")), "uri", "class_id")
+    assert found == {f"a{i:05}": "a00000" for i in range(2501)} | {f"b{i}": "b0" for i in range(5)}
+    assert equivalence.closure_recursive_sql(spark, spark.createDataFrame([], "u string, v string")).count() == 0
+
+
 def test_depth_first_search_refuses_large_graphs():
     with pytest.raises(MemoryError):
         equivalence.dfs_components([("a", "b")] * 11, most=10)
