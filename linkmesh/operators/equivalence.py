@@ -30,6 +30,9 @@ from linkmesh.staging import Stage
 
 #: Links that a single process may hold.
 LOCAL_LIMIT = 10_000_000
+#: Members of a block of a class whose pairs are listed, and pairs that a task gives.
+PAIR_BLOCK = 1024
+PAIRS_IN_TASK = 1_000_000
 
 
 def equivalence_links(triples: DataFrame, predicate: str) -> DataFrame:
@@ -326,12 +329,24 @@ def inferred_links(catalog: DataFrame, links: DataFrame) -> DataFrame:
     return pairs.crossJoin(closed).select("asserted", (F.col("closed") - F.col("asserted")).alias("inferred"), F.round(100 * (F.col("closed") - F.col("asserted")) / F.col("asserted"), 6).alias("pct"))
 
 
-def closure_pairs(catalog: DataFrame, most: int = 1_000_000) -> DataFrame:
-    """All unordered pairs of the closure; refuses more than ``most``."""
-    size = catalog.groupBy("class_id").agg(F.count("*").alias("k")).agg(F.sum(F.expr("k * (k - 1) div 2")).alias("n")).first()["n"] or 0
-    if size > most:
-        raise ValueError(f"the closure has {size} pairs, more than {most}")
-    return catalog.join(catalog.select(F.col("uri").alias("other"), "class_id"), "class_id").where("uri < other").select("uri", "other")
+def closure_pairs(catalog: DataFrame) -> DataFrame:
+    """All unordered pairs of the closure.
+
+    Members of a class are dealt to blocks, and two blocks meet in one row, so that a large
+    class is spread over tasks that give about ``PAIRS_IN_TASK`` pairs each.
+    """
+    stage = Stage(catalog.sparkSession, "closure-pairs")
+    sizes = stage.put(catalog.groupBy("class_id").agg(F.count("*").alias("k")).where("k > 1"), "sizes")
+    pairs = sizes.agg(F.sum(F.expr("k / 2 * (k - 1)"))).first()[0] or 0
+    tasks = min(max(1, int(pairs // PAIRS_IN_TASK)), 100_000)
+    blocks = sizes.select("class_id", F.ceil(F.col("k") / PAIR_BLOCK).cast("int").alias("blocks"))
+    dealt = catalog.join(blocks, "class_id").withColumn("i", F.pmod(F.xxhash64("uri"), F.col("blocks")).cast("int"))
+    held = stage.put(dealt.groupBy("class_id", "blocks", "i").agg(F.collect_list("uri").alias("members")), "blocks")
+    ours = held.select("class_id", "i", F.col("members").alias("ours"), F.explode(F.sequence("i", F.col("blocks") - 1)).alias("j"))
+    met = ours.join(held.select("class_id", F.col("i").alias("j"), F.col("members").alias("theirs")), ["class_id", "j"])
+    met = met.repartition(tasks, "class_id", "i", "j")
+    each = met.select("i", "j", "theirs", F.explode("ours").alias("x")).select("i", "j", "x", F.explode("theirs").alias("y"))
+    return each.where("i < j or x < y").select(F.least("x", "y").alias("uri"), F.greatest("x", "y").alias("other"))
 
 
 def catalog_stats(catalog: DataFrame, links: DataFrame) -> DataFrame:

@@ -86,6 +86,17 @@ def test_recursive_catalog_of_chains_deeper_than_1000(spark):
     assert equivalence.closure_recursive_sql(spark, spark.createDataFrame([], "u string, v string")).count() == 0
 
 
+def test_closure_pairs_are_all_given(spark, monkeypatch):
+    catalog = spark.range(1500).selectExpr("concat('u', id) as uri", "'u0' as class_id").unionAll(spark.sql("select 'x', 'x' union all select 'y', 'x' union all select 'z', 'z'"))
+    pairs = equivalence.closure_pairs(catalog)
+    assert pairs.count() == 1500 * 1499 // 2 + 1 and pairs.where("uri < other").distinct().count() == 1500 * 1499 // 2 + 1
+    monkeypatch.setattr(equivalence, "PAIR_BLOCK", 7)
+    monkeypatch.setattr(equivalence, "PAIRS_IN_TASK", 1000)
+    pairs = equivalence.closure_pairs(catalog.where("uri < 'u13'"))
+    members = sorted(r["uri"] for r in catalog.where("class_id = 'u0' and uri < 'u13'").collect())
+    assert sorted(map(tuple, pairs.collect())) == list(itertools.combinations(members, 2))
+
+
 def test_depth_first_search_refuses_large_graphs():
     with pytest.raises(MemoryError):
         equivalence.dfs_components([("a", "b")] * 11, most=10)
