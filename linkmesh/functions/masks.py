@@ -1,7 +1,8 @@
 """Sets of datasets as bit masks.
 
 ``long`` holds up to 63 datasets in one BIGINT and stays in generated code; ``words`` holds
-more in a struct of BIGINTs; ``ids`` is a sorted array of dataset numbers (a posting list),
+more in a struct of BIGINTs, or beyond ``MOST_WORDS`` of them in a sorted array of those that
+are not zero, with their numbers; ``ids`` is a sorted array of dataset numbers (a posting list),
 for very many datasets of which an element has few. Bits are numbered from 0 in the order
 of the dataset ids.
 """
@@ -13,8 +14,11 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, StructType
 
 LONG_BITS = 63
+#: Words of a mask that are columns of their own; with more, only words that are not zero are kept.
+MOST_WORDS = 64
 
 
 def bit(position: Column | int) -> Column:
@@ -88,6 +92,11 @@ class MaskCodec:
             out = rows.groupBy(element).agg(F.sort_array(F.collect_set(position)).alias("mask"))
             return out.withColumn("card", F.size("mask"))
         zero = F.lit(0).cast("long")
+        if self.words > MOST_WORDS:
+            word = F.floor(F.col(position) / LONG_BITS).cast("int").alias("word")
+            held = rows.groupBy(element, word).agg(collect_mask(F.col(position) % LONG_BITS).alias("bits"))
+            out = held.groupBy(element).agg(F.sort_array(F.collect_list(F.struct("word", "bits"))).alias("mask"), F.sum(F.bit_count("bits")).cast("int").alias("card"))
+            return out.select(element, "mask", "card")
         parts = [F.coalesce(F.bit_or(F.when(F.floor(F.col(position) / LONG_BITS) == w, bit(F.col(position) % LONG_BITS))), zero).alias(f"w{w}") for w in range(self.words)]
         out = rows.groupBy(element).agg(*parts)
         names = [f"w{w}" for w in range(self.words)]
@@ -99,10 +108,26 @@ class MaskCodec:
             return includes(mask, mask_of(members))
         if self.encoding == "ids":
             return F.size(F.array_intersect(mask, F.array(*[F.lit(m) for m in members]))) == len(set(members))
-        tests = [includes(mask[f"w{w}"], mask_of([m % LONG_BITS for m in members if m // LONG_BITS == w])) for w in range(self.words)]
+        wanted = {w: mask_of([m % LONG_BITS for m in members if m // LONG_BITS == w]) for w in range(self.words)}
+        if self.words > MOST_WORDS:
+            def held(w: int, m: int) -> Column:
+                return F.exists(mask, lambda x: (x["word"] == w) & includes(x["bits"], m))
+
+            return reduce(lambda a, b: a & b, [held(w, m) for w, m in wanted.items() if m], F.lit(True))
+        tests = [includes(mask[f"w{w}"], m) for w, m in wanted.items()]
         return reduce(lambda a, b: a & b, tests)
 
 
+def word(index: DataFrame, number: int, mask: str = "mask") -> Column:
+    """One word of the masks of an index, of any encoding by words; 0 where there is none."""
+    kind, zero = index.schema[mask].dataType, F.lit(0).cast("long")
+    if isinstance(kind, ArrayType):
+        return F.coalesce(F.get(F.filter(mask, lambda x: x["word"] == number), F.lit(0))["bits"], zero)
+    if isinstance(kind, StructType):
+        return F.col(mask)[f"w{number}"] if number < len(kind.fields) else zero
+    return F.col(mask) if number == 0 else zero
+
+
 def with_bits(occurrences: DataFrame) -> DataFrame:
     """Datasets and their positions: (dataset_id, bit), numbered by id."""
     ids = occurrences.select("dataset_id").distinct()

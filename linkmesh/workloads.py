@@ -431,10 +431,7 @@ def _(spark, sf_dir):
 def _(spark, sf_dir):
     bed = Bed(spark, sf_dir, "supply")
     index = elements.build_element_index(bed.occ, bed.catalog, bits=bed.bits)
-    # The collection may be small enough for one word.
-    names = index.schema["mask"].dataType
-    w = [F.col("mask")[f"w{i}"] for i in range(2)] if hasattr(names, "fields") else [F.col("mask"), F.lit(0).cast("long")]
-    return index.select("element", w[0].alias("w0"), w[1].alias("w1"), F.col("card").cast("long").alias("card"))
+    return index.select("element", masks.word(index, 0).alias("w0"), masks.word(index, 1).alias("w1"), F.col("card").cast("long").alias("card"))
 
 
 @query("probe_one_dataset", ctes("lines_unlinked") + ", u as (select distinct uri from occ where dataset_id = 3) select uri, uri in (select uri from occ where dataset_id = 5) as answer from u")

@@ -252,6 +252,16 @@ def test_mask_encodings(spark, n):
         assert [r["element"] for r in built.where(codec.includes(F.col("mask"), [0, n - 1])).collect()] == ["x"]
 
 
+def test_masks_of_very_many_datasets(spark):
+    n = 60_000
+    rows = [("x", 0), ("x", 62), ("x", 63), ("x", n - 1), ("x", 0), ("y", 3), ("y", 125), ("z", 126), ("z", 5000)]
+    codec = masks.MaskCodec(n)
+    built = codec.build(spark.createDataFrame(rows, "element string, bit int"), "element", "bit")
+    assert {r["element"]: (r["w0"], r["w1"], r["card"]) for r in built.select("element", "card", masks.word(built, 0).alias("w0"), masks.word(built, 1).alias("w1")).collect()} == {"x": (1 | 1 << 62, 1, 4), "y": (8, 1 << 62, 2), "z": (0, 0, 2)}
+    assert [r["element"] for r in built.where(codec.includes(F.col("mask"), [0, 63, n - 1])).collect()] == ["x"]
+    assert built.where(codec.includes(F.col("mask"), [])).count() == 3
+
+
 # --- Questions.
 
 
