@@ -66,6 +66,10 @@ BROADCAST_IDS = 1_000_000
 #: Holders of two shingles up to this number meet as pairs; more of them meet in blocks.
 PAIRED = 64
 BLOCK = 2048
+#: Blocks of crowds that one task is to look at.
+VISITS_IN_TASK = 16
+#: Candidates of one visitor that are verified together at first, and at most.
+TOGETHER = 8, 512
 #: Shingles of pairs that get codes together.
 SHINGLES = 1 << 20
 _SCRAMBLE = 0x9E3779B1 & 0xFFFFFF | 1
@@ -306,6 +310,26 @@ class Codes:
         self._in = np.zeros(len(known), bool)
         self._at = np.zeros(len(known), np.int64)
         self._count = np.arange(max(map(len, runs), default=0))
+        self._earlier: dict[int, np.ndarray] = {}
+
+    def earlier(self, i: int) -> np.ndarray:
+        """For every place of run ``i`` the place before it that holds the same shingle, or -1."""
+        if i not in self._earlier:
+            run = self.runs[i]
+            order = np.argsort(run, kind="stable")
+            again = np.flatnonzero(run[order][1:] == run[order][:-1])
+            self._earlier[i] = out = np.full(len(run), -1, np.int32)
+            out[order[again + 1]] = order[again]
+        return self._earlier[i]
+
+    def among(self, a: np.ndarray, others: list[np.ndarray]) -> tuple[np.ndarray, list[np.ndarray], int]:
+        """``a`` and parts of other runs as the numbers below n of the shingles in ``a``; n, the last result, is for all others."""
+        known, own = np.unique(a, return_inverse=True)
+        self._at[known] = np.arange(len(known))
+        self._in[known] = True
+        out = [np.where(self._in[x], self._at[x], len(known)) for x in others]
+        self._in[known] = False
+        return own, out, len(known)
 
     def inside(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Which places of ``a`` hold a shingle of ``b``."""
@@ -381,6 +405,124 @@ def verify(a: np.ndarray, b: np.ndarray, least: int, percent: int = PERCENT, cod
     return sorted(out)
 
 
+def _stretches(hits: np.ndarray, low: np.ndarray, high: np.ndarray, penalty: np.ndarray, least: int, longest: bool) -> tuple[np.ndarray, np.ndarray]:
+    """For each row of hits, within [low, high), what ``_best_stretch`` or ``_longest_stretch`` gives; nothing gives no length."""
+    rows, size = hits.shape
+    place, row = np.arange(size + 1, dtype=np.int32), np.arange(rows)
+    low, high = low[:, None], high[:, None]
+    # Any penalty beyond the length leaves runs of hits only.
+    cost = -np.minimum(penalty, size + 1).astype(np.int32)[:, None]
+    score = np.zeros((rows, size + 1), np.int32)
+    step = np.where(hits, np.int32(1), cost)
+    if low.any() or (high < size).any():
+        step *= (place[:-1] >= low) & (place[:-1] < high)
+    np.cumsum(step, axis=1, out=score[:, 1:])
+    if longest:
+        start, end = np.zeros(rows, np.int64), np.zeros(rows, np.int64)
+        floor = np.minimum.accumulate(score, axis=1)
+        # Outside of [low, high) scores stay as they are, so this leaves out only rows without such a stretch.
+        some = (score[:, least:] >= floor[:, : max(size + 1 - least, 0)]).any(axis=1)
+        if not some.all():
+            if some.any():
+                start[some], end[some] = _stretches(hits[some], low[some, 0], high[some, 0], penalty[some], least, longest)
+            return start, end
+        span = 2 * (int(-cost.min(initial=-1)) + 2) * (size + 2)
+        floor = np.minimum.accumulate(np.where(place >= low, score, span // 2 - 1), axis=1)
+        start = np.searchsorted((row[:, None] * span - floor).ravel(), (row[:, None] * span - score).ravel(), side="left").reshape(score.shape) - row[:, None] * (size + 1)
+        end = np.where((place >= low) & (place <= high), place - start, -1).argmax(axis=1)
+        return start[row, end], end
+    floor = np.minimum.accumulate(score[:, :-1], axis=1)
+    gain = score[:, 1:] - floor
+    end = gain.argmax(axis=1)
+    least = (score[:, :-1] == floor[row, end][:, None]) & (place[:-1] <= end[:, None])
+    start = size - 1 - least[:, ::-1].argmax(axis=1)
+    return start, np.where(gain[row, end] > 0, end + 1, start)
+
+
+def verify_many(
+    codes: Codes, m: int, others: list[int], least: int, percent: int = PERCENT, new: np.ndarray | None = None, spots: np.ndarray | None = None
+) -> list[list[tuple[int, int, int, int, float]]]:
+    """What ``verify`` gives for run ``m`` of ``codes`` and each of the other runs, with all of these in arrays.
+
+    With ``new`` and ``spots``, only stretches that hold a place marked in ``new`` or both places of a spot need to be given.
+    """
+    own, numbers, none = codes.among(codes.runs[m], [codes.runs[n] for n in others])
+    size, out = len(own), [[] for _ in others]
+    lengths = np.array([len(x) for x in numbers], np.int32)
+    if size < least or not lengths.any():
+        return out
+    held = np.arange(lengths.max()) < lengths[:, None]
+    theirs, past = np.full(held.shape, none), np.full(held.shape, -1, np.int32)
+    theirs[held], past[held] = np.concatenate(numbers), np.concatenate([codes.earlier(n) for n in others])
+    known = np.zeros((len(others), none + 1), bool)
+    known[np.arange(len(others))[:, None], theirs] = True
+    known[:, none] = False
+    shared = known[:, own]
+    place, before = np.arange(size, dtype=np.int32), codes.earlier(m)
+    number = np.concatenate([np.zeros((len(others), 1), np.int32), np.cumsum(shared, axis=1, dtype=np.int32)], axis=1)
+
+    marked = np.concatenate([[0], np.cumsum(new)]) if new is not None else None
+
+    def rounds(tasks: tuple[np.ndarray, ...], penalties: tuple[int, ...], longest: bool, later: list | None = None) -> np.ndarray:
+        """Look at parts (pair, lo, hi, level) and what is left of them; tells pairs of which the first part was found.
+
+        Parts that need not be given are put off to ``later``.
+        """
+        whole, first = np.zeros(len(others), bool), True
+        pair, lo, hi, level = tasks
+        while True:
+            # Stretches that score at least zero under the lightest penalty hold three hits in four places.
+            some = (hi - lo >= least) & (4 * (number[pair, hi] - number[pair, lo]) >= 3 * least)
+            pair, lo, hi, level = (x[some] for x in (pair, lo, hi, level))
+            if later is not None and marked is not None:
+                some = marked[hi] > marked[lo]
+                some |= ((spots[:, 0] >= lo[:, None]) & (spots[:, 1] < hi[:, None])).any(axis=1)
+                later.append(tuple(x[~some] for x in (pair, lo, hi, level)))
+                pair, lo, hi, level = (x[some] for x in (pair, lo, hi, level))
+            if not len(pair):
+                return whole
+            penalty = np.array(penalties)[level]
+            start, end = _stretches(shared[pair], lo, hi, penalty, least, longest)
+            some = end - start >= least
+            pair, lo, hi, level, penalty, start, end = (x[some] for x in (pair, lo, hi, level, penalty, start, end))
+            part = (place >= start[:, None]) & (place < end[:, None])
+            known = np.zeros((len(pair), none + 1), bool)
+            row, column = np.nonzero(part)
+            known[row, own[column]] = True
+            hits = known[np.arange(len(pair))[:, None], theirs[pair]]
+            t, u = _stretches(hits, np.zeros_like(start), lengths[pair], penalty, least, longest)
+            other = np.arange(theirs.shape[1], dtype=np.int32)
+            other = (other >= t[:, None]) & (other < u[:, None]) & (past[pair] < t[:, None])
+            both = np.count_nonzero(other & hits, axis=1)
+            united = np.count_nonzero(part & (before < start[:, None]), axis=1) + np.count_nonzero(other, axis=1) - both
+            found = (u - t >= least) & (100 * both >= percent * united)
+            for i in np.flatnonzero(found):
+                out[pair[i]].append((int(start[i]), int(end[i]), int(t[i]), int(u[i]), float(both[i] / united[i])))
+            if first:
+                whole[pair[found]], first = True, False
+            again = ~found & (level < len(penalties) - 1)
+            pair, lo, hi, level = (np.concatenate(x) for x in ((pair[again], pair, pair), (start[again], lo, end), (end[again], start, hi), (level[again] + 1, level, level)))
+            lo, hi = lo.astype(np.int32), hi.astype(np.int32)
+
+    def wholes(pair: np.ndarray) -> tuple[np.ndarray, ...]:
+        return pair, np.zeros(len(pair), np.int32), np.full(len(pair), size, np.int32), np.zeros(len(pair), np.int32)
+
+    def unfound() -> np.ndarray:
+        return np.array([not x for x in out])
+
+    later: list[tuple[np.ndarray, ...]] = []
+    rounds(wholes(np.arange(len(others))), (3, 8, 1 << 24), False, later)
+    # What was put off may tell whether the longest stretches are to be looked at.
+    if later:
+        pair, *rest = (np.concatenate(x) for x in zip(*later))
+        some = unfound()[pair]
+        rounds((pair[some], *(x[some] for x in rest)), (3, 8, 1 << 24), False)
+    rest = np.flatnonzero(unfound())
+    whole = rounds(wholes(rest), (6,), True, [])
+    rounds(wholes(rest[~whole[rest]]), (3,), True, [])
+    return [sorted(x) for x in out]
+
+
 def _flat(lists: pa.ListArray) -> tuple[np.ndarray, list[np.ndarray]]:
     """Of lists of structs: the row of each struct, and the fields; a null list counts as empty."""
     sizes = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
@@ -719,6 +861,7 @@ def _visit(group: pa.Table, width: int, least: int, percent: int) -> list[tuple]
             mine, column = grid(row, own, used, len(some))
             theirs = np.minimum(grid(row_q, own_q, used, len(others))[0], 1)
             hits = mine @ theirs.T
+            theirs = theirs > 0
             # Sides of the least length without repeated shingles share at least 6 in 7 of it.
             plain = single[some][:, None] & single[others][None, :]
             ok = np.where(plain, 7 * hits >= 6 * least, 4 * hits >= 3 * least)
@@ -728,8 +871,10 @@ def _visit(group: pa.Table, width: int, least: int, percent: int) -> list[tuple]
                 m, best = int(some[i]), np.flatnonzero(ok[i])
                 # Holders of both shingles of an open spot.
                 spot = column[ends[i] : ends[i + 1]][left[m] - lo[m]]
-                best = best[((theirs[best][:, spot[:, 0]] > 0) & (theirs[best][:, spot[:, 1]] > 0)).any(axis=1)]
-                same = theirs[best][:, column[ends[i] : ends[i + 1]]] > 0
+                best = best[(theirs[best[:, None], spot[:, 0]] & theirs[best[:, None], spot[:, 1]]).any(axis=1)]
+                if not len(best):
+                    continue
+                same = theirs[best[:, None], column[ends[i] : ends[i + 1]]]
                 new = touching(m)
                 # Only a stretch of the least length with three quarters of hits can be a passage; if it is
                 # plain, 3 * (united - shared) <= shared with ``least`` on the other side asks for more.
@@ -747,32 +892,50 @@ def _visit(group: pa.Table, width: int, least: int, percent: int) -> list[tuple]
                     within = reach[fits]
                     best, same = best[fits], same[fits]
                 order = np.argsort(-hits[i, best], kind="stable")
-                for j, reach in zip(best[order], within[order]):
-                    if not (reach & new).any():
-                        continue
-                    n, spot = others[j], column[ends[i] : ends[i + 1]][left[m] - lo[m]]
-                    if not ((theirs[j, spot[:, 0]] > 0) & (theirs[j, spot[:, 1]] > 0)).any():
-                        continue
-                    x, y, x0 = runs[m], runs[n], int(lo[m])
-                    if name[m] == name[n]:
-                        middle = int(at[m] + at[n]) // 2 + 1
-                        x0 = max(x0, middle)
-                        x, y = x[x0 - lo[m] :], y[: max(middle - width - int(lo[n]) + 1, 0)]
-                    elif same_run[n] in looked[m]:
-                        continue  # an equal run gave all rows that this one would give
-                    else:
-                        looked[m].add(same_run[n])
-                    if len(x) < least or len(y) < least:
-                        continue
-                    for s, e, t, u, sim in verify(x, y, least, percent, codes_all):
-                        own = bare[m][x0 - lo[m] + s : x0 - lo[m] + e + width - 1]
-                        left[m] = left[m][(left[m][:, 0] < x0 + s) | (left[m][:, 1] >= x0 + e)]
-                        if own.any():
-                            own[:] = False
+                best, within, step = best[order], within[order], TOGETHER[0]
+                spots_at = column[ends[i] : ends[i + 1]]
+
+                def useful(js: np.ndarray, reach: np.ndarray) -> np.ndarray:
+                    """Members that hold both shingles of an open spot and can give a row for a word that no row covers."""
+                    spot = spots_at[left[m] - lo[m]]
+                    return (reach & new).any(axis=1) & (theirs[js[:, None], spot[:, 0]] & theirs[js[:, None], spot[:, 1]]).any(axis=1)
+
+                while len(best) and len(left[m]):
+                    js, reach, best, within = best[:step], within[:step], best[step:], within[step:]
+                    step = min(8 * step, TOGETHER[1])
+                    may = useful(js, reach)
+                    js, reach = js[may], reach[may]
+                    # Of equal runs one gives all rows that the others would give.
+                    fresh = {}
+                    for n in others[js].tolist():
+                        if name[m] != name[n] and same_run[n] not in looked[m] and min(sizes[m], sizes[n]) >= least:
+                            fresh.setdefault(same_run[n], n)
+                    found = dict(zip(fresh.values(), verify_many(codes_all, m, list(fresh.values()), least, percent, new, left[m] - lo[m]) if fresh else []))
+                    still = np.ones(len(js), bool)
+                    for k, n in enumerate(others[js].tolist()):
+                        if not still[k]:
+                            continue
+                        x0 = int(lo[m])
+                        if name[m] == name[n]:
+                            middle = int(at[m] + at[n]) // 2 + 1
+                            x0 = max(x0, middle)
+                            x, y = runs[m][x0 - lo[m] :], runs[n][: max(middle - width - int(lo[n]) + 1, 0)]
+                            passages = verify(x, y, least, percent, codes_all) if min(len(x), len(y)) >= least else []
+                        else:
+                            looked[m].add(same_run[n])
+                            passages = found.get(n, [])
+                        changed = False
+                        for s, e, t, u, sim in passages:
+                            own = bare[m][x0 - lo[m] + s : x0 - lo[m] + e + width - 1]
+                            outside = (left[m][:, 0] < x0 + s) | (left[m][:, 1] >= x0 + e)
+                            if not outside.all():
+                                left[m], changed = left[m][outside], True
+                            if own.any():
+                                own[:], changed = False, True
+                                rows.append((int(name[m]), x0 + s, x0 + e + width - 1, int(name[n]), int(lo[n]) + t, int(lo[n]) + u + width - 1, sim))
+                        if changed:
                             new = touching(m)
-                            rows.append((int(name[m]), x0 + s, x0 + e + width - 1, int(name[n]), int(lo[n]) + t, int(lo[n]) + u + width - 1, sim))
-                    if not len(left[m]):
-                        break
+                            still = useful(js, reach)
     return rows
 
 
@@ -920,7 +1083,8 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
 
     stage.drop(both)
     crowds = member.groupBy("crowd").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.ceil(F.count_if("open") / BLOCK).cast("int").alias("visits"))
-    member = member.join(stage.put(crowds.where("visits > 0"), "crowds"), "crowd")
+    crowds = stage.put(crowds.where("visits > 0"), "crowds")
+    member = member.join(crowds, "crowd")
     fields = {"crowd": pa.int64(), "at": pa.int32(), "to": pa.int32(), "open": pa.bool_(), "blocks": pa.int32(), "visits": pa.int32(), "spots": pa.list_(pa.int32())}
     member = member.groupBy("id").agg(F.collect_list(F.struct("lo", "hi", *fields)).alias("places")).join(covered, "id", "left")
 
@@ -950,6 +1114,9 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     def visited(group: pa.Table) -> pa.Table:
         return pa.Table.from_batches([told(_visit(group, width, least, percent))])
 
+    # The time of a block does not follow its bytes: a number of partitions by blocks keeps them from being read by one task.
+    blocks = crowds.agg(F.sum(F.col("blocks") * F.col("visits")).alias("n")).first()["n"] or 0
+    dealt = dealt.repartition(min(max(1, blocks // VISITS_IN_TASK), 100_000), "crowd", "i", "j")
     more = more.unionAll(dealt.groupBy("crowd", "i", "j").applyInArrow(visited, shape))
     more = stage.put(more.distinct(), "more")
     stage.drop(sided, texts, members, pairs, regions)
