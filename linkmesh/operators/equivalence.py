@@ -32,6 +32,8 @@ from linkmesh.staging import Stage
 LOCAL_LIMIT = 10_000_000
 #: Members of a block of a class whose pairs are listed, and pairs that a task gives.
 PAIR_BLOCK = 1024
+#: Links that a recursive query closes without contracting them.
+RECURSION_LINKS = 100_000
 PAIRS_IN_TASK = 1_000_000
 
 
@@ -248,23 +250,37 @@ def closure_recursive_sql(spark: SparkSession, chains: DataFrame) -> DataFrame:
     Jumps of 1, 2, 4, ... links are joined from those of half the length. The query descends
     from each root by jumps that get shorter, so that it reaches every uri once, by the binary
     digits of its depth, and recurses as often as the longest chain's depth has digits.
+
+    More than ``RECURSION_LINKS`` links are contracted first: in each round every uri tosses a
+    coin, and those with tails whose predecessor has heads are taken out, a quarter of all. Their
+    successors follow the predecessor, and they get its class when the rest is closed.
     """
     stage = Stage(spark, "catalog-recursive")
     step = stage.put(chains.select("u", "v").where("u is not null and v is not null").distinct(), "links")
-    links, limit = step, step.count()
+    taken, limit = [], step.count()
+    while limit > RECURSION_LINKS and len(taken) < 64:
+        heads = [F.pmod(F.xxhash64(c, F.lit(len(taken))), F.lit(2)) == 1 for c in ("u", "v")]
+        out = step.where(heads[0] & ~heads[1])
+        taken.append(out)
+        stays = step.where(~(heads[0] & ~heads[1])).join(out.select(F.col("u").alias("before"), F.col("v").alias("u")), "u", "left")
+        step = stage.put(stays.select(F.coalesce("before", "u").alias("u"), "v"), "contracted")
+        limit = step.count()
+    links = step
     jumps = [step.withColumn("step", F.lit(0))]
     while not step.isEmpty():
         if 1 << len(jumps) - 1 > limit:
             raise ValueError("the links form a cycle")
         step = stage.put(step.select("u", F.col("v").alias("w")).join(step.select(F.col("u").alias("w"), "v"), "w").select("u", "v"), f"jumps{len(jumps)}")
         jumps.append(step.withColumn("step", F.lit(len(jumps))))
-    reduce(DataFrame.unionAll, jumps).createOrReplaceTempView("linkmesh_jumps")
+    # Each round of the recursion reads all jumps: a table of few files keeps rounds short.
+    files = spark.sparkContext.defaultParallelism
+    stage.put(reduce(DataFrame.unionAll, jumps).repartition(files, "u"), "all-jumps").createOrReplaceTempView("linkmesh_jumps")
     links.createOrReplaceTempView("linkmesh_chains")
     held = spark.conf.get("spark.sql.cteRecursionRowLimit", None)
     # A large catalog has more rows than a session lets a recursion give.
     spark.conf.set("spark.sql.cteRecursionRowLimit", "-1")
     try:
-        return stage.put(
+        catalog = stage.put(
             spark.sql(
                 f"""WITH RECURSIVE reach(root, uri, step) MAX RECURSION LEVEL {len(jumps) + 1} AS (
                       SELECT DISTINCT c.u, c.u, {len(jumps)} FROM linkmesh_chains c LEFT ANTI JOIN linkmesh_chains p ON p.v = c.u
@@ -279,6 +295,12 @@ def closure_recursive_sql(spark: SparkSession, chains: DataFrame) -> DataFrame:
             spark.conf.unset("spark.sql.cteRecursionRowLimit")
         else:
             spark.conf.set("spark.sql.cteRecursionRowLimit", held)
+    for out in reversed(taken):
+        # A predecessor without a class is a root whose links were all taken out.
+        back = out.join(catalog.withColumnRenamed("uri", "u"), "u", "left").withColumn("root", F.coalesce("class_id", "u"))
+        alone = out.select("u").distinct().join(catalog.select(F.col("uri").alias("u")), "u", "left_anti")
+        catalog = stage.put(catalog.unionAll(back.select("v", "root")).unionAll(alone.select("u", F.col("u").alias("root"))), "catalog")
+    return catalog
 
 
 def with_class_numbers(catalog: DataFrame, kind: str = "dense") -> DataFrame:

@@ -86,6 +86,23 @@ def test_recursive_catalog_of_chains_deeper_than_1000(spark):
     assert equivalence.closure_recursive_sql(spark, spark.createDataFrame([], "u string, v string")).count() == 0
 
 
+def test_recursive_catalog_contracts_many_links(spark, monkeypatch):
+    monkeypatch.setattr(equivalence, "RECURSION_LINKS", 100, raising=False)
+    staged, put = [], equivalence.Stage.put
+
+    def noted(self, df, name, by=None):
+        out = put(self, df, name, by)
+        staged.append((name, out.count()))
+        return out
+
+    monkeypatch.setattr(equivalence.Stage, "put", noted)
+    rows = [(f"a{i:05}", f"a{i + 1:05}") for i in range(300)] + [(f"b{(i - 1) // 3}", f"b{i}") for i in range(1, 100)] + [(f"c{i}", f"d{i}") for i in range(40)]
+    found = as_dict(equivalence.closure_recursive_sql(spark, spark.createDataFrame(rows, "u string, v string")), "uri", "class_id")
+    assert found == {f"a{i:05}": "a00000" for i in range(301)} | {f"b{i}": "b0" for i in range(100)} | {f"{x}{i}": f"c{i}" for i in range(40) for x in "cd"}
+    # The jumps are those of the links that are left, not of all 439.
+    assert max(n for name, n in staged if name.startswith("jumps")) <= 100
+
+
 def test_closure_pairs_are_all_given(spark, monkeypatch):
     catalog = spark.range(1500).selectExpr("concat('u', id) as uri", "'u0' as class_id").unionAll(spark.sql("select 'x', 'x' union all select 'y', 'x' union all select 'z', 'z'"))
     pairs = equivalence.closure_pairs(catalog)
