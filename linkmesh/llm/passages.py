@@ -456,17 +456,30 @@ def verify_many(
     With ``new`` and ``spots``, only stretches that hold a place marked in ``new`` or both places of a spot need to be given.
     """
     own, numbers, none = codes.among(codes.runs[m], [codes.runs[n] for n in others])
-    size = len(own)
+    size, before = len(own), codes.earlier(m)
+    out: list[list[tuple[int, int, int, int, float]]] = [[] for _ in others]
     lengths = np.array([len(x) for x in numbers], np.int32)
-    if size < least or not lengths.any():
-        return [[] for _ in others]
+    if size < least or max(lengths, default=0) < least:
+        return out
     held = np.arange(lengths.max()) < lengths[:, None]
     theirs, past = np.full(held.shape, none), np.full(held.shape, -1, np.int32)
     theirs[held], past[held] = np.concatenate(numbers), np.concatenate([codes.earlier(n) for n in others])
-    known = np.zeros((len(others), none + 1), bool)
-    known[np.arange(len(others))[:, None], theirs] = True
+    # The other side of a passage scores at least zero, too, and without repeated shingles 3 * least where a hit counts 4.
+    plain = (past < 0).all(axis=1) & (before < 0).all()
+    score = np.zeros((len(others), theirs.shape[1] + 1), np.int32)
+    np.cumsum(np.where(theirs < none, np.where(plain, 4, 1).astype(np.int32)[:, None], np.int32(-3)), axis=1, out=score[:, 1:])
+    score[:, least:] -= np.minimum.accumulate(score[:, : theirs.shape[1] + 1 - least], axis=1)
+    may = np.flatnonzero((score[:, least:] >= np.where(plain, 3 * least, 0)[:, None]).any(axis=1))
+    if not len(may):
+        return out
+    theirs, past, lengths = theirs[may], past[may], lengths[may]
+    known = np.zeros((len(may), none + 1), bool)
+    known[np.arange(len(may))[:, None], theirs] = True
     known[:, none] = False
-    return _stretches_of(known[:, own], own[None], codes.earlier(m)[None], np.full(len(others), size, np.int32), theirs, past, lengths, none, least, percent, new, spots)
+    found = _stretches_of(known[:, own], own[None], before[None], np.full(len(may), size, np.int32), theirs, past, lengths, none, least, percent, new, spots)
+    for i, rows in zip(may.tolist(), found):
+        out[i] = rows
+    return out
 
 
 def _stretches_of(
@@ -636,6 +649,8 @@ def _flat(lists: pa.ListArray) -> tuple[np.ndarray, list[np.ndarray]]:
 
 #: Kinds of the packed columns of a run: run, id, at, whether one is open, how many.
 _RUN = (np.uint64, np.int64, np.int32, np.uint8, np.int32)
+#: Kinds of the packed columns of an open run: run, id, at.
+_OPEN = (np.uint64, np.int64, np.int32)
 
 
 def _begins(x: np.ndarray) -> np.ndarray:
@@ -644,10 +659,10 @@ def _begins(x: np.ndarray) -> np.ndarray:
 
 
 def _open_runs(rows: DataFrame, parts: int, functions: range, width: int, least: int) -> DataFrame:
-    """From (id, text, met, covered): rows (run, id, at) of all open runs of the least length whose windows met.
+    """From (id, text, met, covered): packed rows by part of all runs of the least length whose windows met.
 
-    ``met`` holds windows (k, f, l, c, r), ``covered`` stretches (start, end) of words. Packed
-    rows by part tell the first of equal runs in a chunk, open or not, and their number.
+    ``met`` holds windows (k, f, l, c, r), ``covered`` stretches (start, end) of words. Rows of kind 0
+    tell the first of equal runs in a chunk, open or not, and their number; rows of kind 1 all open runs.
     """
     words = least + width - 1
 
@@ -680,14 +695,17 @@ def _open_runs(rows: DataFrame, parts: int, functions: range, width: int, least:
 
     def flush(held: list[list[np.ndarray]]) -> Iterator[pa.RecordBatch]:
         run, name, at, still = (np.concatenate(x) for x in zip(*held))
-        n = int(still.sum())
-        yield pa.RecordBatch.from_pydict({"part": pa.nulls(n, pa.int32()), "packed": pa.nulls(n, pa.binary()), "run": pa.array(run[still].view(np.int64)), "id": pa.array(name[still]), "at": pa.array(at[still].astype(np.int64))})
+
+        def told(kind: int, cols: list[np.ndarray], kinds: tuple[type, ...]) -> pa.RecordBatch:
+            packs = _pack_parts((cols[0] % np.uint64(parts)).astype(np.int64), parts, list(zip(cols, kinds)))
+            return pa.RecordBatch.from_pydict({"kind": pa.array(np.full(len(packs["part"]), kind, np.int32)), **packs})
+
+        yield told(1, [run[still], name[still], at[still]], _OPEN)
         order = np.lexsort((at, name, run))
         run, name, at, still = (x[order] for x in (run, name, at, still))
         first = _begins(run)
         still, times = np.maximum.reduceat(still, first), np.diff(np.append(first, len(run)))
-        packs = _pack_parts((run[first] % np.uint64(parts)).astype(np.int64), parts, list(zip((run[first], name[first], at[first], still, times), _RUN)))
-        yield pa.RecordBatch.from_pydict({**packs, **{x: pa.nulls(len(packs["part"]), pa.int64()) for x in ("run", "id", "at")}})
+        yield told(0, [run[first], name[first], at[first], still, times], _RUN)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
@@ -702,21 +720,32 @@ def _open_runs(rows: DataFrame, parts: int, functions: range, width: int, least:
         if seen:
             yield from flush(held)
 
-    return rows.mapInArrow(tokens.lean(scan), "part int, packed binary, run long, id long, at long")
+    return rows.mapInArrow(tokens.lean(scan), _PACKED)
 
 
-def _first_runs(packed: DataFrame) -> DataFrame:
-    """Where the first of equal runs stands, (run, b, b_at), for runs that repeat and of which one is open."""
+def _later_runs(runs: DataFrame, words: int) -> DataFrame:
+    """Open runs and the first equal one, (id, b, at, shift), ``shift`` places before; inside one document they do not overlap."""
 
     def one(group: pa.Table) -> pa.Table:
-        run, name, at, still, times = _unpack_parts(group.column("packed"), _RUN)
+        packed = [group.column("packed").filter(pc.equal(group.column("kind"), kind)) for kind in (0, 1)]
+        if not all(map(len, packed)):
+            return pa.table([pa.array([], pa.int64())] * 4, names=["id", "b", "at", "shift"])
+        run, name, at, still, times = _unpack_parts(packed[0], _RUN)
         order = np.lexsort((at, name, run))
         run, name, at, still, times = (x[order] for x in (run, name, at, still, times))
         first = _begins(run)
         first = first[(np.maximum.reduceat(still, first) > 0) & (np.add.reduceat(times.astype(np.int64), first) > 1)]
-        return pa.table({"run": pa.array(run[first].view(np.int64)), "b": pa.array(name[first]), "b_at": pa.array(at[first].astype(np.int64))})
+        run, b, b_at = run[first], name[first], at[first].astype(np.int64)
+        again, name, at = _unpack_parts(packed[1], _OPEN)
+        # An open run is the first one of a chunk or comes after it, so ``run`` lacks only those that stand once.
+        i = np.searchsorted(run, again)
+        ok = np.flatnonzero(np.append(run, np.uint64(0))[i] == again) if len(run) else np.zeros(0, np.int64)
+        ok = ok[i[ok] < len(run)]
+        name, at, b, b_at = name[ok], at[ok].astype(np.int64), b[i[ok]], b_at[i[ok]]
+        ok = (name != b) | (at - b_at >= words)
+        return pa.table([pa.array(x[ok]) for x in (name, b, at, at - b_at)], names=["id", "b", "at", "shift"])
 
-    return packed.groupBy("part").applyInArrow(one, "run long, b long, b_at long")
+    return runs.groupBy("part").applyInArrow(one, "id long, b long, at long, shift long")
 
 
 def _held(collisions: DataFrame) -> DataFrame:
@@ -748,17 +777,15 @@ def _exact_round(source: DataFrame, held: DataFrame, passages: DataFrame, stage:
     texts = source.join(few(met.select("id"), BROADCAST_IDS), "id", "left_semi")
     runs = stage.put(_open_runs(texts.join(met, "id").select("id", "text", "met", "covered"), parts, used, width, least), "runs")
     stage.drop(met)
-    firsts = stage.put(_first_runs(runs.where("part is not null").select("part", "packed")), "run-firsts")
     words = least + width - 1
-    shift = F.col("at") - F.col("b_at")
-    later = runs.where("part is null").drop("part", "packed").join(firsts, "run").where((F.col("id") != F.col("b")) | (shift >= words))
+    later, shift = _later_runs(runs, words), F.col("shift")
     # Neighbouring runs at one distance make a passage; inside one document it must not reach its source.
-    later = later.select("id", "b", "at", shift.alias("shift"), F.when(F.col("id") == F.col("b"), F.floor(F.col("at") / (shift - words + 1))).otherwise(F.lit(0)).alias("piece")).distinct()
+    later = later.select("id", "b", "at", "shift", F.when(F.col("id") == F.col("b"), F.floor(F.col("at") / (shift - words + 1))).otherwise(F.lit(0)).alias("piece")).distinct()
     isle = F.col("at") - F.row_number().over(Window.partitionBy("id", "b", "shift", "piece").orderBy("at"))
     out = later.withColumn("isle", isle).groupBy("id", "b", "shift", "piece", "isle").agg(F.min("at").alias("start"), (F.max("at") + words).alias("end"))
     out = out.select("id", "start", "end", F.col("b").alias("source_id"), (F.col("start") - F.col("shift")).alias("source_start"), (F.col("end") - F.col("shift")).alias("source_end"), F.lit(1.0).alias("similarity"))
     out = stage.put(out, "rest")
-    stage.drop(runs, firsts)
+    stage.drop(runs)
     return out
 
 
@@ -1077,6 +1104,7 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     copies = stage.put(base.select("id", "key").join(firsts, "key").where("id != first").select("id", "first", "n").distinct(), "copies")
     skip = copies.select("id").join(firsts.select(F.col("first").alias("id")), "id", "left_anti").distinct()
     skip = F.broadcast(skip) if copies.count() <= BROADCAST_IDS else skip
+    repeats = base.groupBy("id").count().where("count > 1").limit(1).count() > 0
     total = firsts.agg(F.sum("n").alias("n")).first()["n"] or 0
     parts = max(16, int(total * functions * 2 / least / PART_WINDOWS))
     windows = stage.put(_windows(source.join(skip, "id", "left_anti"), parts, width, least, functions), "windows", by="kind")
@@ -1151,7 +1179,8 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     def runs_of(wanted: DataFrame, name: str) -> DataFrame:
         """Shingles of some documents, staged; a text that repeats its id counts once."""
         texts = source.join(few(wanted, BROADCAST_IDS), "id", "left_semi").join(skip, "id", "left_anti")
-        return stage.put(texts.mapInArrow(tokens.lean(shingled), "id long, run binary").distinct(), name)
+        runs = texts.mapInArrow(tokens.lean(shingled), "id long, run binary")
+        return stage.put(runs.distinct() if repeats else runs, name)
 
     wanted = regions.select(F.col("a").alias("id")).unionAll(regions.select(F.col("b").alias("id"))).unionAll(inside.select("id"))
     wanted = stage.put(wanted.distinct(), "wanted")
@@ -1212,8 +1241,9 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
                 yield pa.RecordBatch.from_arrays([pa.array([batch.column(0)[i].as_py()] * len(at), pa.int64()), pa.array(low.astype(np.int32)), pa.array(near, pa.binary()), *rest], names=["id", "lo", "near", "bare", *fields])
 
     wanted = stage.put(members.select("id").distinct(), "wanted-members")
-    whole = source.join(few(wanted, BROADCAST_IDS), "id", "left_semi").join(skip, "id", "left_anti")
-    member = whole.join(member, "id").dropDuplicates(["id", "text"]).select("id", "text", "places", "covered")
+    needed = source.join(few(wanted, BROADCAST_IDS), "id", "left_semi").join(skip, "id", "left_anti")
+    member = needed.join(member, "id")
+    member = (member.dropDuplicates(["id", "text"]) if repeats else member).select("id", "text", "places", "covered")
     member = member.mapInArrow(tokens.lean(around), "id long, lo int, near binary, bare binary, crowd long, at int, to int, open boolean, blocks int, visits int, spots array<int>")
     draw = F.xxhash64("id", "at", "to")
     stays = F.transform(F.sequence(F.lit(0), F.col("visits") - 1), lambda j: F.struct(F.pmod(draw, F.col("blocks")).cast("int").alias("i"), j.alias("j"), F.lit(0).alias("side")))
