@@ -150,13 +150,24 @@ _COLLISION = (np.int64, np.int64, np.uint8, *[np.int32] * 6)
 _PACKED = "kind int, part int, packed binary"
 
 
+def _order(key: np.ndarray, name: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Places in the order of (key, name, at); few keys repeat, and only these are sorted by all three."""
+    order = np.argsort(key)
+    same = np.zeros(len(key) + 1, bool)
+    np.equal(key[order[1:]], key[order[:-1]], out=same[1:-1])
+    again = np.flatnonzero(same[1:] | same[:-1])
+    some = order[again]
+    order[again] = some[np.lexsort((at[some], name[some], key[some]))]
+    return order
+
+
 def _star(key: np.ndarray, doc: np.ndarray, f: np.ndarray, l: np.ndarray, c: np.ndarray, r: np.ndarray) -> tuple[np.ndarray, list[np.ndarray], list[np.ndarray]]:
     """Link equal keys to the first and to the one before, in (document, place) order.
 
     Returns the places of the firsts, the collisions as columns of ``_COLLISION`` (a is the later side), and the windows
     that met others as columns of ``_WINDOW``.
     """
-    order = np.lexsort((c, doc, key))
+    order = _order(key, doc, c)
     key, doc, f, l, c, r = (x[order] for x in (key, doc, f, l, c, r))
     begins = np.ones(len(key), bool)
     begins[1:] = key[1:] != key[:-1]
@@ -701,7 +712,7 @@ def _open_runs(rows: DataFrame, parts: int, functions: range, width: int, least:
             return pa.RecordBatch.from_pydict({"kind": pa.array(np.full(len(packs["part"]), kind, np.int32)), **packs})
 
         yield told(1, [run[still], name[still], at[still]], _OPEN)
-        order = np.lexsort((at, name, run))
+        order = _order(run, name, at)
         run, name, at, still = (x[order] for x in (run, name, at, still))
         first = _begins(run)
         still, times = np.maximum.reduceat(still, first), np.diff(np.append(first, len(run)))
@@ -731,7 +742,7 @@ def _later_runs(runs: DataFrame, words: int) -> DataFrame:
         if not all(map(len, packed)):
             return pa.table([pa.array([], pa.int64())] * 4, names=["id", "b", "at", "shift"])
         run, name, at, still, times = _unpack_parts(packed[0], _RUN)
-        order = np.lexsort((at, name, run))
+        order = _order(run, name, at)
         run, name, at, still, times = (x[order] for x in (run, name, at, still, times))
         first = _begins(run)
         first = first[(np.maximum.reduceat(still, first) > 0) & (np.add.reduceat(times.astype(np.int64), first) > 1)]
@@ -891,7 +902,7 @@ def _meetings(twice: DataFrame, width: int, least: int) -> DataFrame:
 
     def one(group: pa.Table) -> pa.Table:
         kk, name, at, to, lo, hi, u, n = _unpack_parts(group.column("packed"), _KINDS)
-        order = np.lexsort((at, name, kk))
+        order = _order(kk, name, at)
         kk, name, at, to, lo, hi, u, n = (x[order] for x in (kk, name, at, to, lo, hi, u, n))
         to, lo = at + to, at - lo
         hi = to + hi
